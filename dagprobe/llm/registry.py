@@ -7,12 +7,16 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagprobe.llm import line_rules, mixture, packing, token_counts, topk, url_filter
+from dagprobe.llm import line_rules, mixture, packing, pii, token_counts, topk, url_filter
 from dagprobe.llm.common import ship_by_value, table
 
 ship_by_value()
 
 
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.digest(pii.personal_data(table(spark, sf_dir, "documents")))
+
+
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
@@ -39,7 +43,7 @@ def op10_line_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_packing, op4_mixture, op7_token_counts, op8_url_filter, op9_topk, op10_line_rules)}
+    return {f.__name__: f for f in (op1_pii, op2_packing, op4_mixture, op7_token_counts, op8_url_filter, op9_topk, op10_line_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
