@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagprobe.llm import line_rules, mixture, packing, pii, token_counts, topk, url_filter
+from dagprobe.llm import line_rules, mixture, neardup, packing, pii, token_counts, topk, url_filter
 from dagprobe.llm.common import ship_by_value, table
 
 ship_by_value()
@@ -25,6 +25,10 @@ def op4_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixture.mix(table(spark, sf_dir, "documents"))
 
 
+def op6_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(table(spark, sf_dir, "documents"), size=4)
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents"))
 
@@ -43,7 +47,7 @@ def op10_line_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_pii, op2_packing, op4_mixture, op7_token_counts, op8_url_filter, op9_topk, op10_line_rules)}
+    return {f.__name__: f for f in (op1_pii, op2_packing, op4_mixture, op6_neardup, op7_token_counts, op8_url_filter, op9_topk, op10_line_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
