@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagprobe.llm import line_rules, mixture, neardup, packing, pii, token_counts, topk, url_filter
+from dagprobe.llm import line_rules, mixture, neardup, packing, pii, quality_model, token_counts, topk, toxicity, url_filter
 from dagprobe.llm.common import ship_by_value, table
 
 ship_by_value()
@@ -21,10 +21,18 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_model.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op4_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixture.mix(table(spark, sf_dir, "documents"))
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op6_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(table(spark, sf_dir, "documents"), size=4)
 
@@ -47,7 +55,7 @@ def op10_line_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_pii, op2_packing, op4_mixture, op6_neardup, op7_token_counts, op8_url_filter, op9_topk, op10_line_rules)}
+    return {f.__name__: f for f in (op1_pii, op2_packing, op3_quality, op4_mixture, op5_toxicity, op6_neardup, op7_token_counts, op8_url_filter, op9_topk, op10_line_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
