@@ -22,10 +22,9 @@ from dagprobe.llm.common import process_cache
 
 TRAIN_ROWS = 4000
 LANDMARKS = 320
-#: Log-likelihood ratio from which a word counts as one that makes texts toxic.
-LEAST_EVIDENCE = 12.0
-#: And the share of toxic ones among its texts that it needs.
-LEAST_SHARE = 0.9
+#: A word counts as one that makes texts toxic from a log-likelihood ratio of this plus the logarithm of the number of
+#: words tested, if so large a share of its texts is toxic.
+LEAST_EVIDENCE, LEAST_SHARE = 1.5, 0.9
 DECAY, SPAN, WIDTH = 0.6, 6, 24
 #: Codes of a word's two ends, which take part in subsequences like letters.
 START, END = 28, 29
@@ -139,7 +138,7 @@ def train(texts: list[str], labels: list[int]) -> dict:
         return (t * np.log(p / share) + (c * np.log((1 - p) / (1 - share)) if c else 0.0)) if p > max(share, LEAST_SHARE) else 0.0
 
     weighed = {w: evidence(w) for w, c in seen[1].items() if c >= 3 and len(w) >= 3}
-    bad = sorted((w for w in weighed if weighed[w] > LEAST_EVIDENCE), key=lambda w: (-weighed[w], w))[:800]
+    bad = sorted((w for w in weighed if weighed[w] > LEAST_EVIDENCE + np.log(len(weighed))), key=lambda w: (-weighed[w], w))[:800]
     flat = {"weights": np.zeros(32 * 1024, dtype=np.float32), "bias": 0.0, "curve": (0.0, -2.0)}
     if not bad or 0 not in labels:
         return flat
