@@ -25,7 +25,9 @@ def edges(graph_id: str, *parts: DataFrame) -> DagFrame:
     return DagFrame(both.select(F.lit(graph_id).alias("graph_id"), "src", "dst"))
 
 
-ROOT = F.lit(0).cast("long")
+def top() -> Column:
+    """The root's id, as a column."""
+    return F.lit(0).cast("long")
 
 
 def pair(df: DataFrame, src: Column, dst: Column) -> DataFrame:
@@ -36,7 +38,7 @@ def geo_tree(spark: SparkSession, d: str, depth: int = 5) -> DagFrame:
     """root, region, nation, customer, order, line (depth 1 to 5): a pure tree."""
     nation, customer = read(spark, d, "nation"), read(spark, d, "customer")
     parts = [
-        pair(read(spark, d, "region"), ROOT, vid(1, "r_regionkey")),
+        pair(read(spark, d, "region"), top(), vid(1, "r_regionkey")),
         pair(nation, vid(1, "n_regionkey"), vid(2, "n_nationkey")),
         pair(customer, vid(2, "c_nationkey"), vid(3, "c_custkey")),
         pair(read(spark, d, "orders"), vid(3, "o_custkey"), vid(4, "o_orderkey")),
@@ -72,7 +74,7 @@ def catalog_dag(spark: SparkSession, d: str, s: int = 2) -> DagFrame:
     brand, both = vid(11, "brand"), vid(12, F.col("brand") * 10 + F.col("kind"))
     faceted = part.where(F.col("p_size") <= s)
     adj, noun, name = vid(14, "adj"), vid(15, "noun"), vid(16, F.col("adj") * 10 + F.col("noun"))
-    return edges("catalog", pair(part, ROOT, brand), pair(part, brand, both), pair(part, both, vid(13, "p_partkey")), pair(faceted, ROOT, adj), pair(faceted, ROOT, noun), pair(faceted, adj, name), pair(faceted, noun, name), pair(faceted, name, vid(13, "p_partkey")))
+    return edges("catalog", pair(part, top(), brand), pair(part, brand, both), pair(part, both, vid(13, "p_partkey")), pair(faceted, top(), adj), pair(faceted, top(), noun), pair(faceted, adj, name), pair(faceted, noun, name), pair(faceted, name, vid(13, "p_partkey")))
 
 
 def _index_sql(names: tuple[str, ...], of: str) -> str:
@@ -98,7 +100,7 @@ def supply_dag(spark: SparkSession, d: str, rich: bool = False) -> DagFrame:
     own = lowest.select("l_partkey", "l_suppkey").unionByName(more.select("l_partkey", "l_suppkey")).distinct()
     return edges(
         "supply",
-        pair(read(spark, d, "region"), ROOT, vid(1, "r_regionkey")),
+        pair(read(spark, d, "region"), top(), vid(1, "r_regionkey")),
         pair(read(spark, d, "nation"), vid(1, "n_regionkey"), vid(2, "n_nationkey")),
         pair(read(spark, d, "supplier"), vid(2, "s_nationkey"), vid(21, "s_suppkey")),
         pair(own, vid(21, "l_suppkey"), vid(13, "l_partkey")),
@@ -119,20 +121,18 @@ LANGS = ("de", "en", "es", "fr")
 
 
 def doc_dag(spark: SparkSession, d: str) -> DagFrame:
-    """root over languages and sources, both over their pair, that over documents; exact copies hang below the first of them."""
+    """root over languages and sources, both over their pair, that over its documents; exact copies hang below the first of them too."""
     docs = read(spark, d, "documents").select("doc_id", place(LANGS, F.col("lang")).alias("lang"), F.regexp_extract("source", r"(\d+)$", 1).cast("long").alias("source"), F.sha2("text", 256).alias("digest"))
     first = docs.groupBy("digest").agg(F.min("doc_id").alias("first"))
     docs = docs.join(first, "digest")
     lang, source, both = vid(31, "lang"), vid(32, "source"), vid(33, F.col("lang") * 100 + F.col("source"))
-    firsts = docs.where("doc_id = first")
-    return edges("docs", pair(firsts, ROOT, lang), pair(firsts, ROOT, source), pair(firsts, lang, both), pair(firsts, source, both), pair(firsts, both, vid(34, "doc_id")), pair(docs.where("doc_id <> first"), vid(34, "first"), vid(34, "doc_id")))
+    return edges("docs", pair(docs, top(), lang), pair(docs, top(), source), pair(docs, lang, both), pair(docs, source, both), pair(docs, both, vid(34, "doc_id")), pair(docs.where("doc_id <> first"), vid(34, "first"), vid(34, "doc_id")))
 
 
 def doc_sql() -> str:
     t = "1000000000000"
     return f"""SELECT DISTINCT CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst FROM (
-      WITH x AS (SELECT doc_id, {_index_sql(LANGS, 'lang')} AS lang, CAST(substr(source, 4) AS BIGINT) AS source, min(doc_id) OVER (PARTITION BY text) AS f FROM documents),
-      p AS (SELECT * FROM x WHERE doc_id = f)
+      WITH x AS (SELECT doc_id, {_index_sql(LANGS, 'lang')} AS lang, CAST(substr(source, 4) AS BIGINT) AS source, min(doc_id) OVER (PARTITION BY text) AS f FROM documents), p AS (SELECT * FROM x)
       SELECT 0 AS src, 31*{t}+lang AS dst FROM p UNION ALL SELECT 0, 32*{t}+source FROM p UNION ALL SELECT 31*{t}+lang, 33*{t}+lang*100+source FROM p
       UNION ALL SELECT 32*{t}+source, 33*{t}+lang*100+source FROM p UNION ALL SELECT 33*{t}+lang*100+source, 34*{t}+doc_id FROM p
       UNION ALL SELECT 34*{t}+f, 34*{t}+doc_id FROM x WHERE doc_id <> f)"""
@@ -152,7 +152,7 @@ def url_tree(spark: SparkSession, d: str) -> DagFrame:
     p = p.withColumn("suffix", F.regexp_extract("host", r"([^.]*\.[^.]*)$", 1)).withColumn("host_seg", F.concat_ws("/", "host", "seg"))
     for by, name in (("suffix", "suffix_no"), ("host", "host_no"), ("host_seg", "seg_no")):
         p = ranked(p, by, name)
-    return edges("urls", pair(p, ROOT, vid(41, "suffix_no")), pair(p, vid(41, "suffix_no"), vid(42, "host_no")), pair(p, vid(42, "host_no"), vid(43, "seg_no")), pair(p, vid(43, "seg_no"), vid(45, "page_id")))
+    return edges("urls", pair(p, top(), vid(41, "suffix_no")), pair(p, vid(41, "suffix_no"), vid(42, "host_no")), pair(p, vid(42, "host_no"), vid(43, "seg_no")), pair(p, vid(43, "seg_no"), vid(45, "page_id")))
 
 
 def url_sql() -> str:
@@ -169,7 +169,7 @@ def time_tree(spark: SparkSession, d: str) -> DagFrame:
     day = F.datediff(F.to_date("ts"), F.lit("2024-01-01").cast("date")).cast("long")
     e = e.select("event_id", "kind", day.alias("day"), (day * 24 + F.hour("ts")).alias("hour"))
     days, hours = vid(52, F.col("kind") * 10**6 + F.col("day")), vid(53, F.col("kind") * 10**6 + F.col("hour"))
-    return edges("events", pair(e, ROOT, vid(51, "kind")), pair(e, vid(51, "kind"), days), pair(e, days, hours), pair(e, hours, vid(54, "event_id")))
+    return edges("events", pair(e, top(), vid(51, "kind")), pair(e, vid(51, "kind"), days), pair(e, days, hours), pair(e, hours, vid(54, "event_id")))
 
 
 def time_sql() -> str:
@@ -187,7 +187,7 @@ def thread_tree(spark: SparkSession, d: str) -> DagFrame:
     c = read(spark, d, "conversations").select("conv_id", "turn").distinct()
     before = F.lag("turn").over(Window.partitionBy("conv_id").orderBy("turn"))
     c = c.withColumn("before", before)
-    return edges("threads", pair(c, F.when(F.col("before").isNull(), ROOT).otherwise(vid(61, F.col("conv_id") * 100 + F.col("before"))), vid(61, F.col("conv_id") * 100 + F.col("turn"))))
+    return edges("threads", pair(c, F.when(F.col("before").isNull(), top()).otherwise(vid(61, F.col("conv_id") * 100 + F.col("before"))), vid(61, F.col("conv_id") * 100 + F.col("turn"))))
 
 
 def thread_sql() -> str:
@@ -201,7 +201,7 @@ def vector_tree(spark: SparkSession, d: str) -> DagFrame:
     bits = sum((F.when(F.element_at("embedding", i + 1) > 0, 2**i).otherwise(0) for i in range(4)), F.lit(0))
     v = read(spark, d, "embeddings").select("vec_id", "label", bits.alias("bits"))
     bucket = vid(72, F.col("label") * 100 + F.col("bits"))
-    return edges("vectors", pair(v, ROOT, vid(71, "label")), pair(v, vid(71, "label"), bucket), pair(v, bucket, vid(73, "vec_id")))
+    return edges("vectors", pair(v, top(), vid(71, "label")), pair(v, vid(71, "label"), bucket), pair(v, bucket, vid(73, "vec_id")))
 
 
 def vector_sql() -> str:
