@@ -22,6 +22,8 @@ from dagprobe.llm.common import materialise, process_cache, text_of
 ROWS, BANDS = 5, 32
 #: Members of a residual bucket that meet in one task.
 TILE = 256
+#: Bits of the bitmap that finds the documents to verify; a full one passes every document, which costs time and no result.
+MAP_BITS = 26
 _U = np.uint64
 
 
@@ -136,16 +138,45 @@ def signed(docs: DataFrame, size: int, rows: int, bands: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInArrow(sign, "doc_id long, n long, set_id binary, bands array<long>")
 
 
-def sets_of(docs: DataFrame, size: int) -> DataFrame:
-    """doc_id and its sorted shingle hashes as bytes."""
+def places(ids: np.ndarray) -> np.ndarray:
+    """Places of ids in a bitmap of 2**MAP_BITS bits."""
+    return (ids.astype(np.int64).view(np.uint64) * _U(0x9E3779B97F4A7C15)) >> _U(64 - MAP_BITS)
+
+
+def bitmap_of(wanted: DataFrame) -> np.ndarray:
+    """A bitmap of fixed size of the ids in `wanted` (doc_id): at most 2**MAP_BITS / 64 rows reach the driver, however many ids there are."""
+
+    def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = np.unique(places(batch.column("doc_id").to_numpy()))
+            word, first = np.unique((at >> _U(6)).astype(np.int64), return_index=True)
+            bits = np.bitwise_or.reduceat(_U(1) << (at & _U(63)), first) if len(at) else np.empty(0, np.uint64)
+            yield pa.RecordBatch.from_arrays([pa.array(word), pa.array(bits.view(np.int64))], ["word", "bits"])
+
+    words = wanted.mapInArrow(placed, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
+    out = np.zeros(1 << (MAP_BITS - 6), dtype=np.uint64)
+    out[words.column("word").to_numpy()] = words.column("bits").to_numpy().view(np.uint64)
+    return out
+
+
+def sets_of(docs: DataFrame, size: int, wanted: DataFrame) -> DataFrame:
+    """doc_id and its sorted shingle hashes as bytes, for the ids in `wanted`. Texts stay where they are read: a bitmap
+    passes over (almost) all others, and only the sets meet the exact list of ids."""
+    sent = docs.sparkSession.sparkContext.broadcast(bitmap_of(wanted))
 
     def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = process_cache("word_hashes", WordHashes)
+        bits = sent.value
         for batch in batches:
-            sets = [shingles(cell.as_py(), size, hashes).tobytes() for cell in batch.column("text")]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sets, pa.binary())], ["doc_id", "shingles"])
+            ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
+            at = places(ids)
+            rows = np.flatnonzero((bits[(at >> _U(6)).astype(np.int64)] >> (at & _U(63))) & _U(1))
+            texts = batch.column("text")
+            sets = [shingles(texts[i].as_py(), size, hashes).tobytes() for i in rows.tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array(ids[rows].astype(np.int64)), pa.array(sets, pa.binary())], ["doc_id", "shingles"])
 
-    return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInArrow(listed, "doc_id long, shingles binary")
+    known = docs.where("doc_id is not null").select(F.col("doc_id").cast("long"), text_of().alias("text"))
+    return known.mapInArrow(listed, "doc_id long, shingles binary").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
 
 
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
@@ -252,8 +283,8 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, rows: int
     buckets = buckets.groupBy("m", "pivot", "x", "s", "least_n", "most_n").agg(F.min("bucket").alias("k_bucket")).drop("x", "s")
     kept_buckets = materialise(buckets.withColumn("parts", F.ceil(F.col("m") / tile)), "buckets")
     members = materialise(rows_of_bands.join(kept_buckets, F.col("bucket") == F.col("k_bucket")).select("bucket", "rep", "n", "m", "pivot", "parts"), "members")
-    wanted = members.select(F.col("rep").alias("doc_id")).distinct()
-    sets = materialise(sets_of(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]), size), "sets")
+    wanted = materialise(members.select(F.col("rep").alias("doc_id")).distinct(), "wanted")
+    sets = materialise(sets_of(docs, size, wanted), "sets")
     a_sets = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("a_set"))
     b_sets = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("b_set"))
     sizes = reps.select(F.col("rep").alias("p"), F.col("n").alias("p_n"))
@@ -271,4 +302,4 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, rows: int
         groups = grouped(links.union(more))
     component = reps.select(F.col("set_id").alias("r_set_id"), "rep").join(groups, F.col("rep") == F.col("id"), "left").select("r_set_id", F.coalesce("component", "rep").alias("component"))
     out = marks.select("doc_id", "n", "set_id").join(component, F.col("set_id") == F.col("r_set_id"), "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id")).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()))
