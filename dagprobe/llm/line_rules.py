@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from dagprobe.llm.common import BLANK_RUN, BLANKS, ascii_lower, materialise, small_or_none, text_of
+from dagprobe.llm.common import BLANK_RUN, materialise, small_or_none, text_of
 
 #: A line is over the limits when more documents of its host than both hold it: a number, and a share of the host's.
 LINE_DOCS, LINE_SHARE = 100, 0.01
@@ -26,33 +26,41 @@ def words_of(text: Column) -> Column:
 
 def lines_of(text: Column) -> Column:
     """Lines split at \\n that hold a word."""
-    return F.filter(F.split(text, "\n"), lambda x: F.length(F.translate(x, BLANKS, "")) > 0)
+    return F.filter(F.split(text, "\n"), has_word)
+
+
+def has_word(line: Column) -> Column:
+    return F.rlike(line, F.lit(r"[^\x20\x09-\x0D]"))
 
 
 def line_hash(line: Column) -> Column:
-    return F.xxhash64(F.trim(F.regexp_replace(ascii_lower(line), BLANK_RUN, " ")))
+    """Hash of a line in lower case, with its words one space apart."""
+    one_apart = F.when(F.rlike(line, F.lit(r"[\x20\x09-\x0D]{2}|[\x09-\x0D]")), F.regexp_replace(line, BLANK_RUN, " ")).otherwise(line)
+    return F.xxhash64(F.trim(F.lower(one_apart)))
+
+
+def let(value: Column, use) -> Column:
+    """use(value) with the value computed once per row, also where `use` reads it inside lambdas and wherever the optimiser moves it."""
+    return F.get(F.transform(F.array(value), use), 0)
 
 
-def repeated_window_words(df: DataFrame, words: str, out: str) -> DataFrame:
-    """Adds the number of words that lie in a 3-word window found twice or more in their array.
+def repeated_window_words(words: Column) -> Column:
+    """The number of words that lie in a 3-word window found twice or more in their array.
 
     A window's start goes into the low bits of its hash, so that one sort of longs puts equal windows side by side
     and still tells where they are; long arrays stay at n log n.
     """
-    n = F.size(words)
-    w = F.col(words)
-    bits = F.length(F.bin(n.cast("long")))
-    low = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("w_bits")) - 1
-    df = df.withColumn("w_bits", bits)
-    packed = F.transform(F.sequence(F.lit(0), n - 3), lambda i: F.call_function("shiftleft", F.xxhash64(F.get(w, i), F.get(w, i + 1), F.get(w, i + 2)), F.col("w_bits")).bitwiseOR(i.cast("long")))
-    df = df.withColumn("w_sorted", F.when(n >= 4, F.sort_array(packed)).otherwise(F.array().cast("array<bigint>")))
-    s = F.col("w_sorted")
-    high = lambda x: F.call_function("shiftright", x, F.col("w_bits"))
-    twice = F.filter(s, lambda x, i: F.coalesce(high(x) == high(F.get(s, i + 1)), F.lit(False)) | F.coalesce(high(x) == high(F.get(s, i - 1)), F.lit(False)))
-    df = df.withColumn("w_starts", F.sort_array(F.transform(twice, lambda x: x.bitwiseAND(low))))
-    p = F.col("w_starts")
-    gaps = F.zip_with(p, F.slice(p, 2, F.greatest(F.size(p), F.lit(1))), lambda a, b: F.least(F.coalesce(b - a, F.lit(3)), F.lit(3)))
-    return df.withColumn(out, F.aggregate(gaps, F.lit(0).cast("long"), lambda acc, x: acc + x)).drop("w_bits", "w_sorted", "w_starts")
+    bits = lambda w: F.length(F.bin(F.size(w).cast("long")))
+    left, right = (lambda x, b: F.call_function("shiftleft", x, b)), (lambda x, b: F.call_function("shiftright", x, b))
+    window = lambda w, i: F.xxhash64(F.get(w, i), F.get(w, i + 1), F.get(w, i + 2))
+    packed = lambda w, b: F.sort_array(F.transform(F.sequence(F.lit(0), F.size(w) - 3), lambda i: left(window(w, i), b).bitwiseOR(i.cast("long"))))
+    same = lambda x, y, b: F.coalesce(right(x, b) == right(y, b), F.lit(False))
+    twice = lambda s, b: F.filter(s, lambda x, i: same(x, F.get(s, i + 1), b) | same(x, F.get(s, i - 1), b))
+    starts = lambda s, b: F.sort_array(F.transform(twice(s, b), lambda x: x.bitwiseAND(left(F.lit(1).cast("long"), b) - 1)))
+    gaps = lambda p: F.zip_with(p, F.slice(p, 2, F.greatest(F.size(p), F.lit(1))), lambda x, y: F.least(F.coalesce(y - x, F.lit(3).cast("long")), F.lit(3).cast("long")))
+    covered = lambda p: F.aggregate(gaps(p), F.lit(0).cast("long"), lambda acc, x: acc + x)
+    counted = let(words, lambda w: let(bits(w), lambda b: let(packed(w, b), lambda s: let(starts(s, b), covered))))
+    return F.when(F.size(words) >= 4, counted).otherwise(F.lit(0).cast("long"))
 
 
 def base_rules(docs: DataFrame) -> DataFrame:
@@ -62,12 +70,12 @@ def base_rules(docs: DataFrame) -> DataFrame:
     df = df.withColumns(
         {
             "n_words": F.size("q_words").cast("long"),
-            "word_chars": F.length(F.translate(text, BLANKS, "")).cast("long"),
-            "n_symbols": (F.length(text) - F.length(F.translate(text, "#*$%&|<>", ""))).cast("long"),
+            "word_chars": F.length(F.array_join("q_words", "")).cast("long"),
+            "n_symbols": (F.length(text) - F.length(F.regexp_replace(text, r"[#*$%&|<>]+", ""))).cast("long"),
             "n_dup_lines": (F.size("q_lines") - F.size(F.array_distinct("q_lines"))).cast("long"),
         }
     )
-    df = repeated_window_words(df, "q_words", "n_repeat_words").drop("q_words", "q_lines")
+    df = df.withColumn("n_repeat_words", repeated_window_words(F.col("q_words"))).drop("q_words", "q_lines")
     return df.withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
 
 
@@ -104,8 +112,8 @@ def removed_lines(docs: DataFrame, line_docs: int = LINE_DOCS, line_share: float
 
 def left_over(lost: Column) -> Column:
     """The text's lines without the lost ones; lines without a word stay."""
-    keep = lambda x: (F.length(F.translate(x, BLANKS, "")) == 0) | ~F.array_contains(lost, line_hash(x))
-    return F.when(F.size(lost) == 0, F.col("text")).otherwise(F.array_join(F.filter(F.split(text_of(), "\n"), keep), "\n"))
+    keep = lambda gone: lambda x: ~has_word(x) | ~F.array_contains(gone, line_hash(x))
+    return let(lost, lambda gone: F.when(F.size(gone) == 0, F.col("text")).otherwise(F.array_join(F.filter(F.split(text_of(), "\n"), keep(gone)), "\n")))
 
 
 def quality_rules(docs: DataFrame, line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE, least_left: float = LEAST_LEFT) -> DataFrame:
@@ -119,6 +127,6 @@ def quality_rules(docs: DataFrame, line_docs: int = LINE_DOCS, line_share: float
     docs = docs.drop(*added)
     df = base_rules(removed_lines(docs, line_docs, line_share))
     df = df.withColumn("cleaned", left_over(F.col("lost")))
-    left = F.length(F.translate(F.coalesce("cleaned", F.lit("")), BLANKS, ""))
+    left = F.length(F.regexp_replace(F.coalesce("cleaned", F.lit("")), BLANK_RUN, ""))
     depleted = (F.size("lost") > 0) & (left < least_left * F.col("word_chars"))
     return df.withColumn("kept", ~F.col("base_failed") & ~depleted).drop("lost")
