@@ -96,11 +96,26 @@ def best_pattern(weights: np.ndarray, prices: np.ndarray, room: int) -> tuple[fl
     return float(best[room]), counts
 
 
+def filled_patterns(weights: np.ndarray, demand: np.ndarray, room: int) -> list[np.ndarray]:
+    """Patterns of filling from the largest class down, each repeated while the demand lasts: where the program starts from."""
+    left, out = demand.copy(), []
+    while left.any():
+        pattern, rest = np.zeros(len(weights)), room
+        for i in np.flatnonzero(left)[::-1].tolist():
+            pattern[i] = min(left[i], rest // int(weights[i]))
+            rest -= int(pattern[i]) * int(weights[i])
+        held = np.flatnonzero(pattern)
+        left[held] -= pattern[held] * max(1.0, float((left[held] // pattern[held]).min()))
+        out.append(pattern)
+    return out
+
+
 def solve_patterns(weights: np.ndarray, demand: np.ndarray, room: int, gap: float = 1e-3, rounds: int = 4000) -> list[tuple[np.ndarray, float]]:
     """Fractional numbers of patterns that cover the demand with about as few sequences as the linear program allows.
 
-    Revised simplex on the covering rows, starting from one-class patterns; a pattern enters while its price is over
-    1 + `gap`, so the value is within that share of the optimum (or as far as `rounds` pivots come; any stage is feasible).
+    Revised simplex on the covering rows, starting from one-class patterns. Known patterns whose price is over 1 enter
+    first; when there is none the knapsack looks for a new one, and while it finds one over 1 + `gap` that enters, so
+    the value is within that share of the optimum (or as far as `rounds` pivots come; any stage is feasible).
     """
     n = len(weights)
     fits = room // weights
@@ -108,15 +123,19 @@ def solve_patterns(weights: np.ndarray, demand: np.ndarray, room: int, gap: floa
     inverse = np.diag(1.0 / fits)
     x = demand / fits
     cost = np.ones(n)
+    known = np.array(filled_patterns(weights, demand, room))
     for _ in range(rounds):
         prices = cost @ inverse
-        value, pattern = best_pattern(weights, prices, room)
-        entering, price = pattern, 1.0
-        if value <= 1 + gap:
-            worst = int(prices.argmin())
-            if prices[worst] >= -gap:
-                break
-            entering, price = -np.eye(n)[worst], 0.0  # covering one more than asked costs nothing
+        values = known @ prices
+        entering, price = known[int(values.argmax())], 1.0
+        if values.max() <= 1 + 1e-6:
+            value, entering = best_pattern(weights, prices, room)
+            known = np.vstack([known, entering])
+            if value <= 1 + gap:
+                worst = int(prices.argmin())
+                if prices[worst] >= -gap:
+                    break
+                entering, price = -np.eye(n)[worst], 0.0  # covering one more than asked costs nothing
         direction = inverse @ entering
         up = direction > 1e-9
         if not up.any():
@@ -183,7 +202,7 @@ def ranked(pieces: DataFrame, salts: int) -> DataFrame:
     return salted.withColumn("n", F.row_number().over(within) - 1).join(base, (F.col("class") == F.col("b_class")) & (F.col("salt") == F.col("b_salt"))).withColumn("rank", F.col("n") + F.col("base")).drop("b_class", "b_salt", "base", "n", "salt")
 
 
-def pack(docs: DataFrame, capacity: int = 2048, width: int = 8, ranks_path: str | None = None, json_path: str | None = None) -> DataFrame:
+def pack(docs: DataFrame, capacity: int = 2048, width: int = 4, ranks_path: str | None = None, json_path: str | None = None) -> DataFrame:
     """docs(doc_id, text, ...) -> one row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
     Pieces are at most `capacity` ids. `width` is the width of a length class; a sequence may stay short by less

@@ -66,7 +66,7 @@ def product(q: np.ndarray, c: np.ndarray) -> np.ndarray:
         return (q.astype(np.float64) @ c.astype(np.float64).T).astype(np.int64)
     exact = np.vectorize(int, otypes=[object])
     ends = np.iinfo(np.int64)
-    return np.clip(exact(q) @ exact(c).T, ends.min, ends.max).astype(np.int64)
+    return np.clip(exact(q) @ exact(c).T, ends.min + 1, ends.max).astype(np.int64)
 
 
 def keep_best(scores: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -76,7 +76,7 @@ def keep_best(scores: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray,
         if (scores >= edge[:, None]).sum() == k * len(scores):
             pick = np.argpartition(scores, scores.shape[1] - k, axis=1)[:, -k:]
         else:  # ties at the edge: order by both
-            pick = np.lexsort((ids, -scores), axis=1)[:, :k]
+            pick = np.lexsort((ids, ~scores), axis=1)[:, :k]  # ~ descends as - does, and the least integer has one
         scores, ids = np.take_along_axis(scores, pick, 1), np.take_along_axis(ids, pick, 1)
     return scores, ids
 

@@ -60,7 +60,7 @@ def grams(host: Column, path: Column, dimensions: int = DIMENSIONS) -> Column:
     return F.concat(*out)
 
 
-def fit(labelled: DataFrame, dimensions: int = DIMENSIONS, strength: float = 0.01) -> tuple[float, list[float]]:
+def fit(labelled: DataFrame, dimensions: int = DIMENSIONS, strength: float = 0.0005) -> tuple[float, list[float]]:
     """Intercept and one weight for each dimension, from (url, label); null urls or labels are left out."""
     from pyspark.ml.classification import LogisticRegression
     from pyspark.ml.feature import CountVectorizerModel, Normalizer
@@ -69,7 +69,7 @@ def fit(labelled: DataFrame, dimensions: int = DIMENSIONS, strength: float = 0.0
     rows = rows.select(F.col("label").cast("double").alias("label"), F.transform(grams(host_of(F.col("url")), path_of(F.col("url")), dimensions), lambda x: x.cast("string")).alias("grams"))
     counts = CountVectorizerModel.from_vocabulary([str(i) for i in range(dimensions)], inputCol="grams", outputCol="counts")
     unit = Normalizer(inputCol="counts", outputCol="features")
-    model = LogisticRegression(regParam=strength, maxIter=60, standardization=False).fit(unit.transform(counts.transform(rows)))
+    model = LogisticRegression(regParam=strength, maxIter=100, standardization=False).fit(unit.transform(counts.transform(rows)))
     return float(model.intercept), [float(x) for x in model.coefficients.toArray()]
 
 
