@@ -35,7 +35,7 @@ def noisy(truth: DataFrame, workers: int, correct: float, seed: int = 3) -> Data
     """truth(query_id, answer boolean) -> query_id, worker, answer: right with the given chance, by an arithmetic hash."""
     h = (((F.col("query_id") * 1000 + F.col("worker")) % 2147483648) * 48271 + F.lit(seed * 7919)) % 2147483647
     h = ((h % 2147483648) * 69621 + F.lit(seed)) % 2147483647
-    each = truth.withColumn("worker", F.explode(F.sequence(F.lit(1), F.lit(workers))).cast("int"))
+    each = truth.withColumn("worker", F.explode(F.sequence(F.lit(1), F.lit(workers))))
     return each.withColumn("answer", F.when(h < F.lit(int(correct * 2147483647)), F.col("answer")).otherwise(~F.col("answer")))
 
 
