@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -33,8 +34,10 @@ def answer_bits(oracle: str, k: int) -> float:
 
 def noisy(truth: DataFrame, workers: int, correct: float, seed: int = 3) -> DataFrame:
     """truth(query_id, answer boolean) -> query_id, worker, answer: right with the given chance, by an arithmetic hash."""
-    h = (((F.col("query_id") * 1000 + F.col("worker")) % 2147483648) * 48271 + F.lit(seed * 7919)) % 2147483647
-    h = ((h % 2147483648) * 69621 + F.lit(seed)) % 2147483647
+    x = (F.col("query_id") * 1000 + F.col("worker")) % 2147483647
+    h = (x * 48271 + F.lit(seed * 7919)) % 2147483647
+    h = (h * h + x) % 2147483647  # a square, or workers' errors would be spread evenly instead of by chance
+    h = (h * 69621 + F.lit(seed)) % 2147483647
     each = truth.withColumn("worker", F.explode(F.sequence(F.lit(1), F.lit(workers))))
     return each.withColumn("answer", F.when(h < F.lit(int(correct * 2147483647)), F.col("answer")).otherwise(~F.col("answer")))
 
@@ -46,8 +49,6 @@ def majority(answers: DataFrame) -> DataFrame:
 
 def majority_udaf():
     """The same vote as a grouped-aggregate pandas UDF."""
-    import pandas as pd
-
     @F.pandas_udf("boolean")
     def vote(answers: pd.Series) -> bool:
         return bool(2 * answers.sum() > len(answers))

@@ -290,7 +290,9 @@ def bisect_expanded(s: SparkSession, d: str) -> DataFrame:
 
 # ---- noise, judges, hold-outs ------------------------------------------------------------------------------------
 
-HASH = "((((((query_id * 1000 + worker) % 2147483648) * 48271 + 23757) % 2147483647) % 2147483648) * 69621 + 3) % 2147483647"
+_X = "((query_id * 1000 + worker) % 2147483647)"
+_H = f"(({_X} * 48271 + 23757) % 2147483647)"
+HASH = f"((({_H} * {_H} + {_X}) % 2147483647) * 69621 + 3) % 2147483647"
 query("majority_vote", f"WITH a AS (SELECT o_orderkey AS query_id, w.worker, CASE WHEN {HASH.replace('query_id', 'o_orderkey')} < 1932735282 THEN o_totalprice > 200000 ELSE NOT o_totalprice > 200000 END AS answer FROM orders, range(1, 6) w(worker)) SELECT query_id, 2 * count(*) FILTER (answer) > count(*) AS answer, count(*) AS votes FROM a GROUP BY query_id")(
     lambda s, d: O.majority(O.noisy(T.read(s, d, "orders").select(F.col("o_orderkey").alias("query_id"), (F.col("o_totalprice") > 200000).alias("answer")), 5, 0.9))
 )

@@ -70,9 +70,11 @@ def sessions(answers: DataFrame, edges: list[tuple[int, int]], root: int, k: int
     return answers.withWatermark("ts", "1 hour").groupBy("session_id").applyInPandasWithState(step, OUT, STATE, "update", GroupStateTimeout.EventTimeTimeout)
 
 
-def votes(answers: DataFrame, window: str = "10 minutes", late: str = "30 minutes") -> DataFrame:
-    """Majority of the workers' boolean answers for each session, ask and tumbling window; later ones are dropped by the watermark."""
-    return answers.withWatermark("ts", late).groupBy(F.window("ts", window), "session_id", "ask_no").agg((2 * F.count_if("answer") > F.count("*")).alias("answer"), F.count("*").alias("votes"))
+def votes(answers: DataFrame, window: str = "10 minutes", late: str | None = "30 minutes") -> DataFrame:
+    """Majority of the workers' boolean answers for each session, ask and tumbling window; later ones are dropped by the
+    watermark (late: None where the stream has one already, as after without_repeats)."""
+    answers = answers if late is None else answers.withWatermark("ts", late)
+    return answers.groupBy(F.window("ts", window), "session_id", "ask_no").agg((2 * F.count_if("answer") > F.count("*")).alias("answer"), F.count("*").alias("votes"))
 
 
 def answered(questions: DataFrame, answers: DataFrame, within: str = "INTERVAL 1 HOUR") -> DataFrame:

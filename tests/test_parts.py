@@ -115,7 +115,7 @@ def test_stream_windows(spark, tmp_path):
     df = spark.createDataFrame(rows, "session_id long, ask_no int, worker long, answer boolean, ts string").withColumn("ts", F.to_timestamp("ts"))
     df.coalesce(1).write.parquet(str(tmp_path / "a"))
     stream = lambda: sources.read_stream(spark, str(tmp_path / "a"), "session_id long, ask_no int, worker long, answer boolean, ts timestamp")
-    q = sources.to_memory(ST.votes(ST.without_repeats(stream())).select("session_id", "answer", "votes"), "votes", "append")
+    q = sources.to_memory(ST.votes(ST.without_repeats(stream()), late=None).select("session_id", "answer", "votes"), "votes", "append")
     q.awaitTermination(120)
     q = sources.to_memory(ST.without_repeats(stream()), "once")
     q.awaitTermination(120)
