@@ -21,11 +21,12 @@ class Node:
     chosen: list[bool] = field(default_factory=list)
     flanks: dict[int, list[int]] = field(default_factory=dict)
     below: dict[int, Node] = field(default_factory=dict)
+    at: dict[int, int] = field(default_factory=dict)  # id -> position
 
 
 def make_node(dag: LocalDag, k: int, method: str) -> Node:
     tree = heavy_dfs(dag, method)
-    node = Node(dag, tree, tree.children())
+    node = Node(dag, tree, tree.children(), at={v: i for i, v in enumerate(dag.ids)})
     node.chosen = k_separator(tree, k)
     node.separator = sorted((v for v in range(len(dag.ids)) if node.chosen[v]), key=tree.post.__getitem__)
     return node
@@ -170,7 +171,7 @@ class Searcher:
                 for m, v in zip(("queries", "clicks", "tests"), values, strict=True):
                     out[f"{o}_{m}"] += v
             if phase in ("separator", "small"):
-                at = {v: i for i, v in enumerate(node.dag.ids)}
+                at = node.at
                 out["baseline_queries"] += baseline_star_cost(node.tree, [at[v] for v in seq], {at[v] for v, f in zip(seq, flags, strict=True) if f}, policy)
             else:
                 out["baseline_queries"] += cost["any_yes"][0]

@@ -41,7 +41,12 @@ def plans(edges: DataFrame, k: int, method: str = "base") -> DataFrame:
             rows.append((key[0], key[1], len(ids), ids[v], ids[t.parent[v]] if t.parent[v] >= 0 else None, t.rank[v], len(kids[v]), t.pre[v], t.post[v], t.size[v], chosen[v], place.get(v), len(members), above[v], flank))
         return pd.DataFrame(rows, columns=PLAN_COLUMNS).astype({"parent": "Int64", "sep_rank": "Int64"})
 
-    return edges.groupBy("graph_id", "sub").applyInPandas(run, PLAN)
+    # Subgraphs of one vertex, most of the last rounds, need no Python.
+    lone = edges.groupBy("graph_id", "sub").agg(F.min("root").alias("v"), F.max("dst").alias("dst")).where("dst is null").select("graph_id", "sub", "v")
+    one, none = F.lit(1), F.lit(None)
+    values = {"n": one, "parent": none.cast("long"), "child_rank": F.lit(0), "kids": F.lit(0), "pre": one.cast("long"), "post": one.cast("long"), "size": one.cast("long"), "in_sep": F.lit(True), "sep_rank": one, "sep_size": one, "above_sep": one.cast("long"), "flank": F.array("v")}
+    plain = lone.withColumns(values).select(*PLAN_COLUMNS)
+    return edges.join(lone.drop("v"), ["graph_id", "sub"], "left_anti").groupBy("graph_id", "sub").applyInPandas(run, PLAN).unionByName(plain)
 
 
 def added(kind: str, length: Column, rank: Column, yes: Column, policy: str) -> list[Column]:
