@@ -1,7 +1,7 @@
 """Quality rules with cross-document line frequency, in DataFrame operations only.
 
 Lines are normalised and hashed, and each hash counts the distinct documents of its host that hold it (equal texts
-count once: a copied document is not boilerplate). Lines over the limits are removed, except from the first document
+count once: a copied document is not boilerplate). Lines over the limit are removed, except from the first document
 that holds them, and a document that little is left of is rejected.
 """
 
@@ -12,8 +12,8 @@ from pyspark.sql import functions as F
 
 from dagprobe.llm.common import BLANK_RUN, materialise, small_or_none, text_of
 
-#: A line is over the limits when more documents of its host than both hold it: a number, and a share of the host's.
-LINE_DOCS, LINE_SHARE = 100, 0.01
+#: A line is over the limit when more documents of its host than this hold it, however large the host.
+LINE_DOCS = 5
 #: A document is depleted when less than this share of its words' code points is left.
 LEAST_LEFT = 0.3
 #: So many over-limit lines are sent to all executors; beyond that they are joined by shuffle.
@@ -79,21 +79,19 @@ def base_rules(docs: DataFrame) -> DataFrame:
     return df.withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
 
 
-def frequent_lines(docs: DataFrame, line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE) -> DataFrame:
-    """(doc_id, text, source) -> host, line, first_doc of the lines over the limits. Documents of one host with equal texts count once."""
+def frequent_lines(docs: DataFrame, line_docs: int = LINE_DOCS) -> DataFrame:
+    """(doc_id, text, source) -> host, line, first_doc, n_docs of the lines over the limit. Documents of one host with equal texts count once."""
     text = text_of()
     each = docs.select(F.col("source").alias("host"), F.col("doc_id"), F.xxhash64(text).alias("text_hash"), F.array_distinct(F.transform(lines_of(text), line_hash)).alias("lines"))
     # One row for each distinct line of a document; partial sums leave one for each key and task before any shuffle.
     held = each.select("host", "doc_id", "text_hash", F.explode("lines").alias("line"))
     counted = held.groupBy("host", "line", "text_hash").agg(F.min("doc_id").alias("doc_id")).groupBy("host", "line").agg(F.count("*").alias("n_docs"), F.min("doc_id").alias("first_doc"))
-    often = materialise(counted.where(F.col("n_docs") > line_docs), "lines")
-    size = docs.groupBy(F.col("source").alias("of_host")).agg(F.count("*").alias("host_docs"))
-    return often.join(size, F.col("host").eqNullSafe(F.col("of_host"))).where(F.col("n_docs") > line_share * F.col("host_docs")).select("host", "line", "first_doc", "n_docs")
+    return counted.where(F.col("n_docs") > line_docs).select("host", "line", "first_doc", "n_docs")
 
 
-def removed_lines(docs: DataFrame, line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE) -> DataFrame:
+def removed_lines(docs: DataFrame, line_docs: int = LINE_DOCS) -> DataFrame:
     """Adds lost: the array of line hashes to remove from the row's text."""
-    often = materialise(frequent_lines(docs, line_docs, line_share), "frequent")
+    often = materialise(frequent_lines(docs, line_docs), "frequent")
     own = F.transform(lines_of(text_of()), line_hash)
     if small_or_none(often, BROADCAST_LINES) is not None:
         by_host = F.broadcast(often.groupBy(F.col("host").alias("of_host")).agg(F.collect_list(F.struct("line", "first_doc")).alias("often")))
@@ -116,7 +114,7 @@ def left_over(lost: Column) -> Column:
     return let(lost, lambda gone: F.when(F.size(gone) == 0, F.col("text")).otherwise(F.array_join(F.filter(F.split(text_of(), "\n"), keep(gone)), "\n")))
 
 
-def quality_rules(docs: DataFrame, line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE, least_left: float = LEAST_LEFT) -> DataFrame:
+def quality_rules(docs: DataFrame, line_docs: int = LINE_DOCS, least_left: float = LEAST_LEFT) -> DataFrame:
     """docs(doc_id, text, source, ...) -> the input's columns and n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, cleaned.
 
     One row for each input row. A null text has no words and fails the base rules; null is a host of its own; a
@@ -125,7 +123,7 @@ def quality_rules(docs: DataFrame, line_docs: int = LINE_DOCS, line_share: float
     """
     added = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "cleaned", "lost", "of_host", "often", "lost_id", "lost_host", "q_words", "q_lines"]
     docs = docs.drop(*added)
-    df = base_rules(removed_lines(docs, line_docs, line_share))
+    df = base_rules(removed_lines(docs, line_docs))
     df = df.withColumn("cleaned", left_over(F.col("lost")))
     left = F.length(F.regexp_replace(F.coalesce("cleaned", F.lit("")), BLANK_RUN, ""))
     depleted = (F.size("lost") > 0) & (left < least_left * F.col("word_chars"))

@@ -316,6 +316,17 @@ def test_frequent_lines(spark, monkeypatch, broadcast):
     assert all("ubscribe" in out[200 + i].cleaned.lower() for i in range(3)) and all(out[300 + i].kept for i in range(40))
 
 
+def test_frequent_lines_of_a_small_host(spark, tmp_path):
+    """With the query's own limits: a host of 200 documents, footers in six and in five of them."""
+    prose = lambda i, n: " ".join(f"u{i}x{j}" for j in range(n))
+    six, five = (" ".join(f"{w}{j}" for j in range(60)) for w in ("six", "five"))
+    rows = [(i, f"{prose(i, 12)}\n{six if i < 6 else five}" if i < 11 else prose(i, 60), "en", "h", 0) for i in range(200)]
+    spark.createDataFrame(rows, DOCS).write.parquet(str(tmp_path / "documents.parquet"))
+    assert {r.doc_id for r in registry.op10_line_rules(spark, str(tmp_path)).collect() if not r.kept} == {1, 2, 3, 4, 5}
+    cleaned = {r.doc_id: r.cleaned for r in line_rules.quality_rules(spark.createDataFrame(rows, DOCS)).collect()}
+    assert all(cleaned[i] == (prose(i, 12) if 0 < i < 6 else rows[i][1]) for i in range(200))
+
+
 # ---- url filter --------------------------------------------------------------------------------------------------
 
 URLS = ["http://WWW.Example.com/en/x", "https://example.com/en/1?q", "https://m.example.com/fr/", "http://a.net/es/2#f", "http://a.net/de/casino", "http://net/fr/", "http://com", "http://x.com?y/en/", "nothing", None, "http://notexample.com/en/", "http://a.org/casino/porn.html", "http://a.org/wiki/science.html", "x://y://z/w", "http://U@h.com:80/en/\nq", ""]
