@@ -19,7 +19,9 @@ from dagprobe.structure.levels import degree_by_level, levels
 
 KS = (1, 2, 4, 6, 8, 10)
 #: Graphs that stand in for the commerce tree, the image DAG and the lexical DAG.
-GRAPHS = {"geo": lambda s, d: T.geo_tree(s, d, 3), "catalog": T.catalog_dag, "supply": T.supply_dag}
+GRAPHS = {"geo": T.geo_tree, "catalog": T.catalog_dag, "supply": T.supply_dag}
+#: All hierarchies over the tables.
+HIERARCHIES = GRAPHS | {"catalog_s10": lambda s, d: T.catalog_dag(s, d, 10), "supply_rich": lambda s, d: T.supply_dag(s, d, True), "doc": T.doc_dag, "url": T.url_tree, "time": T.time_tree, "thread": T.thread_tree, "vector": T.vector_tree}
 
 
 def workload(g: DagFrame) -> DataFrame:
@@ -32,7 +34,7 @@ def union(parts) -> DataFrame:
 
 
 def statistics(spark: SparkSession, d: str) -> DataFrame:
-    return union(graph_stats(make(spark, d)) for make in GRAPHS.values())
+    return union(graph_stats(make(spark, d)).withColumn("graph_id", F.lit(name)) for name, make in HIERARCHIES.items())
 
 
 def degrees(spark: SparkSession, d: str) -> DataFrame:
@@ -108,7 +110,7 @@ def neighbours(spark: SparkSession, d: str, k: int) -> DataFrame:
 
 def fanout_case(spark: SparkSession, d: str, k: int = 5) -> DataFrame:
     """The most children under one target: a nation of the tree cut off at its customers, searched for itself."""
-    g = GRAPHS["geo"](spark, d)
+    g = T.geo_tree(spark, d, 3)
     hub = g.edges.where(F.col("src") >= 2 * T.TAG).groupBy("graph_id", F.col("src").alias("target")).agg(F.count("*").alias("kids")).orderBy(F.col("kids").desc(), "target").limit(1)
     found = bulk.search(g, hub.select("graph_id", "target"), (k,))
     return found.join(F.broadcast(hub.select(F.col("target").alias("target"), "kids")), "target").select("target", "kids", "k", "first_yes_queries", "first_yes_tests", F.ceil(F.col("kids") / k).alias("groups"))

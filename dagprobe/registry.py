@@ -66,7 +66,7 @@ EDGES = {
 for _name, (_make, _sql) in EDGES.items():
     query(f"{_name}_edges", _sql)(lambda s, d, f=_make: flat(f(s, d).edges))
 
-GEO, CATALOG, SUPPLY = T.geo_sql(3), T.catalog_sql(2), T.supply_sql(False)
+GEO, GEO3, CATALOG, SUPPLY = T.geo_sql(5), T.geo_sql(3), T.catalog_sql(2), T.supply_sql(False)
 THREE = {"geo": GEO, "catalog": CATALOG, "supply": SUPPLY}
 
 
@@ -90,7 +90,7 @@ for _name, _sql in THREE.items():
     query(f"cost_by_level_{_name}")(lambda s, d, n=_name: W.level_costs(s, d, n))
 
 query("random_workload", f"WITH e AS ({CATALOG}), v AS (SELECT src AS v FROM e UNION SELECT dst FROM e) SELECT v AS target FROM v ORDER BY ((v % 2147483648) * 48271 + 7) % 2147483647, v LIMIT 1000")(lambda s, d: flat(S.random_workload(T.catalog_dag(s, d).vertices)))
-query("graph_violations", "SELECT 'x' AS kind, 1 AS n WHERE FALSE")(lambda s, d: W.union(violations(make(s, d)) for make in W.GRAPHS.values()).select("kind", "n"))
+query("graph_violations", "SELECT 'x' AS kind, 1 AS n WHERE FALSE")(lambda s, d: W.union(violations(make(s, d)) for make in W.HIERARCHIES.values()).select("kind", "n"))
 
 # ---- reach, bridges, components ----------------------------------------------------------------------------------
 
@@ -107,7 +107,7 @@ COMPONENTS = f"{BRIDGES}, entry AS (SELECT dst AS x FROM br UNION SELECT 0), com
 query("catalog_components", f"{COMPONENTS} SELECT v, comp FROM comp")(lambda s, d: flat(B.components(T.catalog_dag(s, d))))
 query("catalog_super_tree", f"{COMPONENTS} SELECT br.dst AS comp_id, comp.comp AS parent_comp, br.src AS exit_v, br.dst AS entry_v, CAST((SELECT count(*) FROM reach r JOIN entry ON entry.x = r.u WHERE r.target = br.dst) - 1 AS INT) AS super_depth FROM br JOIN comp ON comp.v = br.src")(lambda s, d: flat(B.super_tree(T.catalog_dag(s, d))))
 query("catalog_ext_out", f"{BRIDGES} SELECT src AS u, count(*) AS n, CAST(max(n) AS BIGINT) AS first_reach FROM br JOIN cnt ON cnt.u = br.dst GROUP BY src")(lambda s, d: flat(B.ext_out(T.catalog_dag(s, d))).select("u", F.size("ext_out").cast("long").alias("n"), F.get("ext_out", 0)["reach_cnt"].alias("first_reach")))
-query("graph_stats_geo", f"WITH e AS ({GEO}) SELECT count(*) + 1 AS n, count(*) AS m, count(*) AS bridges, CAST(0 AS BIGINT) AS delta, (SELECT max(d) FROM (SELECT count(*) AS d FROM e GROUP BY src)) AS max_out FROM e")(lambda s, d: flat(B.graph_stats(T.geo_tree(s, d, 3))))
+query("graph_stats_geo", f"WITH e AS ({GEO}) SELECT count(*) + 1 AS n, count(*) AS m, count(*) AS bridges, CAST(0 AS BIGINT) AS delta, (SELECT max(d) FROM (SELECT count(*) AS d FROM e GROUP BY src)) AS max_out FROM e")(lambda s, d: flat(B.graph_stats(T.geo_tree(s, d))))
 query("graph_stats_all")(W.statistics)
 query("reach_index_catalog", f"WITH RECURSIVE {closure_sql(CATALOG, 'SELECT DISTINCT dst AS v FROM e WHERE dst NOT IN (SELECT src FROM e)')} SELECT u, target AS v FROM reach WHERE u < 13*{BIG} AND u > 0")(
     lambda s, d: flat(C.reaches((g := T.catalog_dag(s, d)).vertices.where(f"v > 0 and v < 13*{BIG}").select("graph_id", F.col("v").alias("u")).join(W.workload(g).select(F.col("graph_id").alias("graph_id"), F.col("target").alias("v")), "graph_id"), C.reach_index(g)))
@@ -115,17 +115,19 @@ query("reach_index_catalog", f"WITH RECURSIVE {closure_sql(CATALOG, 'SELECT DIST
 
 # ---- orders ------------------------------------------------------------------------------------------------------
 
-ORDER = f"""WITH RECURSIVE e AS ({GEO}), reach AS (SELECT dst AS u, dst AS t FROM e UNION ALL SELECT 0, 0 UNION ALL SELECT e.src, r.t FROM reach r JOIN e ON e.dst = r.u),
+ORDER_OF = """WITH RECURSIVE e AS (%s), reach AS (SELECT dst AS u, dst AS t FROM e UNION ALL SELECT 0, 0 UNION ALL SELECT e.src, r.t FROM reach r JOIN e ON e.dst = r.u),
   sz AS (SELECT u AS v, count(*) AS size FROM reach GROUP BY u),
   r AS (SELECT e.src AS parent, e.dst AS v, sz.size, row_number() OVER (PARTITION BY e.src ORDER BY sz.size DESC, e.dst) AS child_rank,
     1 + coalesce(sum(sz.size) OVER (PARTITION BY e.src ORDER BY sz.size DESC, e.dst ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS off FROM e JOIN sz ON sz.v = e.dst),
   o AS (SELECT CAST(0 AS BIGINT) AS v, CAST(NULL AS BIGINT) AS parent, CAST(0 AS BIGINT) AS child_rank, CAST(1 AS BIGINT) AS pre, (SELECT size FROM sz WHERE v = 0) AS size, 0 AS depth
     UNION ALL SELECT r.v, r.parent, r.child_rank, CAST(o.pre + r.off AS BIGINT), r.size, o.depth + 1 FROM o JOIN r ON r.parent = o.v)"""
-ORDERS = f"{ORDER} SELECT v, parent, CAST(child_rank AS INT) AS child_rank, pre, CAST(pre + size - 1 - depth AS BIGINT) AS post, CAST(size AS BIGINT) AS size, CAST(depth AS INT) AS depth FROM o"
-query("geo_tree_orders", ORDERS)(lambda s, d: flat(H.pure_tree(T.geo_tree(s, d, 3))))
-query("geo_orders_component_parallel", ORDERS)(lambda s, d: flat(H.component_parallel(T.geo_tree(s, d, 3))))
-query("geo_orders_kernel", ORDERS)(lambda s, d: flat(H.grouped(T.geo_tree(s, d, 3), "bridge")))
-query("geo_subtree_sizes", f"WITH RECURSIVE {closure_sql(GEO)} SELECT u AS v, count(*) AS size FROM reach GROUP BY u")(lambda s, d: flat(B.entry_counts(T.geo_tree(s, d, 3))))
+ORDER, ORDER3 = ORDER_OF % GEO, ORDER_OF % GEO3  # the whole tree, and to customers
+ORDERS_OF = "SELECT v, parent, CAST(child_rank AS INT) AS child_rank, pre, CAST(pre + size - 1 - depth AS BIGINT) AS post, CAST(size AS BIGINT) AS size, CAST(depth AS INT) AS depth FROM o"
+ORDERS, ORDERS3 = f"{ORDER} {ORDERS_OF}", f"{ORDER3} {ORDERS_OF}"
+query("geo_tree_orders", ORDERS)(lambda s, d: flat(H.pure_tree(T.geo_tree(s, d))))
+query("geo_orders_component_parallel", ORDERS3)(lambda s, d: flat(H.component_parallel(T.geo_tree(s, d, 3))))
+query("geo_orders_kernel", ORDERS3)(lambda s, d: flat(H.grouped(T.geo_tree(s, d, 3), "bridge")))
+query("geo_subtree_sizes", f"WITH RECURSIVE {closure_sql(GEO3)} SELECT u AS v, count(*) AS size FROM reach GROUP BY u")(lambda s, d: flat(B.entry_counts(T.geo_tree(s, d, 3))))
 
 
 @query("heavy_dfs_methods_agree", f"WITH e AS ({CATALOG}) SELECT m AS method, (SELECT count(*) FROM (SELECT src FROM e UNION SELECT dst FROM e)) AS same FROM (VALUES ('recompute'), ('bridge'), ('component_parallel')) t(m)")
@@ -144,12 +146,12 @@ query("heavy_dfs_trace")(lambda s, d: flat(H.trace(example(s), "bridge")))
 
 query(
     "geo_separator_k4",
-    f"""WITH e AS ({GEO}), lim AS (SELECT (count(*) + 1) // 4 AS l FROM e), n3 AS (SELECT src AS v, 1 + count(*) AS rest FROM e WHERE dst >= 3*{BIG} GROUP BY src),
+    f"""WITH e AS ({GEO3}), lim AS (SELECT (count(*) + 1) // 4 AS l FROM e), n3 AS (SELECT src AS v, 1 + count(*) AS rest FROM e WHERE dst >= 3*{BIG} GROUP BY src),
   n2 AS (SELECT dst AS v, src AS parent, coalesce(rest, 1) AS rest FROM e LEFT JOIN n3 ON n3.v = e.dst WHERE dst >= 2*{BIG} AND dst < 3*{BIG}),
   n1 AS (SELECT e.dst AS v, 1 + coalesce((SELECT sum(rest) FROM n2, lim WHERE n2.parent = e.dst AND rest <= l), 0) AS rest FROM e WHERE src = 0)
   SELECT CAST(0 AS BIGINT) AS v UNION ALL SELECT v FROM n2, lim WHERE rest > l UNION ALL SELECT v FROM n1, lim WHERE rest > l""",
 )(lambda s, d: flat(R.k_separator(cut(H.pure_tree(T.geo_tree(s, d, 3)), "tree"), 4)))
-FLANK = f"{ORDER} SELECT u.v AS u, w.v AS w FROM o u JOIN o p ON p.pre <= u.pre AND u.pre < p.pre + p.size AND p.v <> u.v JOIN o w ON w.parent = p.v AND w.pre + w.size <= u.pre WHERE u.depth <= 2"
+FLANK = f"{ORDER3} SELECT u.v AS u, w.v AS w FROM o u JOIN o p ON p.pre <= u.pre AND u.pre < p.pre + p.size AND p.v <> u.v JOIN o w ON w.parent = p.v AND w.pre + w.size <= u.pre WHERE u.depth <= 2"
 query("geo_left_flank", FLANK)(lambda s, d: flat(R.left_flank(t := cut(H.pure_tree(T.geo_tree(s, d, 3)), "tree"), t.where("depth <= 2").select(F.col("graph_id").alias("graph_id"), F.col("v").alias("u")))))
 query("geo_left_flank_range_join", FLANK)(lambda s, d: flat(R.left_flank_by_range(t := cut(H.pure_tree(T.geo_tree(s, d, 3)), "tree"), t.where("depth <= 2").select(F.col("graph_id").alias("graph_id"), F.col("v").alias("u")))))
 
@@ -202,7 +204,7 @@ def flank_bound(s: SparkSession, d: str) -> DataFrame:
     return W.union(out)
 
 
-@query("child_probe_geo", f"{ORDER} SELECT p.v AS p, c.v AS target, c.child_rank AS x, CAST(ceil(c.child_rank / 5) AS BIGINT) AS groups FROM o p JOIN o c ON c.parent = p.v WHERE p.depth = 2")
+@query("child_probe_geo", f"{ORDER3} SELECT p.v AS p, c.v AS target, c.child_rank AS x, CAST(ceil(c.child_rank / 5) AS BIGINT) AS groups FROM o p JOIN o c ON c.parent = p.v WHERE p.depth = 2")
 def probe(s: SparkSession, d: str) -> DataFrame:
     g = T.geo_tree(s, d, 3)
     tree = cut(H.pure_tree(g), "tree")
@@ -229,11 +231,12 @@ def executors_agree(s: SparkSession, d: str) -> DataFrame:
     return a.join(b, [c for c in b.columns]).agg(F.count("*").alias("same"))
 
 
-K1 = f"{ORDER}, path AS (SELECT v AS target, v, parent, child_rank AS cost FROM o WHERE v NOT IN (SELECT src FROM e) UNION ALL SELECT p.target, o.v, o.parent, p.cost + o.child_rank FROM path p JOIN o ON o.v = p.parent)"
+K1_OF = ", path AS (SELECT v AS target, v, parent, child_rank AS cost FROM o WHERE v NOT IN (SELECT src FROM e) UNION ALL SELECT p.target, o.v, o.parent, p.cost + o.child_rank FROM path p JOIN o ON o.v = p.parent)"
+K1, K1_3 = ORDER + K1_OF, ORDER3 + K1_OF
 query("k1_cost_geo", f"{K1} SELECT target, CAST(cost AS INT) AS first_yes_queries, CAST(cost AS INT) AS any_yes_queries, CAST(cost AS INT) AS baseline_queries, CAST(cost AS INT) AS multi_bit_clicks FROM path WHERE parent IS NULL")(
-    lambda s, d: bulk.search(g := T.geo_tree(s, d, 3), W.workload(g), (1,)).select("target", "first_yes_queries", "any_yes_queries", "baseline_queries", "multi_bit_clicks")
+    lambda s, d: bulk.search(g := T.geo_tree(s, d), W.workload(g), (1,)).select("target", "first_yes_queries", "any_yes_queries", "baseline_queries", "multi_bit_clicks")
 )
-query("descend_k1_geo", f"{K1} SELECT target, CAST(cost AS BIGINT) AS queries FROM path WHERE parent IS NULL")(
+query("descend_k1_geo", f"{K1_3} SELECT target, CAST(cost AS BIGINT) AS queries FROM path WHERE parent IS NULL")(
     lambda s, d: (t := cut(H.pure_tree(T.geo_tree(s, d, 3)), "tree")).select(F.col("v").alias("a"), "pre", "size", "child_rank").join(t.where("depth = 3").select(F.col("v").alias("target"), F.col("pre").alias("t_pre")), R.is_ancestor(F.col("pre"), F.col("size"), F.col("t_pre"))).groupBy("target").agg(F.sum("child_rank").alias("queries"))
 )
 query("smallgraph_cost", f"SELECT 1*{BIG}+CAST(r_regionkey AS BIGINT) AS target, 1 AS first_yes_queries, CAST(row_number() OVER (ORDER BY r_regionkey) AS INT) AS first_yes_tests FROM region")(lambda s, d: bulk.search(g := T.geo_tree(s, d, 1), W.workload(g), (10,)).select("target", "first_yes_queries", "first_yes_tests"))

@@ -7,6 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from dagprobe.assist import assisted as A
+from dagprobe.bench import workloads as W
 from dagprobe.hierarchy import fixture
 from dagprobe.hierarchy import tables as T
 from dagprobe.hierarchy.fixture import example_edges
@@ -188,6 +189,18 @@ def test_queries_equal_their_sql(spark, small, name):
     assert sorted(got.columns) == cols and norm(got) == norm(want)
 
 
+@pytest.mark.parametrize("name", ["geo_levels", "degree_by_level_geo", "leaf_workload_geo", "geo_tree_orders", "search_geo"])
+def test_whole_geo_equals_its_sql(spark, small, name):
+    test_queries_equal_their_sql(spark, small, name)
+
+
+def test_experiments_cover_all_levels_and_hierarchies(spark, small, monkeypatch):
+    lines = T.read(spark, small, "lineitem").select("l_orderkey", "l_linenumber").distinct().count()
+    assert W.workload(W.GRAPHS["geo"](spark, small)).where(F.col("target") >= 5 * T.TAG).count() == lines
+    monkeypatch.setattr(W, "graph_stats", lambda g: g.edges.groupBy("graph_id").agg(F.count("*").alias("m")))
+    assert {r.graph_id for r in W.statistics(spark, small).collect()} == {"geo", "catalog", "catalog_s10", "supply", "supply_rich", "doc", "url", "time", "thread", "vector"}
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 
