@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dagprobe.llm import line_rules, mixture, neardup, packing, pii
-from dagprobe.llm.common import materialise, ship_by_value, table
+from dagprobe.llm.common import materialise, row_key, ship_by_value, table
 
 ship_by_value()
 
@@ -29,10 +29,12 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-copies stays, the one of the smallest doc_id; rows without a doc_id go."""
-    kept = neardup.near_duplicates(docs).where("kept").select(F.col("doc_id").alias("kept_id")).distinct()
+    """One document of each group of near-copies stays, the one of the smallest doc_id (null is the largest); repeated rows count once."""
+    groups = materialise(neardup.near_duplicates(docs.select(row_key().alias("doc_id"), "text")).select(F.col("doc_id").alias("of_row"), F.col("component_id").alias("component")).distinct(), "groups")
+    ids = docs.select(row_key().alias("row"), F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), row_key().alias("row")).alias("place"))
+    kept = ids.join(groups, F.col("row") == F.col("of_row")).groupBy("component").agg(F.min("place").alias("first")).select(F.col("first.row").alias("kept_row"))
     kept = materialise(kept, "kept")
-    return docs.join(kept, F.col("doc_id") == F.col("kept_id"), "left_semi").dropDuplicates(["doc_id"])
+    return docs.withColumn("row_key", row_key()).join(kept, F.col("row_key") == F.col("kept_row"), "left_semi").dropDuplicates(["row_key"]).select(*docs.columns)
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -12,10 +12,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from dagprobe.llm.common import WORD, materialise, small_or_none, text_of, uniform
+from dagprobe.llm.common import WORD, materialise, row_key, small_or_none, text_of, uniform
 
 FAN = 32
-DONE = "array<struct<doc_id:bigint,size:bigint,extra:int,source_size:bigint,target:double>>"
+DONE = "array<struct<doc_id:bigint,size:bigint,extra:int,source_size:bigint,target:double,row:bigint>>"
 
 
 def source_targets(sizes: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: float = 3.0) -> DataFrame:
@@ -50,6 +50,7 @@ def duel(seed: int):
             F.when(held_out == up, 1).otherwise(0).alias("extra"),
             F.when(held_out, state["source_size"]).otherwise(y["source_size"]).alias("source_size"),
             F.when(held_out, state["target"]).otherwise(y["target"]).alias("target"),
+            F.when(held_out, state["row"]).otherwise(y["row"]).alias("row"),
         )
         mass = F.when(held_out, F.when(up, m - (a - x)).otherwise(m + x)).otherwise(F.when(up, x + m).otherwise(x - (b - m)))
         none = state["size"].isNull()
@@ -60,6 +61,7 @@ def duel(seed: int):
             F.when(none, m).otherwise(mass).alias("mass"),
             F.when(keep, y["source_size"]).otherwise(state["source_size"]).alias("source_size"),
             F.when(keep, y["target"]).otherwise(state["target"]).alias("target"),
+            F.when(keep, y["row"]).otherwise(state["row"]).alias("row"),
             F.when(none, state["done"]).otherwise(F.concat(state["done"], F.array(decided))).cast(DONE).alias("done"),
         )
 
@@ -73,14 +75,19 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: float = 3.0
     a source of its own, the last. A source without words has target 0. Empty tables give no rows; further columns
     are not read. Draws depend on the seed and the ids alone, so reruns agree.
     """
-    sizes = materialise(docs.select(F.col("doc_id").cast("long"), "source", F.regexp_count(text_of(), F.lit(WORD)).cast("long").alias("size")), "sizes")
+    return keyed_mix(docs, weights, most, seed).drop("row")
+
+
+def keyed_mix(docs: DataFrame, weights: tuple[int, ...], most: float, seed: int) -> DataFrame:
+    """The rows of mix, each with the key of its row. The key has no part in the draws."""
+    sizes = materialise(docs.select(F.col("doc_id").cast("long"), row_key().alias("row"), "source", F.regexp_count(text_of(), F.lit(WORD)).cast("long").alias("size")), "sizes")
     goals = materialise(source_targets(sizes, weights, most), "targets")
     near = small_or_none(goals, 50_000)
     goals = (goals if near is None else near).withColumnRenamed("source", "of_source")
     each = sizes.join(goals, F.col("source").eqNullSafe(F.col("of_source"))).drop("of_source")
     times = F.when(F.col("source_size") > 0, F.least(F.lit(float(most)), F.col("target") / F.col("source_size"))).otherwise(0.0)
     each = each.withColumn("times", times).withColumn("sure", F.floor("times").cast("long")).withColumn("mass", (F.col("times") - F.col("sure")) * F.col("size"))
-    settled = each.where("not mass > 0").select("doc_id", "size", "source_size", "target", (F.col("sure") * F.col("size")).alias("taken"))
+    settled = each.where("not mass > 0").select("doc_id", "size", "source_size", "target", (F.col("sure") * F.col("size")).alias("taken"), "row")
     # Leaves of the tree: documents of like size, about FAN in each, numbered from the largest down within the source.
     # Large documents meet first, so what is left over in the end is most likely a small one.
     unsettled = each.where("mass > 0").withColumn("band", -F.floor(F.log2("size") * 4))
@@ -90,20 +97,20 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: float = 3.0
     near = small_or_none(bands, 100_000)
     bands = (bands if near is None else near).withColumnsRenamed({"source": "b_source", "band": "b_band"})
     state = unsettled.join(bands, F.col("source").eqNullSafe(F.col("b_source")) & (F.col("band") == F.col("b_band")))
-    state = state.select("source", (F.col("offset") + F.pmod(F.xxhash64("doc_id"), F.col("leaves"))).alias("group"), "size", "doc_id", "mass", "source_size", "target")
-    start = F.from_json(F.lit('{"done":[]}'), f"doc_id bigint, size bigint, mass double, source_size bigint, target double, done {DONE}")
+    state = state.select("source", (F.col("offset") + F.pmod(F.xxhash64("doc_id"), F.col("leaves"))).alias("group"), "size", "doc_id", "mass", "source_size", "target", "row")
+    start = F.from_json(F.lit('{"done":[]}'), f"doc_id bigint, size bigint, mass double, source_size bigint, target double, row bigint, done {DONE}")
     sure = F.floor(F.least(F.lit(float(most)), F.col("target") / F.col("source_size"))).cast("long")
     taken = lambda extra: ((sure + extra) * F.col("size")).alias("taken")
     out = [settled]
     while True:
-        met = state.groupBy("source", "group").agg(F.array_sort(F.collect_list(F.struct((-F.col("size")).alias("largest_first"), "doc_id", "size", "mass", "source_size", "target"))).alias("items"))
+        met = state.groupBy("source", "group").agg(F.array_sort(F.collect_list(F.struct((-F.col("size")).alias("largest_first"), "doc_id", "size", "mass", "source_size", "target", "row"))).alias("items"))
         met = materialise(met.select("source", "group", F.aggregate("items", start, duel(seed)).alias("s")), "rounds")
-        out.append(met.select(F.inline("s.done")).select("doc_id", "size", "source_size", "target", taken(F.col("extra"))))
-        state = met.select("source", F.floor(F.col("group") / FAN).alias("group"), "s.size", "s.doc_id", "s.mass", "s.source_size", "s.target")
+        out.append(met.select(F.inline("s.done")).select("doc_id", "size", "source_size", "target", taken(F.col("extra")), "row"))
+        state = met.select("source", F.floor(F.col("group") / FAN).alias("group"), "s.size", "s.doc_id", "s.mass", "s.source_size", "s.target", "s.row")
         if leaves <= 1:
             break
         leaves = -(-leaves // FAN)
-    last = state.select("doc_id", "size", "source_size", "target", taken(F.when(F.col("mass") * 2 >= F.col("size"), 1).otherwise(0)))
+    last = state.select("doc_id", "size", "source_size", "target", taken(F.when(F.col("mass") * 2 >= F.col("size"), 1).otherwise(0)), "row")
     out.append(last)
     result = out[0]
     for x in out[1:]:
@@ -113,5 +120,5 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: float = 3.0
 
 def mixed_rows(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: float = 3.0, seed: int = 17) -> DataFrame:
     """The mix itself: each document as often as it is taken, with the columns it came with."""
-    copies = mix(docs, weights, most, seed).where("taken > 0").select(F.col("doc_id").alias("mix_doc_id"), (F.col("taken") / F.col("size")).cast("int").alias("mix_copies")).groupBy("mix_doc_id").agg(F.max("mix_copies").alias("mix_copies"))
-    return docs.join(copies, F.col("doc_id") == F.col("mix_doc_id")).withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("mix_copies")))).select(*docs.columns)
+    copies = keyed_mix(docs, weights, most, seed).where("taken > 0").select(F.col("row").alias("mix_row"), (F.col("taken") / F.col("size")).cast("int").alias("mix_copies")).groupBy("mix_row").agg(F.max("mix_copies").alias("mix_copies"))
+    return docs.join(copies, row_key() == F.col("mix_row")).withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("mix_copies")))).select(*docs.columns)

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from dagprobe.llm.common import BLANK_RUN, materialise, small_or_none, text_of
+from dagprobe.llm.common import BLANK_RUN, materialise, row_key, small_or_none, text_of
 
 KINDS = ("email", "ip", "card", "phone")
 #: The base patterns. Runs are possessive and a match starts where its run starts (or where the last match ended), which
@@ -102,9 +102,9 @@ def masked(text: Column, kind: int, sign: str = "x") -> Column:
 
 
 def scanned(docs: DataFrame) -> DataFrame:
-    """doc_id, base and tokens: the mentions of the base kinds in order of kind and start, and of other identifier-like tokens."""
+    """doc_id, row (its key), base and tokens: the mentions of the base kinds in order of kind and start, and of other identifier-like tokens."""
     none = F.array().cast(MENTION)
-    df = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("p_text"))
+    df = docs.select(F.col("doc_id").cast("long").alias("doc_id"), row_key().alias("row"), text_of().alias("p_text"))
     df = df.withColumn("p_digit", F.rlike("p_text", F.lit("[0-9]")))
     rest = F.col("p_text")
     for kind, name in enumerate(KINDS):
@@ -115,17 +115,17 @@ def scanned(docs: DataFrame) -> DataFrame:
         df = df.withColumn("p_rest", F.when(F.size(f"p_{KINDS[kind]}") > 0, masked(rest, kind)).otherwise(rest))
         rest = F.col("p_rest")
     tokens = F.when(F.col("p_digit") | F.contains(rest, F.lit("@")), mentions(rest, -1)).otherwise(none)
-    return df.select("doc_id", F.concat(*[f"p_{k}" for k in KINDS]).alias("base"), tokens.alias("tokens"))
+    return df.select("doc_id", "row", F.concat(*[f"p_{k}" for k in KINDS]).alias("base"), tokens.alias("tokens"))
 
 
 def edges_of(spans: DataFrame) -> DataFrame:
-    """doc_id, k, s, e, instance, pattern: one row for each mention and pattern."""
-    each = spans.select("doc_id", F.inline(F.concat("base", "tokens")))
-    return each.select("doc_id", "k", "s", "e", "instance", F.explode(F.array("left", "around")).alias("pattern")).where("pattern is not null")
+    """row, k, s, e, instance, pattern: one row for each mention and pattern."""
+    each = spans.select("row", F.inline(F.concat("base", "tokens")))
+    return each.select("row", "k", "s", "e", "instance", F.explode(F.array("left", "around")).alias("pattern")).where("pattern is not null")
 
 
 def discover(spans: DataFrame, least_seeds: int = LEAST_SEEDS, least_confidence: float = LEAST_CONFIDENCE, least_score: float = LEAST_SCORE) -> DataFrame | None:
-    """doc_id, extra: the spans that reliable patterns claim; None where no pattern has enough seeds."""
+    """row, extra: the spans that reliable patterns claim; None where no pattern has enough seeds."""
     graph = edges_of(spans).groupBy("pattern", "instance").agg(F.max("k").alias("k"))
     kinds = graph.where("k >= 0").groupBy("pattern", "k").agg(F.count("*").alias("seeds")).groupBy("pattern").agg(F.max(F.struct("seeds", "k")).alias("most"))
     patterns = materialise(kinds.where(F.col("most.seeds") >= least_seeds).select("pattern", F.col("most.k").alias("kind")), "patterns")
@@ -144,25 +144,25 @@ def discover(spans: DataFrame, least_seeds: int = LEAST_SEEDS, least_confidence:
     good = trusted.where(F.col("confidence") >= least_confidence).select("pattern", "kind")
     likely = scores.where(F.col("score") >= least_score).select("instance", "kind")
     hits = edges_of(spans).where("k < 0").join(good, "pattern").join(likely, ["instance", "kind"])
-    return materialise(hits.groupBy("doc_id").agg(F.collect_set(F.struct(F.col("kind").alias("k"), "s", "e")).alias("extra")), "extra")
+    return materialise(hits.groupBy("row").agg(F.collect_set(F.struct(F.col("kind").alias("k"), "s", "e")).alias("extra")), "extra")
 
 
 def personal_data(docs: DataFrame, least_seeds: int = LEAST_SEEDS, least_confidence: float = LEAST_CONFIDENCE, least_score: float = LEAST_SCORE) -> DataFrame:
     """docs(doc_id, text, ...) -> doc_id, base and spans: arrays of (k, s, e), kind, start and end in code points, end exclusive.
 
     One row for each input row. base are the seeds, ordered by kind and start; spans also has what the method found.
-    A null text counts as empty; a row with a null doc_id gets its base spans alone, and repeated rows equal results.
+    A null text counts as empty; rows are told apart by id and text, null ids included, and repeated rows get equal results.
     Empty tables give no rows; further columns are not read. Texts are searched whole.
     """
     spans = materialise(scanned(docs), "spans")
     extra = discover(spans, least_seeds, least_confidence, least_score)
     bare = F.transform("base", lambda x: F.struct(x["k"].alias("k"), x["s"].alias("s"), x["e"].alias("e")))
-    each = spans.select("doc_id", bare.alias("base"))
+    each = spans.select("doc_id", "row", bare.alias("base"))
     if extra is None:
-        return each.withColumn("spans", F.col("base"))
+        return each.drop("row").withColumn("spans", F.col("base"))
     near = small_or_none(extra, BROADCAST_DOCS)
-    extra = (extra if near is None else near).withColumnRenamed("doc_id", "x_doc_id")
-    both = each.join(extra, F.col("doc_id") == F.col("x_doc_id"), "left")
+    extra = (extra if near is None else near).withColumnRenamed("row", "x_row")
+    both = each.join(extra, F.col("row") == F.col("x_row"), "left")
     return both.select("doc_id", "base", F.array_sort(F.concat("base", F.coalesce("extra", F.array().cast("array<struct<k:int,s:bigint,e:bigint>>")))).alias("spans"))
 
 
@@ -180,10 +180,10 @@ def digest(result: DataFrame) -> DataFrame:
 
 def redacted(docs: DataFrame) -> DataFrame:
     """The input with every span in its texts replaced by the name of its kind in angle brackets; overlapping spans become one."""
-    spans = personal_data(docs).where(F.size("spans") > 0).select(F.col("doc_id").alias("r_doc_id"), "spans").groupBy("r_doc_id").agg(F.first("spans").alias("r_spans"))
+    spans = personal_data(docs.select(row_key().alias("doc_id"), "text")).where(F.size("spans") > 0).select(F.col("doc_id").alias("r_row"), "spans").groupBy("r_row").agg(F.first("spans").alias("r_spans"))
     spans = materialise(spans, "redact")
     near = small_or_none(spans, BROADCAST_DOCS)
-    joined = docs.join(spans if near is None else near, F.col("doc_id") == F.col("r_doc_id"), "left")
+    joined = docs.join(spans if near is None else near, row_key() == F.col("r_row"), "left")
     by_start = F.array_sort(F.transform("r_spans", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["k"].alias("k"))))
     kind = "array<struct<s:bigint,e:bigint,k:int>>"
 

@@ -42,6 +42,21 @@ def test_stages(spark, small):
     rebuilt(four, stages["packing"](spark, four, small).collect())
 
 
+def test_rows_without_an_id_of_their_own(spark, small):
+    """Null ids and shared ids: texts stay, are redacted at their own places, and are mixed."""
+    prose = lambda i, n: " ".join(f"r{i}x{j}" for j in range(n))
+    rows = [(None, prose(1, 30) + " a@mail.org"), (None, prose(2, 40) + " b@mail.org end"), (5, prose(3, 20) + " c@mail.org"), (5, "d@mail.org " + prose(4, 60)), (6, prose(5, 50)), (None, prose(5, 50)), (5, prose(3, 20) + " c@mail.org")]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars int")
+    stages = dict(corpus_pipeline.STAGES)
+    two = common.materialise(stages["near_duplicates"](spark, docs, small), "two")
+    assert sorted(map(str, ((r.doc_id, r.text) for r in two.collect()))) == sorted(map(str, rows[:5]))
+    three = common.materialise(stages["personal_data"](spark, two, small), "three")
+    want = [(i, re.sub("[a-d]@mail.org", "<EMAIL>", t)) for i, t in rows[:5]]
+    assert sorted(map(str, ((r.doc_id, r.text) for r in three.collect()))) == sorted(map(str, want))
+    four = stages["mixture"](spark, three, small)
+    assert sorted(map(str, ((r.doc_id, r.text) for r in four.collect()))) == sorted(map(str, want))
+
+
 def test_run(spark, small):
     out = corpus_pipeline.run(spark, small)
     assert out.columns == ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"] and out.count() > 100
