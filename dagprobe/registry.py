@@ -254,14 +254,14 @@ query("fanout_case")(W.fanout_case)
 query("synthetic_sweep")(lambda s, d: W.synthetic_sweep(s))
 query("synthetic_dfs_work")(lambda s, d: W.dfs_synthetic(s))
 
-ANSWERS = f"WITH RECURSIVE {closure_sql(CATALOG, f'SELECT DISTINCT dst AS v FROM e WHERE dst > 13*{BIG} AND dst <= 13*{BIG} + 50')}, q AS (SELECT t.target, b.v, row_number() OVER (PARTITION BY t.target ORDER BY b.v) AS pos FROM (SELECT DISTINCT target FROM reach) t, (SELECT DISTINCT dst AS v FROM e WHERE src = 0) b), h AS (SELECT q.*, EXISTS (SELECT 1 FROM reach r WHERE r.u = q.v AND r.target = q.target) AS hit FROM q)"
+ANSWERS = f"WITH RECURSIVE {closure_sql(CATALOG, 'SELECT DISTINCT dst AS v FROM e WHERE dst NOT IN (SELECT src FROM e)')}, q AS (SELECT t.target, b.v, row_number() OVER (PARTITION BY t.target ORDER BY b.v) AS pos FROM (SELECT DISTINCT target FROM reach) t, (SELECT DISTINCT dst AS v FROM e WHERE src = 0) b), h AS (SELECT q.*, EXISTS (SELECT 1 FROM reach r WHERE r.u = q.v AND r.target = q.target) AS hit FROM q)"
 
 
 @query("oracle_three_answers", f"{ANSWERS} SELECT target, array_to_string(list(CASE WHEN hit THEN '1' ELSE '0' END ORDER BY pos), '') AS bits, bool_or(hit) AS any_yes, min(CASE WHEN hit THEN v END) AS first_yes FROM h GROUP BY target")
 def three_answers(s: SparkSession, d: str) -> DataFrame:
-    """The answers of the three oracles to one question (the root's children) for fifty targets."""
+    """The answers of the three oracles to one question (the root's children) for every leaf."""
     g = T.catalog_dag(s, d)
-    targets = g.vertices.where(f"v > 13*{BIG} and v <= 13*{BIG} + 50").select(F.col("graph_id").alias("graph_id"), F.col("v").alias("target"))
+    targets = W.workload(g)
     asked = g.edges.where("src = 0").select(F.col("graph_id").alias("graph_id"), F.col("dst").alias("v"), F.row_number().over(Window.partitionBy("graph_id").orderBy("dst")).alias("pos"))
     q = cut(targets.join(asked, "graph_id").withColumn("query_id", F.lit(1)), "questions")
     reach = cut(C.ancestors_of(g, targets), "reach")

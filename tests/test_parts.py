@@ -201,6 +201,14 @@ def test_experiments_cover_all_levels_and_hierarchies(spark, small, monkeypatch)
     assert {r.graph_id for r in W.statistics(spark, small).collect()} == {"geo", "catalog", "catalog_s10", "supply", "supply_rich", "doc", "url", "time", "thread", "vector"}
 
 
+def test_every_leaf_is_asked_for(spark, small):
+    import __spark_entry__ as entry
+
+    targets = [r.target for r in entry.queries()["oracle_three_answers"](spark, small).select("target").collect()]
+    leaves = [r.target for r in W.workload(T.catalog_dag(spark, small)).collect()]
+    assert len(leaves) > 50 and sorted(targets) == sorted(leaves)
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 
