@@ -18,6 +18,8 @@ from dagprobe.structure.bridges import graph_stats
 from dagprobe.structure.levels import degree_by_level, levels
 
 KS = (1, 2, 4, 6, 8, 10)
+#: Sizes of the synthetic graphs; the largest is the one of the other dials.
+SIZES = (10_000, 100_000, 1_000_000)
 #: Graphs that stand in for the commerce tree, the image DAG and the lexical DAG.
 GRAPHS = {"geo": T.geo_tree, "catalog": T.catalog_dag, "supply": T.supply_dag}
 #: All hierarchies over the tables.
@@ -52,13 +54,13 @@ def level_costs(spark: SparkSession, d: str, name: str, k: int = 5) -> DataFrame
     return M.by_level(bulk.search(g, workload(g), (k,)), levels(g))
 
 
-def synthetic_sweep(spark: SparkSession, ns=(3000, 10_000), ds=(10, 30), rs=(0.1, 0.3), ks=(2, 5, 10), targets: int = 200, n0: int = 10_000, d0: int = 30, r0: float = 0.1, k0: int = 5) -> DataFrame:
-    """dial, value, method, avg_cost, max_cost: one dial at a time, random vertices as targets."""
+def synthetic_sweep(spark: SparkSession, ns=SIZES, ds=(10, 30), rs=(0.1, 0.3), ks=(2, 5, 10), targets: int = 1000, n0: int = SIZES[-1], d0: int = 30, r0: float = 0.1, k0: int = 5) -> DataFrame:
+    """dial, value, method, avg_cost, max_cost: one dial at a time, random leaves as targets."""
     cases = [("k", k, (n0, d0, r0, k)) for k in ks] + [("n", n, (n, d0, r0, k0)) for n in ns] + [("d", d, (n0, d, r0, k0)) for d in ds] + [("r", r, (n0, d0, r, k0)) for r in rs]
     out = []
     for dial, value, (n, d, r, k) in cases:
         g = S.synthetic_dag(spark, n, d, r, graph_id=f"{dial}={value}")
-        cost = M.tall(bulk.search(g, S.random_workload(g.vertices, targets), (k,)))
+        cost = M.tall(bulk.search(g, S.random_workload(g.leaves(), targets), (k,)))
         out.append(cost.groupBy("method").agg(F.avg("cost").alias("avg_cost"), F.max("cost").alias("max_cost")).select(F.lit(dial).alias("dial"), F.lit(float(value)).alias("value"), "method", "avg_cost", "max_cost"))
     return union(out)
 
@@ -68,14 +70,14 @@ def dfs_timing(spark: SparkSession, d: str, methods=("recompute", "base", "bridg
     return union(H.work(make(spark, d), methods) for make in GRAPHS.values())
 
 
-def dfs_synthetic(spark: SparkSession, ns=(10_000, 30_000), ds=(10, 30), rs=(0.1, 0.3)) -> DataFrame:
+def dfs_synthetic(spark: SparkSession, ns=SIZES, ds=(10, 30), rs=(0.1, 0.3)) -> DataFrame:
     """The same over synthetic graphs by n (with recompute at the smallest only), d and r."""
     out = []
     for dial, values in (("n", ns), ("d", ds), ("r", rs)):
         for v in values:
-            n, dd, r = (v, 30, 0.1) if dial == "n" else (ns[0], v, 0.1) if dial == "d" else (ns[0], 30, v)
+            n, dd, r = (v, 30, 0.1) if dial == "n" else (ns[-1], v, 0.1) if dial == "d" else (ns[-1], 30, v)
             g = S.synthetic_dag(spark, n, dd, r, graph_id=f"{dial}={v}")
-            out.append(H.work(g, ("base", "bridge")))
+            out.append(H.work(g, ("recompute", "base", "bridge") if dial == "n" and v == min(ns) else ("base", "bridge")))
     return union(out)
 
 

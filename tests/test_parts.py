@@ -209,6 +209,18 @@ def test_every_leaf_is_asked_for(spark, small):
     assert len(leaves) > 50 and sorted(targets) == sorted(leaves)
 
 
+def test_synthetic_experiments_take_leaves_and_recompute(spark, monkeypatch):
+    asked, ways = [], []
+    monkeypatch.setattr(W.bulk, "search", lambda g, targets, ks: asked.append((g, targets)) or targets)
+    monkeypatch.setattr(W.M, "tall", lambda df: df.select(F.lit("m").alias("method"), F.lit(1).alias("cost")))
+    monkeypatch.setattr(W.H, "work", lambda g, methods: ways.append(methods) or spark.range(1))
+    W.synthetic_sweep(spark, ns=(2000,), ds=(), rs=(), ks=(), n0=2000)
+    g, targets = asked[0]
+    assert targets.count() == 1000 and targets.join(g.edges, F.col("target") == F.col("src"), "left_semi").count() == 0
+    W.dfs_synthetic(spark, ns=(100, 200))
+    assert [("recompute" in w) for w in ways] == [True, False, False, False, False, False] and max(W.SIZES) == 1_000_000
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 
