@@ -7,6 +7,8 @@ questions in between are counted by formulas on positions, whatever the oracle.
 
 from __future__ import annotations
 
+from itertools import count
+
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -65,8 +67,10 @@ def added(kind: str, length: Column, rank: Column, yes: Column, policy: str) ->
     return [F.when(length == 1, 0).otherwise(c) for c in costs]
 
 
-def search(g: DagFrame, targets: DataFrame, k: int = 5, policy: str = "skip_known_singleton", method: str = "base", rounds: int = 64) -> DataFrame:
-    """targets(graph_id, target) -> graph_id, k, target, found, levels and the nine costs of search.bulk (no baseline)."""
+def search(g: DagFrame, targets: DataFrame, k: int = 5, policy: str = "skip_known_singleton", method: str = "base", rounds: int | None = None) -> DataFrame:
+    """targets(graph_id, target) -> graph_id, k, target, found, levels and the nine costs of search.bulk (no baseline).
+
+    Goes on until no target is live; where `rounds` is given and targets are live after so many, it raises."""
     from dagprobe.metrics.cost import ORACLES
 
     names = [f"{o}_{m}" for o in ORACLES for m in ("queries", "clicks", "tests")]
@@ -75,7 +79,7 @@ def search(g: DagFrame, targets: DataFrame, k: int = 5, policy: str = "skip_know
     edges = with_roots(g).select("graph_id", F.lit("").alias("sub"), "root", "src", "dst")
     state = cut(targets.select("graph_id", "target", F.lit("").alias("sub"), *[F.lit(0).cast("int").alias(n) for n in names]), "state")
     done = []
-    for level in range(rounds):
+    for level in count():
         plan = cut(plans(edges, k, method), "plan")
         at = plan.select("graph_id", "sub", F.col("v").alias("u"), "n", "parent", "child_rank", "kids", "pre", "post", "in_sep", "sep_rank", "sep_size", "flank")
         # Reaching vertices of each live target in its subgraph: as many as it has ancestors there.
@@ -115,6 +119,8 @@ def search(g: DagFrame, targets: DataFrame, k: int = 5, policy: str = "skip_know
         state = cut(stepped.where("not ends").select("graph_id", "target", F.concat_ws("/", "sub", "s").alias("sub"), *names), "state")
         if not state.limit(1).count():
             break
+        if level + 1 == rounds:
+            raise RuntimeError(f"targets are still live after {rounds} rounds")
         # The subgraphs that some live target enters: below s, and not below a separator member under s.
         nodes = stepped.where("not ends").select("graph_id", F.col("sub").alias("from_sub"), "s").distinct()
         tops = nodes.join(plan.select("graph_id", F.col("sub").alias("from_sub"), F.col("v").alias("s"), F.col("pre").alias("s_pre"), F.col("size").alias("s_size")), ["graph_id", "from_sub", "s"])

@@ -1,12 +1,14 @@
 """The Spark forms against the kernels."""
 
+import inspect
 import random
 
+import pytest
 from pyspark.sql import functions as F
 
 from dagprobe.hierarchy import fixture, synthetic
 from dagprobe.hierarchy import tables as T
-from dagprobe.model.graph import violations, with_super_root
+from dagprobe.model.graph import DagFrame, violations, with_super_root
 from dagprobe.order import heavy_dfs as H
 from dagprobe.order.kernels import LocalDag
 from dagprobe.reach import closure as C
@@ -38,6 +40,15 @@ def test_example_structure(spark):
     assert lists == {2: [3, 12, 13], 14: [15], 4: [5], 7: [8], 3: [9]}
 
 
+def test_lockstep_leaves_no_target_out(spark):
+    g = DagFrame(spark.createDataFrame([("path", v, v + 1) for v in range(3)], "graph_id string, src long, dst long"))
+    target = spark.createDataFrame([("path", 3)], "graph_id string, target long")
+    with pytest.raises(RuntimeError, match="still live after 1 rounds"):
+        lockstep.search(g, target, 1, rounds=1)
+    assert [(r.target, r.found) for r in lockstep.search(g, target, 1).collect()] == [(3, 3)]
+    assert inspect.signature(lockstep.search).parameters["rounds"].default is None
+
+
 def test_levels_and_counts_on_tables(spark, small):
     g = T.catalog_dag(spark, small)
     assert {r.level: r.n for r in L.degree_by_level(g).collect()}[3] == 200
