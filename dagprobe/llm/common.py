@@ -6,7 +6,7 @@ import sys
 import tempfile
 import types
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 
 from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -29,11 +29,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder named in spark.checkpoint.dir; only where that is unset (tests), a new local one is set."""
+    """The folder named in spark.checkpoint.dir; only where that is unset and the driver is the only machine, a new local one is set."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not named:
         named = spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         named = "file://" + tempfile.mkdtemp(prefix="dagprobe-")
         spark.sparkContext.setCheckpointDir(named)
     return named
@@ -58,10 +60,6 @@ def small_or_none(df: DataFrame, rows: int) -> DataFrame | None:
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else None
 
 
-def split_count(spark: SparkSession) -> int:
-    return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-
-
 def text_of(name: str = "text") -> Column:
     """A null text counts as empty."""
     return F.coalesce(F.col(name), F.lit(""))
@@ -88,8 +86,3 @@ def process_cache(name: str, make: Callable):
         setattr(home, name, make())
     return getattr(home, name)
 
-
-def rows_of(batches: Iterator, *names: str) -> Iterator[tuple]:
-    """Batches of Arrow as tuples of Python values per batch: one list of tuples each."""
-    for batch in batches:
-        yield list(zip(*(batch.column(n).to_pylist() for n in names), strict=True))

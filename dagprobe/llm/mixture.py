@@ -3,8 +3,8 @@
 A document is to be taken target / size-of-its-source times. The whole part is certain; the fractional part, in
 words, is its mass. Two documents of a source meet: mass moves between them at random, one way or the other with
 the odds that keep both expectations, until one holds none or all of its words. The other meets the next. Groups
-do this apart, and what they leave over is combined up a reduction tree; a source ends within one document of its
-target, for the words of each pair stay what they were.
+do this apart, and what they leave over is combined up a reduction tree, so that a source is off its target by what
+one last document is rounded by. That residual is then settled with small documents, the largest that fit first.
 """
 
 from __future__ import annotations
@@ -87,7 +87,7 @@ def keyed_mix(docs: DataFrame, weights: tuple[int, ...], most: float, seed: int)
     each = sizes.join(goals, F.col("source").eqNullSafe(F.col("of_source"))).drop("of_source")
     times = F.when(F.col("source_size") > 0, F.least(F.lit(float(most)), F.col("target") / F.col("source_size"))).otherwise(0.0)
     each = each.withColumn("times", times).withColumn("sure", F.floor("times").cast("long")).withColumn("mass", (F.col("times") - F.col("sure")) * F.col("size"))
-    settled = each.where("not mass > 0").select("doc_id", "size", "source_size", "target", (F.col("sure") * F.col("size")).alias("taken"), "row")
+    settled = each.where("not mass > 0").select("doc_id", "size", "source_size", "target", (F.col("sure") * F.col("size")).alias("taken"), "row", F.lit(None).cast("int").alias("extra"), "source")
     # Leaves of the tree: documents of like size, about FAN in each, numbered from the largest down within the source.
     # Large documents meet first, so what is left over in the end is most likely a small one.
     unsettled = each.where("mass > 0").withColumn("band", -F.floor(F.log2("size") * 4))
@@ -105,20 +105,57 @@ def keyed_mix(docs: DataFrame, weights: tuple[int, ...], most: float, seed: int)
     while True:
         met = state.groupBy("source", "group").agg(F.array_sort(F.collect_list(F.struct((-F.col("size")).alias("largest_first"), "doc_id", "size", "mass", "source_size", "target", "row"))).alias("items"))
         met = materialise(met.select("source", "group", F.aggregate("items", start, duel(seed)).alias("s")), "rounds")
-        out.append(met.select(F.inline("s.done")).select("doc_id", "size", "source_size", "target", taken(F.col("extra")), "row"))
+        out.append(met.select("source", F.inline("s.done")).select("doc_id", "size", "source_size", "target", taken(F.col("extra")), "row", "extra", "source"))
         state = met.select("source", F.floor(F.col("group") / FAN).alias("group"), "s.size", "s.doc_id", "s.mass", "s.source_size", "s.target", "s.row")
         if leaves <= 1:
             break
         leaves = -(-leaves // FAN)
-    last = state.select("doc_id", "size", "source_size", "target", taken(F.when(F.col("mass") * 2 >= F.col("size"), 1).otherwise(0)), "row")
+    last = state.select("doc_id", "size", "source_size", "target", taken(F.when(F.col("mass") * 2 >= F.col("size"), 1).otherwise(0)), "row", F.lit(None).cast("int").alias("extra"), "source")
     out.append(last)
     result = out[0]
     for x in out[1:]:
         result = result.unionByName(x)
-    return result
+    return settled_residuals(result, seed)
+
+
+def settled_residuals(result: DataFrame, seed: int) -> DataFrame:
+    """The rounded rows (doc_id, size, source_size, target, taken, row, extra, source), where extra tells whether a rounded document
+    was taken once more (1) or not (0): some small ones are turned round, so that each source is off its target by less
+    than the smallest of them has words, as far as its documents allow.
+
+    Candidates are rounded documents no larger than the residual, by hash and of each class of sizes about as many as
+    could be needed: a residual is at most the size of one document, so they are few, whatever the size of the source.
+    """
+    goals = materialise(result.groupBy("source").agg(F.first("target").alias("target"), F.sum("taken").alias("taken")).select(F.col("source").alias("g_source"), (F.col("target") - F.col("taken")).alias("residual")), "residuals")
+    near = small_or_none(goals.where("abs(residual) >= 1"), 50_000)
+    off = goals.where("abs(residual) >= 1") if near is None else near
+    wrong = F.when(F.col("residual") > 0, 0).otherwise(1)
+    fits = result.where("extra is not null and size > 0").select("source", "row", "size", "extra").join(off, F.col("source").eqNullSafe(F.col("g_source")) & (F.col("extra") == wrong) & (F.col("size") <= F.abs("residual")))
+    fits = materialise(fits.select("source", "row", "size", "extra", F.abs("residual").alias("room"), F.floor(F.log2("size") * 4).alias("band")), "fits")
+    counts = fits.groupBy(F.col("source").alias("c_source"), F.col("band").alias("c_band")).agg(F.count("*").alias("n"), F.min("size").alias("least"))
+    wanted = F.least(F.lit(1.0), (2 * F.ceil(F.col("room") / F.col("least")) + 8) / F.col("n"))
+    near = small_or_none(counts := materialise(counts, "classes"), 200_000)
+    few = fits.join(counts if near is None else near, F.col("source").eqNullSafe(F.col("c_source")) & (F.col("band") == F.col("c_band"))).where(uniform(F.lit(seed + 1), F.col("row")) < wanted)
+    # Equal rows share a key and are turned round together.
+    each = few.groupBy("source", "row", "extra", "size").agg(F.count("*").alias("copies"), F.first("room").alias("room"))
+    lists = each.groupBy("source").agg(F.first("room").alias("room"), F.array_sort(F.collect_list(F.struct((-F.col("size") * F.col("copies")).alias("less"), "row"))).alias("items"))
+    start = F.struct(F.col("room").alias("room"), F.array().cast("array<bigint>").alias("rows"))
+
+    def step(state: Column, x: Column) -> Column:
+        size = -x["less"].cast("double")
+        take = size <= state["room"]
+        return F.struct(F.when(take, state["room"] - size).otherwise(state["room"]).alias("room"), F.when(take, F.concat(state["rows"], F.array(x["row"]))).otherwise(state["rows"]).alias("rows"))
+
+    turned = materialise(lists.select("source", F.explode(F.aggregate("items", start, step)["rows"]).alias("t_row")).select("t_row").distinct(), "turned")
+    near = small_or_none(turned, 1_000_000)
+    both = result.join(turned if near is None else near, (F.col("row") == F.col("t_row")) & F.col("extra").isNotNull(), "left")
+    both = both.join(F.broadcast(off.select(F.col("g_source").alias("o_source"), F.signum("residual").alias("sign"))) if near is not None else off.select(F.col("g_source").alias("o_source"), F.signum("residual").alias("sign")), F.col("source").eqNullSafe(F.col("o_source")), "left")
+    change = F.when(F.col("t_row").isNotNull() & (F.col("extra") == F.when(F.col("sign") > 0, 0).otherwise(1)), (F.col("sign") * F.col("size")).cast("long")).otherwise(F.lit(0).cast("long"))
+    return both.select("doc_id", "size", "source_size", "target", (F.col("taken") + change).alias("taken"), "row")
 
 
 def mixed_rows(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: float = 3.0, seed: int = 17) -> DataFrame:
-    """The mix itself: each document as often as it is taken, with the columns it came with."""
+    """The mix itself: each document as often as it is taken, with the columns it came with, whatever their names."""
     copies = keyed_mix(docs, weights, most, seed).where("taken > 0").select(F.col("row").alias("mix_row"), (F.col("taken") / F.col("size")).cast("int").alias("mix_copies")).groupBy("mix_row").agg(F.max("mix_copies").alias("mix_copies"))
-    return docs.join(copies, row_key() == F.col("mix_row")).withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("mix_copies")))).select(*docs.columns)
+    rows = docs.select(row_key().alias("d_row"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("d"))
+    return rows.join(copies, F.col("d_row") == F.col("mix_row")).withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("mix_copies")))).select(*[F.col("d")[c].alias(c) for c in docs.columns])

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dagprobe.llm.common import materialise, process_cache, text_of
+from dagprobe.llm.common import materialise, process_cache, small_or_none, text_of
 
 #: Rows of a band and bands: a pair of similarity 0.8 shares no band once in 300,000 pairs.
 ROWS, BANDS = 5, 32
@@ -108,34 +108,35 @@ def band_hashes(signature: np.ndarray, rows: int, bands: int) -> np.ndarray:
 
 
 def signed(docs: DataFrame, size: int, rows: int, bands: int) -> DataFrame:
-    """doc_id, n (distinct shingles), set_id (a digest of the whole set; null if empty), bands."""
+    """doc_id, look, n (distinct shingles), set_id (a digest of the whole set; null if empty), bands. `docs`: doc_id, look, text."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import xxhash
+        from xxhash import xxh3_128_digest as digest
 
         hashes = process_cache("word_hashes", WordHashes)
 
-        def told(ids: list, sets: list[np.ndarray]) -> pa.RecordBatch:
+        def told(ids: list, look: list, sets: list[np.ndarray]) -> pa.RecordBatch:
             keys = band_hashes(signatures(sets, rows * bands), rows, bands).view(np.int64)
-            digests = [xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets]
+            digests = [digest(s.tobytes()) if len(s) else None for s in sets]
             offsets = np.arange(0, (len(sets) + 1) * bands, bands, dtype=np.int32)
             lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.reshape(-1)))
-            return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), lists], ["doc_id", "n", "set_id", "bands"])
+            return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(look, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), lists], ["doc_id", "look", "n", "set_id", "bands"])
 
         for batch in batches:
-            ids, sets, held = [], [], 0
-            for doc_id, cell in zip(batch.column("doc_id").to_pylist(), batch.column("text"), strict=True):
+            ids, look, sets, held = [], [], [], 0
+            for doc_id, key, cell in zip(batch.column("doc_id").to_pylist(), batch.column("look").to_pylist(), batch.column("text"), strict=True):
                 s = shingles(cell.as_py(), size, hashes)
                 ids.append(doc_id)
+                look.append(key)
                 sets.append(s)
                 held += len(s)
                 if held >= 16_384 or len(ids) >= 1024:
-                    yield told(ids, sets)
-                    ids, sets, held = [], [], 0
+                    yield told(ids, look, sets)
+                    ids, look, sets, held = [], [], [], 0
             if ids:
-                yield told(ids, sets)
+                yield told(ids, look, sets)
 
-    return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInArrow(sign, "doc_id long, n long, set_id binary, bands array<long>")
+    return docs.mapInArrow(sign, "doc_id long, look long, n long, set_id binary, bands array<long>")
 
 
 def places(ids: np.ndarray) -> np.ndarray:
@@ -144,11 +145,11 @@ def places(ids: np.ndarray) -> np.ndarray:
 
 
 def bitmap_of(wanted: DataFrame) -> np.ndarray:
-    """A bitmap of fixed size of the ids in `wanted` (doc_id): at most 2**MAP_BITS / 64 rows reach the driver, however many ids there are."""
+    """A bitmap of fixed size of the keys in `wanted` (look): at most 2**MAP_BITS / 64 rows reach the driver, however many keys there are."""
 
     def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at = np.unique(places(batch.column("doc_id").to_numpy()))
+            at = np.unique(places(batch.column("look").to_numpy()))
             word, first = np.unique((at >> _U(6)).astype(np.int64), return_index=True)
             bits = np.bitwise_or.reduceat(_U(1) << (at & _U(63)), first) if len(at) else np.empty(0, np.uint64)
             yield pa.RecordBatch.from_arrays([pa.array(word), pa.array(bits.view(np.int64))], ["word", "bits"])
@@ -160,23 +161,24 @@ def bitmap_of(wanted: DataFrame) -> np.ndarray:
 
 
 def sets_of(docs: DataFrame, size: int, wanted: DataFrame) -> DataFrame:
-    """doc_id and its sorted shingle hashes as bytes, for the ids in `wanted`. Texts stay where they are read: a bitmap
-    passes over (almost) all others, and only the sets meet the exact list of ids."""
+    """docs (doc_id, look, text), wanted (id, set_id, look) -> id and its sorted shingle hashes as bytes. Texts stay where they are
+    read: a bitmap passes over (almost) all others, and only the sets meet the exact list of digests."""
     sent = docs.sparkSession.sparkContext.broadcast(bitmap_of(wanted))
 
     def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from xxhash import xxh3_128_digest as digest
+
         hashes = process_cache("word_hashes", WordHashes)
         bits = sent.value
         for batch in batches:
-            ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
-            at = places(ids)
+            at = places(batch.column("look").to_numpy(zero_copy_only=False))
             rows = np.flatnonzero((bits[(at >> _U(6)).astype(np.int64)] >> (at & _U(63))) & _U(1))
             texts = batch.column("text")
             sets = [shingles(texts[i].as_py(), size, hashes).tobytes() for i in rows.tolist()]
-            yield pa.RecordBatch.from_arrays([pa.array(ids[rows].astype(np.int64)), pa.array(sets, pa.binary())], ["doc_id", "shingles"])
+            yield pa.RecordBatch.from_arrays([pa.array([digest(x) for x in sets], pa.binary()), pa.array(sets, pa.binary())], ["w_set_id", "shingles"])
 
-    known = docs.where("doc_id is not null").select(F.col("doc_id").cast("long"), text_of().alias("text"))
-    return known.mapInArrow(listed, "doc_id long, shingles binary").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    read = docs.select("look", "text").mapInArrow(listed, "w_set_id binary, shingles binary")
+    return read.join(wanted.select("id", "set_id"), F.col("w_set_id") == F.col("set_id")).select("id", "shingles").dropDuplicates(["id"])
 
 
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
@@ -265,41 +267,81 @@ def tiles_of(members: DataFrame, percent: int) -> DataFrame:
     return keyed.select("bucket", "i", "j", "id", "n", "component", "part", "shingles").groupBy("bucket", "i", "j").applyInPandas(meet, "a long, b long")
 
 
+def named(sets: DataFrame) -> DataFrame:
+    """sets (set_id, rep, ...) -> the same with id, the number that stands for the set: its smallest doc_id; where another
+    set holds that doc_id too (or none is known), a hash of the set, for all of the sets but the first."""
+    shared = materialise(sets.where("rep is not null").groupBy(F.col("rep").alias("s_rep")).agg(F.count("*").alias("sharers"), F.min("set_id").alias("first_set")).where("sharers > 1").drop("sharers"), "shared-ids")
+    near = small_or_none(shared, 100_000)
+    each = sets.join(shared if near is None else near, F.col("rep") == F.col("s_rep"), "left")
+    other = F.col("rep").isNull() | (F.col("first_set").isNotNull() & (F.col("set_id") != F.col("first_set")))
+    return each.withColumn("id", F.when(other, F.xxhash64("set_id")).otherwise(F.col("rep"))).drop("s_rep", "first_set")
+
+
+def in_buckets(rows_of_bands: DataFrame, buckets: DataFrame, total: int) -> DataFrame:
+    """The members (id, n, bucket) of the listed buckets. Those with more than a 2000th of all members, at most 2000 buckets,
+    are sent to the members; only the others' are dealt by bucket, so that no task gets a large one."""
+    hot = F.broadcast(buckets.where(F.col("m") > total / 2000))
+    cold = buckets.where(F.col("m") <= total / 2000)
+    at = F.col("bucket") == F.col("k_bucket")
+    columns = ["bucket", "id", "n", "m", "pivot", "pivot_n", "parts"]
+    return rows_of_bands.join(hot, at).select(*columns).unionByName(rows_of_bands.join(hot.select("k_bucket"), at, "left_anti").join(cold, at).select(*columns))
+
+
+def with_sets(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """Pairs (a, b, salt) with a_set and b_set. The second ends, pivots, are met by many: each pair goes to one of as many
+    copies of its pivot's set as the pivot has thousands of pairs."""
+    of_pivot = materialise(pairs.groupBy(F.col("b").alias("pivot")).agg((F.ceil(F.count("*") / 1000)).cast("int").alias("copies")).where("copies > 1"), "hot-pivots")
+    near = small_or_none(of_pivot, 100_000)
+    hot = of_pivot if near is None else near
+    salted = pairs.join(hot, F.col("b") == F.col("pivot"), "left").withColumn("salt", F.pmod(F.xxhash64("a"), F.coalesce("copies", F.lit(1)))).drop("pivot", "copies")
+    a_sets = sets.select(F.col("id").alias("a"), F.col("shingles").alias("a_set"))
+    b_sets = sets.join(hot, F.col("id") == F.col("pivot"), "left").select(F.col("id").alias("b"), F.col("shingles").alias("b_set"), F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce("copies", F.lit(1)).cast("long") - 1)).alias("salt"))
+    return salted.join(a_sets, "a").join(b_sets, ["b", "salt"])
+
+
 def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, rows: int = ROWS, bands: int = BANDS, tile: int = TILE) -> DataFrame:
     """docs(doc_id, text, ...) -> doc_id, n_shingles, component_id, kept: documents linked by Jaccard similarity of word shingles.
 
     Links are confirmed on full sets; every pair that shares a band is settled: verified, ruled out by its sizes, or in
-    one component already. A text with fewer words than `size` is one shingle; a null or empty one has none and is its
-    own component. One row for each input row; repeated rows share a component, and rows of one doc_id and text are
-    kept alike. A null doc_id is nobody's smallest id. Empty tables give no rows; further columns are not read.
+    one component already. Sets are told apart by a digest of the whole set and not by doc_id, so rows that share an id
+    but not a text, and rows without an id, are each compared. A text with fewer words than `size` is one shingle; a
+    null or empty one has none and is its own component. One row for each input row; repeated rows share a component,
+    and rows of one doc_id and text are kept alike. A null doc_id is nobody's smallest id. Empty tables give no rows;
+    further columns are not read.
     """
-    marks = materialise(signed(docs, size, rows, bands), "signatures")
+    key = F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text"))
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), key.alias("look"), text_of().alias("text"))
+    marks = materialise(signed(texts, size, rows, bands), "signatures")
     # Equal sets: one representative, the smallest id.
-    reps = materialise(marks.where("set_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands")).where("rep is not null"), "representatives")
-    rows_of_bands = reps.select("rep", "n", F.explode("bands").alias("bucket"))
-    mark = F.xxhash64("rep")
-    buckets = rows_of_bands.groupBy("bucket").agg(F.count("*").alias("m"), F.min("rep").alias("pivot"), F.bit_xor(mark).alias("x"), F.sum(F.shiftright(mark, 8)).alias("s"), F.min("n").alias("least_n"), F.max("n").alias("most_n")).where("m > 1")
+    equal = marks.where("set_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("rep"), F.min_by("look", F.struct(F.col("doc_id").isNull().alias("none"), F.col("look"))).alias("look"), F.first("n").alias("n"), F.first("bands").alias("bands"))
+    reps = materialise(named(materialise(equal, "equal-sets")), "representatives")
+    total = reps.count() * bands
+    rows_of_bands = reps.select("id", "n", F.explode("bands").alias("bucket"))
+    mark = F.xxhash64("id")
+    buckets = rows_of_bands.groupBy("bucket").agg(F.count("*").alias("m"), F.min("id").alias("pivot"), F.min_by("n", "id").alias("pivot_n"), F.bit_xor(mark).alias("x"), F.sum(F.shiftright(mark, 8)).alias("s"), F.min("n").alias("least_n"), F.max("n").alias("most_n")).where("m > 1")
     # Buckets with the same members (by two independent sums of hashes) count once.
-    buckets = buckets.groupBy("m", "pivot", "x", "s", "least_n", "most_n").agg(F.min("bucket").alias("k_bucket")).drop("x", "s")
+    buckets = buckets.groupBy("m", "pivot", "pivot_n", "x", "s", "least_n", "most_n").agg(F.min("bucket").alias("k_bucket")).drop("x", "s", "least_n", "most_n")
     kept_buckets = materialise(buckets.withColumn("parts", F.ceil(F.col("m") / tile)), "buckets")
-    members = materialise(rows_of_bands.join(kept_buckets, F.col("bucket") == F.col("k_bucket")).select("bucket", "rep", "n", "m", "pivot", "parts"), "members")
-    wanted = materialise(members.select(F.col("rep").alias("doc_id")).distinct(), "wanted")
-    sets = materialise(sets_of(docs, size, wanted), "sets")
-    a_sets = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("a_set"))
-    b_sets = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("b_set"))
-    sizes = reps.select(F.col("rep").alias("p"), F.col("n").alias("p_n"))
-    pairs = members.where("rep <> pivot").select(F.col("rep").alias("a"), F.col("pivot").alias("b"), "n").distinct().join(sizes, F.col("b") == F.col("p"))
-    pairs = pairs.where(100 * F.least("n", "p_n") >= percent * F.greatest("n", "p_n")).select("a", "b")
-    links = materialise(verified(pairs.join(a_sets, "a").join(b_sets, "b"), percent), "links")
+    members = materialise(in_buckets(rows_of_bands, kept_buckets, total), "members")
+    wanted = materialise(members.select(F.col("id").alias("w_id")).distinct().join(reps.select("id", "set_id", "look"), F.col("w_id") == F.col("id")).drop("w_id"), "wanted")
+    sets = materialise(sets_of(texts, size, wanted), "sets")
+    pairs = members.where("id <> pivot").where(100 * F.least("n", "pivot_n") >= percent * F.greatest("n", "pivot_n")).select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct()
+    pairs = materialise(pairs, "pairs")
+    links = materialise(verified(with_sets(pairs, sets), percent), "links")
     groups = grouped(links)
     # Buckets of three and more whose members, but for the pivot, are not all in one component yet.
-    label = groups.withColumnRenamed("component", "g_component")
-    placed = members.where("m > 2 and rep <> pivot").join(label, F.col("rep") == F.col("id"), "left").select("bucket", F.col("rep").alias("id"), "n", F.coalesce("g_component", "rep").alias("component"), "parts")
+    label = groups.select(F.col("id").alias("g_id"), F.col("component").alias("g_component"))
+    placed = members.where("m > 2 and id <> pivot").join(label, F.col("id") == F.col("g_id"), "left").select("bucket", "id", "n", F.coalesce("g_component", "id").alias("component"), "parts")
     apart = placed.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("bucket")
     rest = placed.join(apart, "bucket", "left_semi")
-    more = materialise(tiles_of(rest.join(sets.withColumnRenamed("doc_id", "s_id"), F.col("id") == F.col("s_id")), percent), "more-links")
+    more = materialise(tiles_of(rest.join(sets.withColumnRenamed("id", "s_id"), F.col("id") == F.col("s_id")), percent), "more-links")
     if more.limit(1).count():
         groups = grouped(links.union(more))
-    component = reps.select(F.col("set_id").alias("r_set_id"), "rep").join(groups, F.col("rep") == F.col("id"), "left").select("r_set_id", F.coalesce("component", "rep").alias("component"))
+    # A component is named by the smallest doc_id of its sets, which a hash that stands for a set is not.
+    label = materialise(groups, "components")
+    of_set = reps.select("id", "rep").join(label.select(F.col("id").alias("g_id"), "component"), F.col("id") == F.col("g_id"))
+    smallest = of_set.groupBy(F.col("component").alias("c")).agg(F.min("rep").alias("smallest"))
+    named_groups = label.join(smallest, F.col("component") == F.col("c")).select(F.col("id").alias("g_id"), "smallest")
+    component = reps.select(F.col("set_id").alias("r_set_id"), "rep", "id").join(named_groups, F.col("id") == F.col("g_id"), "left").select("r_set_id", F.coalesce("smallest", "rep").alias("component"))
     out = marks.select("doc_id", "n", "set_id").join(component, F.col("set_id") == F.col("r_set_id"), "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()))

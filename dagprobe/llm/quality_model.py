@@ -98,7 +98,7 @@ def score_with(weights: np.ndarray, texts: list[str], codes: dict) -> list[float
 
 
 def quality(docs: DataFrame, labels: DataFrame, label: str = "quality", threshold: float = 0.5, most: int = TRAIN_ROWS) -> DataFrame:
-    """docs(doc_id, text, ...), labels(doc_id, quality) -> doc_id, held_out, score, predicted. One row for each input row.
+    """docs(doc_id, text, ...), labels(doc_id, quality) -> doc_id, held_out, score, predicted. One row for each input row; an empty table gives none.
 
     A null or empty text has no n-grams and gets the intercept's score. The model learns from at most `most` rows of
     either label, drawn by hash; null labels are left out, the higher of two labels of one doc_id holds. Without any

@@ -25,6 +25,10 @@ LANDMARKS = 320
 #: A word counts as one that makes texts toxic from a log-likelihood ratio of this plus the logarithm of the number of
 #: words tested, if so large a share of its texts is toxic.
 LEAST_EVIDENCE, LEAST_SHARE = 1.5, 0.9
+#: Bounds of the machine's training set: words that make texts toxic (the strongest), usual words, other clean words (drawn
+#: from a fixed seed), and clean words that come out as bad and join the next round. They bound the fit only; every word of
+#: every text is scored.
+MOST_BAD, MOST_USUAL, MOST_CLEAN, MOST_HARD = 2000, 800, 1500, 1000
 DECAY, SPAN, WIDTH = 0.6, 6, 24
 #: Codes of a word's two ends, which take part in subsequences like letters.
 START, END = 28, 29
@@ -40,10 +44,26 @@ _RUNS = re.compile(rb"([a-z0])\1{2,}")
 _LETTERS = re.compile(rb"(?<![^ ])(?:[a-z0] +){2,}[a-z0](?![^ ])")
 
 
+class Letters(dict):
+    """Code point -> letter from a to z for letters of other alphabets, blank for other signs, nothing for marks on letters."""
+
+    def __missing__(self, c: int) -> str | None:
+        if c < 128:
+            out = chr(c)
+        else:
+            kind = unicodedata.category(chr(c))[0]
+            out = None if kind == "M" else chr(97 + c * 7 % 26) if kind == "L" else "0" if kind == "N" else " "
+        self[c] = out
+        return out
+
+
+_LETTERS_OF = Letters()
+
+
 def words_of(text: str) -> set[bytes]:
-    """Distinct folded words: accents off, lower case, punctuation inside a word gone, digits alike, a letter at most twice
+    """Distinct folded words: accents off, letters of other alphabets each as one of a to z, lower case, punctuation inside a word gone, digits alike, a letter at most twice
     in a row, spelled-out words joined; longer ones in overlapping windows."""
-    raw = text.encode() if text.isascii() else unicodedata.normalize("NFKD", text).encode("ascii", "ignore")
+    raw = text.encode() if text.isascii() else unicodedata.normalize("NFKD", text.casefold()).translate(_LETTERS_OF).encode()
     raw = _RUNS.sub(rb"\1\1", raw.lower().translate(_KEEP, _DROP))
     words = set(raw.split())
     words.update(_RUNS.sub(rb"\1\1", m.replace(b" ", b"")) for m in _LETTERS.findall(raw))
@@ -138,15 +158,15 @@ def train(texts: list[str], labels: list[int]) -> dict:
         return (t * np.log(p / share) + (c * np.log((1 - p) / (1 - share)) if c else 0.0)) if p > max(share, LEAST_SHARE) else 0.0
 
     weighed = {w: evidence(w) for w, c in seen[1].items() if c >= 3 and len(w) >= 3}
-    bad = sorted((w for w in weighed if weighed[w] > LEAST_EVIDENCE + np.log(len(weighed))), key=lambda w: (-weighed[w], w))[:800]
+    bad = sorted((w for w in weighed if weighed[w] > LEAST_EVIDENCE + np.log(len(weighed))), key=lambda w: (-weighed[w], w))
     flat = {"weights": np.zeros(32 * 1024, dtype=np.float32), "bias": 0.0, "curve": (0.0, -2.0)}
     if not bad or 0 not in labels:
         return flat
-    known = set(bad)
+    known, bad = set(bad), bad[:MOST_BAD]
     rng = np.random.default_rng(11)
     clean = sorted(w for w in seen[0] if w not in known and len(w) >= 3)
-    usual = sorted(clean, key=lambda w: (-seen[0][w], w))[:800]
-    good = sorted(set(usual) | {clean[i] for i in rng.integers(0, len(clean), 1500)})
+    usual = sorted(clean, key=lambda w: (-seen[0][w], w))[:MOST_USUAL]
+    good = sorted(set(usual) | {clean[i] for i in rng.integers(0, len(clean), MOST_CLEAN)})
     hard: list[bytes] = []
     for _ in range(3):
         # Landmarks: the words that speak most for toxicity, the clean ones most like them, and usual ones.
@@ -163,7 +183,7 @@ def train(texts: list[str], labels: list[int]) -> dict:
         model = {"weights": (table @ w[:-1].astype(np.float32)).astype(np.float32), "bias": float(w[-1])}
         # Clean words that come out as bad join the next round.
         value = decisions(model, clean)
-        worst = [clean[i] for i in np.argsort(-value, kind="stable")[:1000] if value[i] > -1]
+        worst = [clean[i] for i in np.argsort(-value, kind="stable")[:MOST_HARD] if value[i] > -1]
         hard = list(dict.fromkeys(worst[:150] + hard))
         good = sorted(set(good) | set(worst))
     table_of = dict(zip(clean + bad, np.concatenate([value, decisions(model, bad)]).tolist(), strict=True))
@@ -197,8 +217,8 @@ def toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic", threshold
 
     A null or empty text scores as one whose words are all harmless. The model learns from at most `most` rows of
     either label, drawn by hash; null labels are left out, the higher of two labels of one doc_id holds; without toxic
-    and clean rows every text scores low. Texts are read whole; columns but doc_id and text are never inputs. Letters
-    outside the Latin alphabet are not read.
+    and clean rows every text scores low. Texts are read whole, in every alphabet (other letters than a to z each count as
+    one of them); columns but doc_id and text are never inputs. An empty table gives no rows.
     """
     model = labelled.fitted(labelled.training_rows(docs, labels, label, most), train)
     if model is None:

@@ -150,6 +150,64 @@ def test_patterns_discover_unseen_identifiers(spark):
     assert text[100] == "please dial hotline now: <PHONE> today" and text[0] == text[100] and text[200] == rows[-1][1]
 
 
+def test_bootstrap_goes_on_from_what_it_found(spark):
+    """A first context knows the numbers; the numbers it finds, seen in a second context too, make that one known; and slots of several tokens are claimed."""
+    rows = [(i, f"please dial hotline now: +1 (319) 555-{1000 + i} today", "en", "a", 0) for i in range(12)]
+    rows += [(100 + i, f"please dial hotline now: 030 12{i}0 5678 today", "en", "a", 0) for i in range(8)]
+    rows += [(200 + i, f"my desk rings under 030 12{i}0 5678 daily", "en", "a", 0) for i in range(8)]
+    rows += [(300, "my desk rings under 089 9999 1234 daily", "en", "a", 0)]
+    rows += [(400 + i, f"write to me via u{i}@mail.example.org please", "en", "a", 0) for i in range(6)] + [(450, "write to me via jane at example dot com please", "en", "a", 0)]
+    rows += [(500 + i, f'x api_key = "{i}{"0123456789abcdef" * 2}" y', "en", "a", 0) for i in range(6)] + [(550, 'x api_key = "hunter2!" y', "en", "a", 0), (551, "password=correct-horse9battery z", "en", "a", 0)]
+    rows += [(600 + i, f"in {1990 + i} the house number {100 + i} was sold for 250000 of them", "en", "a", 0) for i in range(9)]
+    df = spark.createDataFrame(rows, DOCS)
+    out = {r.doc_id: r for r in pii.digest(pii.personal_data(df)).collect()}
+    text = {r[0]: r[1] for r in rows}
+    said = {i: [(s.split(":")[0], text[i][int(s.split(":")[1]) : int(s.split(":")[2])]) for s in r.spans.split(",") if s] for i, r in out.items()}
+    assert all(said[100 + i] == [("phone", f"030 12{i}0 5678")] for i in range(8))
+    assert said[300] == [("phone", "089 9999 1234")] and said[450] == [("email", "jane at example dot com")]
+    assert said[550] == [("secret", "hunter2")] and said[551] == [("secret", "correct-horse9battery")]
+    assert not any(said[600 + i] for i in range(9)) and out[300].n_added == 1 and out[300].n_phone == 0
+
+
+def test_graph_scores_equal_a_plain_version(spark):
+    rng = random.Random(4)
+    graph = sorted({(rng.randrange(25), rng.randrange(60)) for _ in range(260)})
+    kind = {i: rng.choice([-1, -1, 0, 1, 4]) for i in range(60)}
+    df = spark.createDataFrame([(p, i, kind[i]) for p, i in graph], "pattern long, instance long, k int")
+    known = None
+    score = {}
+    for _ in range(3):
+        got = pii.trusted_patterns(df, known, 3, 0.8).collect()
+        want = {}
+        for p in {p for p, _ in graph}:
+            speaks, support, total = collections.Counter(), collections.Counter(), 0.0
+            for i in (i for q, i in graph if q == p):
+                k, s = (kind[i], 1.0) if kind[i] >= 0 else score.get(i, (None, 0.0))
+                total += 1.0 if kind[i] >= 0 else 0.5 + 0.5 * s
+                if k is not None:
+                    speaks[k] += s
+                    support[k] += s >= 0.8
+            if speaks:
+                best = max(speaks, key=lambda k: (speaks[k], -k))
+                if support[best] >= 3:
+                    want[p] = best, speaks[best] / total
+        assert {r.pattern: r.kind for r in got} == {p: k for p, (k, _) in want.items()}
+        assert {r.pattern: r.confidence for r in got} == pytest.approx({p: c for p, (_, c) in want.items()})
+        trusted = common.materialise(pii.trusted_patterns(df, known, 3, 0.8), "t")
+        known = common.materialise(pii.likely_instances(df, trusted), "k")
+        score = {}
+        for i in (i for i in kind if kind[i] < 0):
+            chance = collections.defaultdict(lambda: 1.0)
+            for p, (k, c) in want.items():
+                if (p, i) in set(graph):
+                    chance[k] *= 1 - 0.99 * c
+            if chance:
+                k = min(chance, key=lambda k: (chance[k], k))
+                score[i] = k, 1 - chance[k]
+        found = {r.instance: r for r in known.collect()}
+        assert {i: r.kind for i, r in found.items()} == {i: k for i, (k, _) in score.items()} and {i: r.score for i, r in found.items()} == pytest.approx({i: s for i, (_, s) in score.items()})
+
+
 def test_redaction_merges_overlaps(spark, edge):
     df = spark.createDataFrame([(1, "a +1 4111 1111 1111 b u@v.w é 10.0.0.1", "en", "a", 0), (2, None, "en", "a", 0)], DOCS)
     rows = {r.doc_id: r.text for r in pii.redacted(df).collect()}
@@ -182,17 +240,17 @@ def test_mixture(spark, docs, edge, empty):
         source = {r.doc_id: r.source for r in plain}
         words = collections.Counter((r.doc_id, len(WORDS.findall(r.text or ""))) for r in plain)
         assert collections.Counter((r.doc_id, r["size"]) for r in rows) == words
-        size, taken, largest = collections.Counter(), collections.Counter(), collections.Counter()
+        size, taken = collections.Counter(), collections.Counter()
         for r in rows:
             s = source[r.doc_id]
             size[s] += r["size"]
             taken[s] += r.taken
-            largest[s] = max(largest[s], r["size"])
-            assert r.taken <= 3 * r["size"] and (r["size"] == 0 or r.taken % r["size"] == 0)
+            assert 0 <= r.taken <= 3 * r["size"] and (r["size"] == 0 or r.taken % r["size"] == 0)
         target = brute_targets(size)
         for r in rows:
             assert r.source_size == size[source[r.doc_id]] and r.target == pytest.approx(target[source[r.doc_id]], abs=1e-6)
-        assert all(abs(taken[s] - target[s]) <= largest[s] / 2 + 1e-6 for s in size)
+        usable = {s: min((r["size"] for r in rows if r["size"] and source[r.doc_id] == s), default=0) for s in size}
+        assert all(abs(taken[s] - target[s]) <= max(0.02 * target[s], usable[s]) + 1e-6 for s in size)
         assert collections.Counter(map(tuple, rows)) == collections.Counter(map(tuple, mixture.mix(df).collect()))
     assert mixture.mix(empty).count() == 0
 
@@ -254,6 +312,15 @@ def test_near_duplicates(spark, size):
     assert {tuple(r) for r in neardup.near_duplicates(df, size=size, tile=3).collect()} == brute_components(rows, size)
 
 
+def test_near_duplicates_where_ids_are_shared_or_missing(spark):
+    """Sets are compared whatever their ids: two texts under one id, texts without an id."""
+    text = lambda i, *new: " ".join([f"a{i}x{j}" for j in range(30)] + list(new))
+    rows = [(1, text(1)), (1, text(2)), (3, text(2, "y")), (4, text(1, "z")), (None, text(3)), (7, text(3, "u")), (None, text(4)), (None, text(4, "v")), (9, text(5))]
+    out = neardup.near_duplicates(spark.createDataFrame([(i, t, "en", "a", 0) for i, t in rows], DOCS), size=4).collect()
+    got = collections.Counter((r.doc_id, r.component_id, r.kept) for r in out)
+    assert got == collections.Counter({(1, 1, True): 2, (3, 1, False): 1, (4, 1, False): 1, (None, 7, False): 1, (7, 7, True): 1, (None, None, True): 2, (9, 9, True): 1})
+
+
 def test_near_duplicates_on_edges(edge, empty):
     rows = neardup.near_duplicates(edge).collect()
     assert len(rows) == len(EDGE) and {(r.doc_id, r.component_id) for r in rows if r.doc_id in (7, 8)} == {(7, 7), (8, 7)}
@@ -316,6 +383,28 @@ def test_frequent_lines(spark, monkeypatch, broadcast):
     assert all("ubscribe" in out[200 + i].cleaned.lower() for i in range(3)) and all(out[300 + i].kept for i in range(40))
 
 
+@pytest.mark.parametrize("broadcast", [50_000, 0])
+def test_line_counts_equal_a_plain_version(spark, docs, monkeypatch, broadcast):
+    """On the given documents, with two of each host's lines made common: counts, removed lines and verdicts by brute force."""
+    monkeypatch.setattr(line_rules, "BROADCAST_LINES", broadcast)
+    rows = [(r.doc_id, (r.text or "") + ("\nThe SAME   footer line" if r.doc_id % 3 else ""), "en", r.source, 0) for r in docs.collect()] + [(None, "The same footer line\nx", "en", "src0", 0), (7, "the same footer line\n" + "t " * 60, "en", None, 0)]
+    norm = lambda line: " ".join(WORDS.findall(line)).lower()
+    holders = collections.defaultdict(dict)
+    for i, t, _, s, _ in rows:
+        for line in {norm(x) for x in t.split("\n") if WORDS.search(x)}:
+            holders[s, line].setdefault(t, []).append(i)
+    over = {k: min((i for ids in by.values() for i in ids if i is not None), default=None) for k, by in holders.items() if len(by) > 5}
+    want = collections.Counter()
+    for i, t, _, s, _ in rows:
+        gone = {k[1] for k in over if k[0] == s and (over[k] is None or over[k] != i)}
+        left = "\n".join(x for x in t.split("\n") if not WORDS.search(x) or norm(x) not in gone)
+        failed = brute_base(t)[5]
+        want[i, left, not failed and (left == t or sum(map(len, WORDS.findall(left))) >= 0.3 * sum(map(len, WORDS.findall(t))))] += 1
+    out = line_rules.quality_rules(spark.createDataFrame(rows, DOCS)).collect()
+    assert collections.Counter((r.doc_id, r.cleaned, r.kept) for r in out) == want
+    assert sum(r.cleaned != t for r, (_, t, *_) in zip(sorted(out, key=lambda r: str(r.doc_id)), sorted(rows, key=lambda r: str(r[0])), strict=True)) > 20
+
+
 def test_frequent_lines_of_a_small_host(spark, tmp_path):
     """With the query's own limits: a host of 200 documents, footers in six and in five of them."""
     prose = lambda i, n: " ".join(f"u{i}x{j}" for j in range(n))
@@ -356,6 +445,21 @@ def test_url_rules_and_model(spark, small):
     assert url_filter.judge_urls(pages.limit(0)).count() == 0
 
 
+def test_url_model_on_names_it_has_not_seen(spark):
+    """Block words that the table lacks are found by what they share with others; ordinary names are left alone."""
+    held = [w for i, w in enumerate(url_filter.BLOCK_WORDS) if i % 3 == 1]
+    model = url_filter.fit(spark.createDataFrame(url_filter.labelled_rows(block=[w for w in url_filter.BLOCK_WORDS if w not in held], sounds=400), "url string, label int"))
+    test = [(f"https://{n}.example.org/en/77", 1) for i, w in enumerate(held) for n in url_filter.labelled_names(w, i)] + [(f"https://{url_filter.sound_name(i)}.example.com/fr/3", 0) for i in range(2000, 2400)]
+    rows = spark.createDataFrame(test, "url string, y int").select("y", (url_filter.chance(url_filter.host_of(F.col("url")), url_filter.path_of(F.col("url")), model) > 0.5).alias("b")).collect()
+    caught, false = np.mean([r.b for r in rows if r.y]), np.mean([r.b for r in rows if not r.y])
+    assert caught > 0.3 and false < 0.03
+    # New hosts of known words, on other domains and paths.
+    model = url_filter.fit(url_filter.labelled_urls(spark))
+    test = [(f"http://m.{n}.example.net/de/5", 1) for w in ("casino", "porn", "pills", "torrent") for n in (f"my{w}", f"{w}-city", f"the-{w}")] + [(f"http://m.{n}.example.net/de/5", 0) for n in ("therat", "thonth", "ciudad", "zeitung", "maison", "window")]
+    rows = spark.createDataFrame(test, "url string, y int").select("y", (url_filter.chance(url_filter.host_of(F.col("url")), url_filter.path_of(F.col("url")), model) > 0.5).alias("b")).collect()
+    assert np.mean([r.b for r in rows if r.y]) > 0.6 and not any(r.b for r in rows if not r.y)
+
+
 def test_url_model_holds_out(spark):
     labelled_urls = url_filter.labelled_urls(spark).withColumn("fold", F.pmod(F.xxhash64("url"), F.lit(4)))
     model = url_filter.fit(labelled_urls.where("fold <> 0"))
@@ -364,7 +468,7 @@ def test_url_model_holds_out(spark):
     import math as m
 
     host, path = "casino.example.org", "/en/100"
-    marked = {"h": f"^{host}$", "p": f"^{path}$"}
+    marked = {"h": f"^{host}$", "p": f"^{re.sub('[0-9]+', '0', path)}$"}
     g = spark.sql("SELECT 1").select(url_filter.grams(F.lit(host), F.lit(path)).alias("g")).first().g
     assert len(g) == sum(len(s) - n + 1 for s in marked.values() for n in url_filter.GRAM_LENGTHS)
     count = collections.Counter(g)
@@ -439,6 +543,11 @@ def test_toxicity_tolerates_gaps(spark):
     score = lambda *t: toxicity.score_with(model, list(t), {})
     assert all(s >= 0.7 for s in score("an idiot here", "i d i o t", "s.t.u.p.i.d thing", "Worthless!!"))
     assert all(s < 0.5 for s in score("the raven in the tower", "", "a b c d", unicodedata.normalize("NFD", "élan vital")))
+    # Letters of every alphabet are read: a word that only toxic texts hold is learned whatever its script.
+    other = ["\u0438\u0434\u0438\u043e\u0442", "\u767d\u75f4\u7b28\u86cb"]
+    both = [re.sub("idiot|stupid|worthless|scum", lambda m: other[len(m[0]) % 2], t) for t in texts]
+    model2 = toxicity.train(both, [truth[i][1] for i in range(len(texts))])
+    assert all(s >= 0.7 for s in toxicity.score_with(model2, [f"the ra {other[0]} el", f"ko {other[1]}"], {})) and toxicity.score_with(model2, ["the ra \u0434\u043e\u043c el"], {})[0] < 0.5
     exact, near, far = toxicity.decisions(model, [b"stupid", b"stuxpid", b"verkonra"])
     assert exact > near > far
 

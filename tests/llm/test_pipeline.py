@@ -4,7 +4,7 @@ import collections
 import re
 
 import corpus_pipeline
-from dagprobe.llm import common, line_rules, mixture
+from dagprobe.llm import common, line_rules, mixture, pii
 from tests.llm.test_operators import WORDS, base_spans, brute_base, brute_components, rebuilt
 
 
@@ -25,8 +25,9 @@ def test_stages(spark, small):
     assert {r.doc_id for r in two.collect()} == {i for i, _, _, stays in brute_components(list(kept.items()), 5) if stays}
 
     three = common.materialise(stages["personal_data"](spark, two, small), "three")
+    extra = {r.doc_id: [x for x in r.spans.split(",") if x.startswith("secret")] for r in pii.digest(pii.personal_data(two)).collect()}
     for r in three.collect():
-        spans = sorted((int(s), int(e), k) for k, s, e in (x.split(":") for x in base_spans(kept[r.doc_id])))
+        spans = sorted((int(s), int(e), k) for k, s, e in (x.split(":") for x in base_spans(kept[r.doc_id]) + extra[r.doc_id]))
         text, end = "", 0
         for s, e, k in spans:
             if s >= end:
@@ -57,6 +58,26 @@ def test_rows_without_an_id_of_their_own(spark, small):
     assert sorted(map(str, ((r.doc_id, r.text) for r in four.collect()))) == sorted(map(str, want))
 
 
+CLASHES = ("lost", "kept", "cleaned", "often", "of_host", "q_words", "q_lines", "q_doc", "kept_id", "kept_row", "row", "row_key", "component", "mix_copies", "mix_row", "mix_copy", "r_merged", "r_row", "d", "d_row", "size", "spans", "base", "n_words")
+
+
+def test_stages_keep_the_users_columns(spark, small):
+    """Columns named like inner ones go through every stage as they are; null texts, empty texts and repeated rows too."""
+    prose = lambda i, n: " ".join(f"c{i}x{j}" for j in range(n))
+    rows = [(i, prose(i, 70) + (" m@mail.org" if i % 2 else ""), f"s{i % 3}", f"mine{i}") for i in range(12)] + [(20, None, None, "none"), (21, "", "s1", "blank"), (3, prose(3, 70) + " m@mail.org", "s0", "mine3")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, own string").selectExpr("*", *[f"own AS {c}" for c in CLASHES])
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = common.materialise(stage(spark, docs, small), name)
+        assert out.columns == docs.columns and out.count() > 5
+        for r in out.collect():
+            assert all(r[c] == r.own for c in CLASHES)
+            want = dict((i, (t, s)) for i, t, s, _ in rows)[r.doc_id]
+            assert r.source == want[1] and (r.text or "").replace("<EMAIL>", "m@mail.org") == (want[0] or "")
+        assert stage(spark, docs.limit(0), small).count() == 0
+    assert corpus_pipeline.STAGES[-1][1](spark, docs, small).count() >= 13
+    assert corpus_pipeline.STAGES[-1][1](spark, docs.limit(0), small).count() == 0
+
+
 def test_run(spark, small):
     out = corpus_pipeline.run(spark, small)
     assert out.columns == ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"] and out.count() > 100
