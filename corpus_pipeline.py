@@ -6,7 +6,7 @@ returns packed pieces. Between stages the documents are written and read again.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dagprobe.llm import line_rules, mixture, neardup, packing, pii
@@ -15,17 +15,18 @@ from dagprobe.llm.common import materialise, row_key, ship_by_value, table
 ship_by_value()
 
 
-def _as_documents(df: DataFrame, docs: DataFrame) -> DataFrame:
-    """The columns of documents, with n_chars (where there is one) as the text now has."""
+def _as_documents(rows: DataFrame, row: str, text: Column, docs: DataFrame) -> DataFrame:
+    """The columns of documents from a struct of them, with another text, and n_chars (where there is one) as that text has."""
+    put = {"text": text}
     if "n_chars" in docs.columns:
-        df = df.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return df.select(*docs.columns)
+        put["n_chars"] = F.length(text).cast(docs.schema["n_chars"].dataType)
+    return rows.select(*[put.get(c, F.col(row)[c]).alias(c) for c in docs.columns])
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rejected documents go; the others lose the lines that are over the limits."""
-    kept = line_rules.quality_rules(docs).where("kept")
-    return _as_documents(kept.withColumn("text", F.col("cleaned")), docs)
+    kept = line_rules.judged(docs).where("kept")
+    return _as_documents(kept, "q_doc", F.col("cleaned"), docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -34,12 +35,14 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     ids = docs.select(row_key().alias("row"), F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), row_key().alias("row")).alias("place"))
     kept = ids.join(groups, F.col("row") == F.col("of_row")).groupBy("component").agg(F.min("place").alias("first")).select(F.col("first.row").alias("kept_row"))
     kept = materialise(kept, "kept")
-    return docs.withColumn("row_key", row_key()).join(kept, F.col("row_key") == F.col("kept_row"), "left_semi").dropDuplicates(["row_key"]).select(*docs.columns)
+    rows = docs.select(row_key().alias("row"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"))
+    return rows.join(kept, F.col("row") == F.col("kept_row"), "left_semi").dropDuplicates(["row"]).select(*[F.col("doc")[c].alias(c) for c in docs.columns])
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Spans of personal data become the name of their kind."""
-    return _as_documents(pii.redacted(docs), docs)
+    told = pii.redacted(docs)
+    return _as_documents(told.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc")), "doc", F.col("doc")["text"], docs)
 
 
 def mixture_of_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

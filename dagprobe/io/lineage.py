@@ -16,8 +16,11 @@ def ship_by_value() -> None:
 
 
 def shared_folder(spark) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    """The folder named in spark.checkpoint.dir; only where that is unset and the driver is the only machine, a new local one is set."""
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         named = "file://" + tempfile.mkdtemp(prefix="dagprobe-")
         spark.sparkContext.setCheckpointDir(named)
     return named
