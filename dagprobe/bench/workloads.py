@@ -17,7 +17,7 @@ from dagprobe.search import bulk
 from dagprobe.structure.bridges import graph_stats
 from dagprobe.structure.levels import degree_by_level, levels
 
-KS = (1, 2, 4, 6, 8, 10)
+KS = (1, 2, 4, 5, 6, 8, 10)
 #: Sizes of the synthetic graphs; the largest is the one of the other dials.
 SIZES = (10_000, 100_000, 1_000_000)
 #: Graphs that stand in for the commerce tree, the image DAG and the lexical DAG.

@@ -7,7 +7,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-METHODS = {"first_yes": "first_yes_queries", "any_yes": "any_yes_queries", "baseline": "baseline_queries", "multi_bit_clicks": "multi_bit_clicks", "tests": "first_yes_tests"}
+METHODS = {"first_yes": "first_yes_queries", "any_yes": "any_yes_queries", "baseline": "baseline_queries", "multi_bit_clicks": "multi_bit_clicks", "naive_clicks": "multi_bit_tests", "tests": "first_yes_tests"}
 
 
 def tall(metrics: DataFrame) -> DataFrame:

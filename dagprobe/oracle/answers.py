@@ -27,6 +27,13 @@ def answer(questions: DataFrame, reach: DataFrame, oracle: str) -> DataFrame:
     return told.select(*keys, F.lit(None).cast("array<boolean>").alias("bits"), F.lit(None).cast("boolean").alias("any"), "first")
 
 
+def exists_by_first_yes(questions: DataFrame, reach: DataFrame, seed: int = 1) -> DataFrame:
+    """questions(graph_id, query_id, target, v), sets without an order -> graph_id, query_id, target, any_yes: each set is put to
+    the first-yes oracle in an arbitrary order, by hash; any name is a yes."""
+    placed = questions.withColumn("pos", F.xxhash64("graph_id", "query_id", "v", F.lit(seed)))
+    return answer(placed, reach, "first_yes").select("graph_id", "query_id", "target", F.col("first").isNotNull().alias("any_yes"))
+
+
 def answer_bits(oracle: str, k: int) -> float:
     """Bits of information that one answer to k vertices can carry."""
     return {"any_yes": 1.0, "multi_bit": float(k), "first_yes": math.log2(1 + k)}[oracle]

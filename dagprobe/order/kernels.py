@@ -8,6 +8,7 @@ behind a bridge stands in for itself when the components of a graph are searched
 from __future__ import annotations
 
 import heapq
+import random
 from dataclasses import dataclass, field
 
 
@@ -61,17 +62,17 @@ class Tree:
         return kids
 
 
-def upward(into: list[list[int]], v: int, work: dict[str, int], inside: list[int] | None = None) -> list[int]:
-    """All vertices that reach v, v included; within v's component if components are given."""
-    seen, stack, out = {v}, [v], []
-    while stack:
-        x = stack.pop()
-        out.append(x)
+def upward(into: list[list[int]], v: int, work: dict[str, int]) -> list[int]:
+    """All vertices that reach v over the given in-neighbours, v included."""
+    out, i = [v], 0
+    seen = {v}
+    for x in out:
+        i += len(into[x])
         for u in into[x]:
-            work["edges"] += 1
-            if u not in seen and (inside is None or inside[u] == inside[v]):
+            if u not in seen:
                 seen.add(u)
-                stack.append(u)
+                out.append(u)
+    work["edges"] += i
     return out
 
 
@@ -134,73 +135,118 @@ def reach_counts(dag: LocalDag, work: dict[str, int] | None = None) -> list[int]
     return count
 
 
-def bridge_counts(dag: LocalDag, bridges: set[tuple[int, int]], comp: list[int], work: dict[str, int]) -> list[int]:
-    """The same by components, from the last one up: within one, a bridge's near end stands for all that lies behind it."""
-    into, count = dag.back, [0] * len(dag.ids)
-    members: dict[int, list[int]] = {}
-    for v, c in enumerate(comp):
-        members.setdefault(c, []).append(v)
-    above = {v: u for u, v in bridges}
-    order, waiting = [], [comp[dag.root]]
-    below: dict[int, list[int]] = {}
-    for c in members:
-        if c in above:
-            below.setdefault(comp[above[c]], []).append(c)
-    while waiting:
-        c = waiting.pop()
-        order.append(c)
-        waiting += below.get(c, [])
-    behind = [0] * len(dag.ids)
-    for c in reversed(order):
-        for v in members[c]:
-            for x in upward(into, v, work, comp):
-                count[x] += dag.weight[v] + behind[v]
-        if c in above:
-            behind[above[c]] += count[c]
-    return count
+@dataclass
+class Split:
+    """A graph cut at its bridges: the component of each vertex, named by its entry vertex; out-neighbours inside the component;
+    those behind bridges, by weight reached, then id; in-neighbours inside; whether a component has one vertex."""
+
+    comp: list[int]
+    inner: list[list[int]]
+    outer: list[list[int]]
+    into: list[list[int]]
+    alone: list[bool]
+    reach: list[int]  # by component rules, exact at the start
+
+
+def split_at_bridges(dag: LocalDag, work: dict[str, int], seed: int = 1) -> Split:
+    """Bridges by random words: each edge off a breadth-first tree puts one on both its ends, and a tree edge is a bridge where
+    all words below it cancel out (a false one once in 2^64). Entry vertices reach just their subtree of that tree, so one pass
+    upwards gives what lies behind every bridge; what a vertex reaches inside is counted in its component alone."""
+    n, out = len(dag.ids), dag.out
+    parent, order = [-1] * n, [dag.root]
+    word, draw = [0] * n, random.Random(seed).getrandbits
+    seen = [False] * n
+    seen[dag.root] = True
+    for u in order:
+        for v in out[u]:
+            if seen[v]:
+                w = draw(64)
+                word[u] ^= w
+                word[v] ^= w
+            else:
+                seen[v] = True
+                parent[v] = u
+                order.append(v)
+    size = list(dag.weight)
+    for v in reversed(order):
+        p = parent[v]
+        if p >= 0:
+            word[p] ^= word[v]
+            size[p] += size[v]
+    comp = [0] * n
+    members = [0] * n
+    for v in order:
+        comp[v] = v if parent[v] < 0 or not word[v] else comp[parent[v]]
+        members[comp[v]] += 1
+    alone = [members[comp[v]] == 1 for v in range(n)]
+    inner: list[list[int]] = [[] for _ in range(n)]
+    outer: list[list[int]] = [[] for _ in range(n)]
+    into: list[list[int]] = [[] for _ in range(n)]
+    mass = list(dag.weight)
+    for u in range(n):
+        if not out[u]:
+            continue
+        if alone[u]:  # every way out is a bridge
+            outer[u] = sorted(out[u], key=lambda v: (-size[v], v)) if len(out[u]) > 1 else out[u]
+            continue
+        c = comp[u]
+        for v in out[u]:
+            if comp[v] == c:
+                inner[u].append(v)
+                into[v].append(u)
+            else:
+                outer[u].append(v)
+                mass[u] += size[v]
+        if len(outer[u]) > 1:
+            outer[u].sort(key=lambda v: (-size[v], v))
+    work["edges"] += 2 * sum(map(len, out))
+    reach = [size[v] if alone[v] else 0 for v in range(n)]
+    for v in range(n):
+        if not alone[v]:
+            for x in upward(into, v, work):
+                reach[x] += mass[v]
+    return Split(comp, inner, outer, into, alone, reach)
 
 
 def heavy_dfs(dag: LocalDag, method: str = "base", trace: list | None = None) -> Tree:
     """method: 'recompute' counts anew at every step, 'base' keeps upper bounds that blackening lowers upwards, 'bridge'
-    lowers them within the component only and once for a whole subtree when it returns over a bridge."""
+    lowers them within the component only, and there once for a whole subtree when it returns over a bridge; out-neighbours
+    behind bridges keep their counts till they are entered, so they stand in an ordered list of their own."""
     n = len(dag.ids)
     work = {"edges": 0, "updates": 0, "aggregates": 0}
-    into = dag.back
+    out, weight, ids = dag.out, dag.weight, dag.ids
     white = [True] * n
-    parent, rank, depth, size, pre, post = [-1] * n, [0] * n, [0] * n, list(dag.weight), [0] * n, [0] * n
+    parent, rank, depth, size, pre, post = [-1] * n, [0] * n, [0] * n, list(weight), [0] * n, [0] * n
     order: list[int] = []
-    bridges: set[tuple[int, int]] = set()
-    comp = None
-    if method == "bridge":
-        bridges = bridges_of(dag)
-        comp = components_of(dag, bridges)
-        alpha = bridge_counts(dag, bridges, comp, work)
-        total = list(alpha)
-    elif method == "base":
-        alpha = reach_counts(dag, work)
+    split = split_at_bridges(dag, work) if method == "bridge" else None
+    if split:
+        alpha, total, inner, outer, into, alone = split.reach, list(split.reach), split.inner, split.outer, split.into, split.alone
+        at = [0] * n  # place in the ordered list of those behind bridges
     else:
-        alpha = []
+        inner, into = out, dag.back
+        alpha = reach_counts(dag, work) if method == "base" else []
     heaps: list[list[tuple[int, int]] | None] = [None] * n
 
     def white_reach(v: int) -> int:
         seen, stack, total = {v}, [v], 0
         while stack:
             x = stack.pop()
-            total += dag.weight[x]
-            for y in dag.out[x]:
+            total += weight[x]
+            for y in out[x]:
                 work["edges"] += 1
                 if white[y] and y not in seen:
                     seen.add(y)
                     stack.append(y)
         return total
 
-    def best(u: int) -> int:
-        if method == "recompute":
-            most = max(((white_reach(c), -c) for c in dag.out[u] if white[c]), default=None)
-            return -1 if most is None else -most[1]
+    def recounted(u: int) -> int:
+        most = max(((white_reach(c), -c) for c in out[u] if white[c]), default=None)
+        return -1 if most is None else -most[1]
+
+    def best_inside(u: int) -> int:
         heap = heaps[u]
         if heap is None:
-            heap = heaps[u] = [(-alpha[c], c) for c in dag.out[u] if white[c]]
+            heap = heaps[u] = [(-alpha[c], c) for c in inner[u] if white[c]]
             heapq.heapify(heap)
         while heap:
             a, c = heap[0]
@@ -212,11 +258,23 @@ def heavy_dfs(dag: LocalDag, method: str = "base", trace: list | None = None) ->
                 return c
         return -1
 
+    def best_of_both(u: int) -> int:
+        c = best_inside(u) if inner[u] else -1
+        if at[u] == len(outer[u]):
+            return c
+        e = outer[u][at[u]]
+        if c >= 0 and (alpha[c], -c) > (total[e], -e):
+            return c
+        at[u] += 1
+        return e
+
+    best = recounted if method == "recompute" else best_of_both if split else best_inside
+
     def lower(v: int, by: int, kind: str) -> None:
-        for x in upward(into, v, work, comp):
+        for x in upward(into, v, work):
             alpha[x] -= by
             if trace is not None:
-                trace.append((len(trace), kind, dag.ids[v], dag.ids[x], alpha[x]))
+                trace.append((len(trace), kind, ids[v], ids[x], alpha[x]))
 
     clock, finished = 1, 0
     stack = [dag.root]
@@ -224,9 +282,9 @@ def heavy_dfs(dag: LocalDag, method: str = "base", trace: list | None = None) ->
     kids = [0] * n
     pre[dag.root] = clock
     order.append(dag.root)
-    clock += dag.weight[dag.root]
+    clock += weight[dag.root]
     if trace is not None:
-        trace.append((0, "enter", dag.ids[dag.root], dag.ids[dag.root], alpha[dag.root] if alpha else 0))
+        trace.append((0, "enter", ids[dag.root], ids[dag.root], alpha[dag.root] if alpha else 0))
     while stack:
         u = stack[-1]
         c = best(u)
@@ -236,26 +294,29 @@ def heavy_dfs(dag: LocalDag, method: str = "base", trace: list | None = None) ->
             kids[u] += 1
             rank[c] = kids[u]
             pre[c] = clock
-            clock += dag.weight[c]
+            clock += weight[c]
             order.append(c)
             stack.append(c)
             if trace is not None:
-                trace.append((len(trace), "enter", dag.ids[u], dag.ids[c], alpha[c] if alpha else 0))
+                trace.append((len(trace), "enter", ids[u], ids[c], alpha[c] if alpha else 0))
             continue
         stack.pop()
-        finished += dag.weight[u]
+        finished += weight[u]
         post[u] = finished
         if stack:
             size[stack[-1]] += size[u]
         if method == "base":
             work["updates"] += 1
-            lower(u, dag.weight[u], "black")
-        elif method == "bridge":
+            lower(u, weight[u], "black")
+        elif split:
             work["updates"] += 1
-            lower(u, dag.weight[u], "black")
-            if stack and (stack[-1], u) in bridges:
+            if not alone[u] or trace is not None:
+                lower(u, weight[u], "black")
+            p = stack[-1] if stack else -1
+            if p >= 0 and split.comp[p] != split.comp[u]:
                 work["aggregates"] += 1
-                lower(stack[-1], total[u], "return")
+                if not alone[p] or trace is not None:
+                    lower(p, total[u], "return")
     return Tree(dag, parent, rank, pre, post, size, depth, order, work)
 
 

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from dagprobe.assist import assisted as A
+from dagprobe.bench import tree_costs as TC
 from dagprobe.bench import workloads as W
 from dagprobe.hierarchy import synthetic as S
 from dagprobe.hierarchy import tables as T
@@ -86,8 +87,34 @@ for _name, _sql in THREE.items():
     )(lambda s, d, n=_name: flat(L.degree_by_level(W.GRAPHS[n](s, d))).withColumn("avg_out", F.col("avg_out")))
     query(f"leaf_workload_{_name}", f"WITH e AS ({_sql}) SELECT DISTINCT dst AS target FROM e WHERE dst NOT IN (SELECT src FROM e)")(lambda s, d, n=_name: flat(W.workload(W.GRAPHS[n](s, d))))
     query(f"search_{_name}", f"WITH e AS ({_sql}) SELECT DISTINCT dst AS target, dst AS found FROM e WHERE dst NOT IN (SELECT src FROM e)")(lambda s, d, n=_name: bulk.search(g := W.GRAPHS[n](s, d), W.workload(g), (5,)).select("target", "found"))
-    query(f"queries_vs_k_{_name}")(lambda s, d, n=_name: W.width_sweep(s, d, n))
-    query(f"cost_by_level_{_name}")(lambda s, d, n=_name: W.level_costs(s, d, n))
+    if _name != "geo":  # of geo with SQL below
+        query(f"queries_vs_k_{_name}")(lambda s, d, n=_name: W.width_sweep(s, d, n))
+        query(f"cost_by_level_{_name}")(lambda s, d, n=_name: W.level_costs(s, d, n))
+
+# What every search of the whole pure tree costs, counted by SQL from sizes and ranks, for the methods but the reconstructed one.
+GEO_COSTS = TC.tree_costs_sql(GEO, W.KS, 5)
+GEO_COSTS_5 = TC.tree_costs_sql(GEO, (5,), 5)
+TALL = "tall AS MATERIALIZED (SELECT c.k, c.target, u.method, u.cost FROM costs c, LATERAL (VALUES ('first_yes', first_yes_queries), ('any_yes', any_yes_queries), ('multi_bit_clicks', multi_bit_clicks), ('naive_clicks', multi_bit_tests), ('tests', first_yes_tests)) u(method, cost))"
+BY_K = "SELECT k, method, avg(cost) AS avg_cost, max(cost) AS max_cost FROM tall GROUP BY GROUPING SETS ((k, method), (method))"
+_ints = ", ".join(f"CAST({c} AS INT) AS {c}" for c in ("k", "levels", *TC.COSTS))
+
+
+def geo_sweep(s: SparkSession, d: str, ks=W.KS) -> DataFrame:
+    return M.by_width(geo_costs(s, d, ks))
+
+
+def geo_costs(s: SparkSession, d: str, ks=W.KS) -> DataFrame:
+    g = T.geo_tree(s, d)
+    return bulk.search(g, W.workload(g), ks).drop("baseline_queries")
+
+
+query("search_costs_geo", f"{GEO_COSTS} SELECT target, found, {_ints} FROM costs")(lambda s, d: flat(geo_costs(s, d)))
+query("queries_vs_k_geo", f"{GEO_COSTS}, {TALL} {BY_K}")(lambda s, d: flat(geo_sweep(s, d)))
+query("cost_by_level_geo", f"{GEO_COSTS_5}, {TALL} SELECT CAST(5 AS INT) AS k, CAST(a.d AS INT) AS level, method, avg(cost) AS avg_cost, max(cost) AS max_cost, count(*) AS targets FROM tall JOIN anc a ON a.v = tall.target AND a.u = tall.target GROUP BY a.d, method")(lambda s, d: flat(M.by_level(geo_costs(s, d, (5,)), L.levels(T.geo_tree(s, d)))))
+query("geo_click_saving", f"{GEO_COSTS}, {TALL}, b AS ({BY_K}) SELECT x.k, (y.avg_cost - x.avg_cost) / y.avg_cost AS saving FROM b x JOIN b y ON x.k IS NOT DISTINCT FROM y.k WHERE x.method = 'first_yes' AND y.method = 'multi_bit_clicks'")(lambda s, d: flat(M.improvement(geo_sweep(s, d), "first_yes", "multi_bit_clicks")))
+query("geo_growth_in_k", f"{GEO_COSTS}, {TALL}, b AS ({BY_K}) SELECT method, round(regr_slope(avg_cost, k), 9) AS slope, round(corr(max_cost, 1.0 / k), 9) AS corr_inverse FROM b WHERE k IS NOT NULL GROUP BY method")(lambda s, d: flat(M.growth(geo_sweep(s, d))).select("method", F.round("slope", 9).alias("slope"), F.round("corr_inverse", 9).alias("corr_inverse")))
+query("geo_fanout_residual", f"{GEO_COSTS}, {TALL}, b AS ({BY_K}), o AS (SELECT max(c) AS most FROM (SELECT count(*) AS c FROM e GROUP BY src)) SELECT k, method, max_cost - CAST(ceil(most / k) AS BIGINT) AS residual FROM b, o WHERE k IS NOT NULL")(lambda s, d: flat(M.fanout_residual(geo_sweep(s, d), T.geo_tree(s, d).edges.groupBy("graph_id", "src").agg(F.count("*").alias("o")).groupBy("graph_id").agg(F.max("o").alias("max_out")))))
+query("geo_without_outlier", f"{GEO_COSTS_5}, w AS (SELECT arg_max(target, (first_yes_tests, target)) AS worst FROM costs) SELECT CAST(5 AS INT) AS k, avg(first_yes_tests) AS avg_cost FROM costs, w WHERE target <> worst")(lambda s, d: flat(M.without_outlier(geo_costs(s, d, (5,)))))
 
 query("random_workload", f"WITH e AS ({CATALOG}), v AS (SELECT src AS v FROM e UNION SELECT dst FROM e) SELECT v AS target FROM v ORDER BY ((v % 2147483648) * 48271 + 7) % 2147483647, v LIMIT 1000")(lambda s, d: flat(S.random_workload(T.catalog_dag(s, d).vertices)))
 query("graph_violations", "SELECT 'x' AS kind, 1 AS n WHERE FALSE")(lambda s, d: W.union(violations(make(s, d)) for make in W.HIERARCHIES.values()).select("kind", "n"))
@@ -108,7 +135,15 @@ query("catalog_components", f"{COMPONENTS} SELECT v, comp FROM comp")(lambda s,
 query("catalog_super_tree", f"{COMPONENTS} SELECT br.dst AS comp_id, comp.comp AS parent_comp, br.src AS exit_v, br.dst AS entry_v, CAST((SELECT count(*) FROM reach r JOIN entry ON entry.x = r.u WHERE r.target = br.dst) - 1 AS INT) AS super_depth FROM br JOIN comp ON comp.v = br.src")(lambda s, d: flat(B.super_tree(T.catalog_dag(s, d))))
 query("catalog_ext_out", f"{BRIDGES} SELECT src AS u, count(*) AS n, CAST(max(n) AS BIGINT) AS first_reach FROM br JOIN cnt ON cnt.u = br.dst GROUP BY src")(lambda s, d: flat(B.ext_out(T.catalog_dag(s, d))).select("u", F.size("ext_out").cast("long").alias("n"), F.get("ext_out", 0)["reach_cnt"].alias("first_reach")))
 query("graph_stats_geo", f"WITH e AS ({GEO}) SELECT count(*) + 1 AS n, count(*) AS m, count(*) AS bridges, CAST(0 AS BIGINT) AS delta, (SELECT max(d) FROM (SELECT count(*) AS d FROM e GROUP BY src)) AS max_out FROM e")(lambda s, d: flat(B.graph_stats(T.geo_tree(s, d))))
-query("graph_stats_all")(W.statistics)
+
+
+def stats_sql(name: str, edges: str) -> str:
+    """Size statistics of one hierarchy from closures: an edge is a bridge iff no other edge enters what its end reaches."""
+    comps = f"WITH RECURSIVE {closure_sql(edges)}, cnt AS MATERIALIZED (SELECT u, count(*) AS n FROM reach GROUP BY u), cross_in AS MATERIALIZED (SELECT r.u AS v, e.src, e.dst FROM reach r JOIN e ON e.dst = r.target), enter AS (SELECT c.v, count(*) AS k FROM cross_in c ANTI JOIN reach q ON q.u = c.v AND q.target = c.src GROUP BY c.v), br AS MATERIALIZED (SELECT e.src, e.dst FROM e JOIN enter ON enter.v = e.dst AND enter.k = 1), entry AS (SELECT dst AS x FROM br UNION SELECT 0), comp AS (SELECT r.target AS v, arg_min(r.u, c.n) AS comp FROM reach r JOIN entry ON entry.x = r.u JOIN cnt c ON c.u = r.u GROUP BY r.target)"
+    return f"SELECT '{name}' AS graph_id, * FROM ({comps} SELECT (SELECT count(*) FROM cnt) AS n, (SELECT count(*) FROM e) AS m, (SELECT count(*) FROM br) AS bridges, coalesce((SELECT max(k) FROM (SELECT count(*) AS k FROM e ANTI JOIN br ON br.src = e.src AND br.dst = e.dst JOIN comp ON comp.v = e.src GROUP BY comp.comp)), 0) AS delta, (SELECT max(k) FROM (SELECT count(*) AS k FROM e GROUP BY src)) AS max_out)"
+
+
+query("graph_stats_all", " UNION ALL ".join(stats_sql(n, EDGES[n][1]) for n in W.HIERARCHIES))(W.statistics)
 query("reach_index_catalog", f"WITH RECURSIVE {closure_sql(CATALOG, 'SELECT DISTINCT dst AS v FROM e WHERE dst NOT IN (SELECT src FROM e)')} SELECT u, target AS v FROM reach WHERE u < 13*{BIG} AND u > 0")(
     lambda s, d: flat(C.reaches((g := T.catalog_dag(s, d)).vertices.where(f"v > 0 and v < 13*{BIG}").select("graph_id", F.col("v").alias("u")).join(W.workload(g).select(F.col("graph_id").alias("graph_id"), F.col("target").alias("v")), "graph_id"), C.reach_index(g)))
 )
@@ -237,7 +272,7 @@ query("k1_cost_geo", f"{K1} SELECT target, CAST(cost AS INT) AS first_yes_querie
     lambda s, d: bulk.search(g := T.geo_tree(s, d), W.workload(g), (1,)).select("target", "first_yes_queries", "any_yes_queries", "baseline_queries", "multi_bit_clicks")
 )
 query("descend_k1_geo", f"{K1_3} SELECT target, CAST(cost AS BIGINT) AS queries FROM path WHERE parent IS NULL")(
-    lambda s, d: (t := cut(H.pure_tree(T.geo_tree(s, d, 3)), "tree")).select(F.col("v").alias("a"), "pre", "size", "child_rank").join(t.where("depth = 3").select(F.col("v").alias("target"), F.col("pre").alias("t_pre")), R.is_ancestor(F.col("pre"), F.col("size"), F.col("t_pre"))).groupBy("target").agg(F.sum("child_rank").alias("queries"))
+    lambda s, d: cut(C.ancestors_of(g := T.geo_tree(s, d, 3), W.workload(g)), "reach").join(H.pure_tree(g).select("graph_id", F.col("v").alias("u"), "child_rank"), ["graph_id", "u"]).groupBy("target").agg(F.sum("child_rank").alias("queries"))
 )
 query("smallgraph_cost", f"SELECT 1*{BIG}+CAST(r_regionkey AS BIGINT) AS target, 1 AS first_yes_queries, CAST(row_number() OVER (ORDER BY r_regionkey) AS INT) AS first_yes_tests FROM region")(lambda s, d: bulk.search(g := T.geo_tree(s, d, 1), W.workload(g), (10,)).select("target", "first_yes_queries", "first_yes_tests"))
 query("equal_query_invariant", "SELECT CAST(0 AS BIGINT) AS target WHERE FALSE")(
@@ -247,10 +282,27 @@ query("bound_violations", "SELECT 1 AS k, CAST(0 AS BIGINT) AS target WHERE FALS
 query("search_policies_example")(lambda s, d: W.union(bulk.search(g := example(s), W.workload(g), (1, 2, 4, 5, 8, 23), p).withColumn("policy", F.lit(p)) for p in ("skip_known_singleton", "literal", "lean")).drop("graph_id"))
 query("search_transcript_example")(lambda s, d: flat(bulk.transcript(example(s), s.createDataFrame([("example", 11), ("example", 21)], "graph_id string, target long"), 4)))
 query("method_savings")(lambda s, d: (t := cut(W.union(W.width_sweep(s, d, n) for n in W.GRAPHS), "sweep")) and M.improvement(t, "first_yes", "multi_bit_clicks").withColumn("pair", F.lit("clicks")).unionByName(M.improvement(t, "any_yes", "baseline").withColumn("pair", F.lit("one bit"))))
-query("growth_in_k")(lambda s, d: M.growth(W.width_sweep(s, d, "catalog")))
-query("fanout_residual")(lambda s, d: M.fanout_residual(W.width_sweep(s, d, "catalog"), B.graph_stats(T.catalog_dag(s, d))))
-query("without_outlier")(lambda s, d: M.without_outlier(bulk.search(g := T.supply_dag(s, d), W.workload(g), (5,))))
-query("fanout_case")(W.fanout_case)
+HUB = f"SELECT src AS target FROM e WHERE src >= 2 * {BIG} GROUP BY src ORDER BY count(*) DESC, src LIMIT 1"
+query("fanout_case", f"{TC.tree_costs_sql(GEO3, (5,), 3, HUB)} SELECT target, (SELECT count(*) FROM e WHERE src = target) AS kids, CAST(5 AS INT) AS k, CAST(first_yes_queries AS INT) AS first_yes_queries, CAST(first_yes_tests AS INT) AS first_yes_tests, CAST(ceil((SELECT count(*) FROM e WHERE src = target) / 5) AS BIGINT) AS groups FROM costs")(W.fanout_case)
+
+
+@query("search_with_votes")
+def search_with_votes(s: SparkSession, d: str) -> DataFrame:
+    """Share of the leaves that searches find, by the number of workers who vote on every answer, each right nine times in ten."""
+    g = T.catalog_dag(s, d)
+    right = F.avg((F.col("found") == F.col("target")).cast("int")).alias("found_share")
+    return W.union(bulk.search(g, W.workload(g), (5,), votes=(w, 0.9)).agg(right, F.avg("first_yes_queries").alias("avg_queries")).select(F.lit(w).alias("workers"), "found_share", "avg_queries") for w in (1, 3, 5, 9))
+
+
+@query("exists_by_first_yes", f"WITH RECURSIVE {closure_sql(CATALOG, 'SELECT DISTINCT dst AS v FROM e WHERE dst NOT IN (SELECT src FROM e)')}, b AS (SELECT DISTINCT dst AS v FROM e WHERE src = 0 AND dst % 2 = 0) SELECT t.target, EXISTS (SELECT 1 FROM reach r JOIN b ON b.v = r.u WHERE r.target = t.target) AS any_yes FROM (SELECT DISTINCT target FROM reach) t")
+def exists_by_first_yes(s: SparkSession, d: str) -> DataFrame:
+    """Existence questions put to a first-yes oracle: the set in an arbitrary order; yes if it names any."""
+    g = T.catalog_dag(s, d)
+    targets = W.workload(g)
+    asked = targets.join(g.edges.where("src = 0 and dst % 2 = 0").select("graph_id", F.col("dst").alias("v")), "graph_id").withColumn("query_id", F.lit(1))
+    return O.exists_by_first_yes(cut(asked, "questions"), cut(C.ancestors_of(g, targets), "reach")).select("target", "any_yes")
+
+
 query("synthetic_sweep")(lambda s, d: W.synthetic_sweep(s))
 query("synthetic_dfs_work")(lambda s, d: W.dfs_synthetic(s))
 
@@ -285,10 +337,10 @@ def recursive_levels(s: SparkSession, d: str) -> DataFrame:
     return s.sql(views.LEVELS_SQL)
 
 
-@query("bisect_expanded")
+@query("bisect_expanded", "SELECT CAST(rank AS INT) AS rank, CAST(step AS INT) AS step, asked, answer FROM (VALUES (1, 1, '10,20,30', TRUE), (1, 2, '10', TRUE), (4, 1, '10,20,30', FALSE), (4, 2, '40,50', TRUE), (4, 3, '40', TRUE), (7, 1, '10,20,30', FALSE), (7, 2, '40,50', FALSE), (7, 3, '60', FALSE), (7, 4, '70', TRUE)) t(rank, step, asked, answer)")
 def bisect_expanded(s: SparkSession, d: str) -> DataFrame:
     views.register(s)
-    return s.sql("SELECT t.rank, x.* FROM VALUES (1), (4), (7) AS t(rank), LATERAL expand_bisect(array(10L, 20L, 30L, 40L, 50L, 60L, 70L), t.rank, false) x")
+    return s.sql("SELECT t.rank, x.step, array_join(x.asked, ',') AS asked, x.answer FROM VALUES (1), (4), (7) AS t(rank), LATERAL expand_bisect(array(10L, 20L, 30L, 40L, 50L, 60L, 70L), t.rank, false) x")
 
 
 # ---- noise, judges, hold-outs ------------------------------------------------------------------------------------
@@ -299,8 +351,11 @@ HASH = f"((({_H} * {_H} + {_X}) % 2147483647) * 69621 + 3) % 2147483647"
 query("majority_vote", f"WITH a AS (SELECT o_orderkey AS query_id, w.worker, CASE WHEN {HASH.replace('query_id', 'o_orderkey')} < 1932735282 THEN o_totalprice > 200000 ELSE NOT o_totalprice > 200000 END AS answer FROM orders, range(1, 6) w(worker)) SELECT query_id, 2 * count(*) FILTER (answer) > count(*) AS answer, count(*) AS votes FROM a GROUP BY query_id")(
     lambda s, d: O.majority(O.noisy(T.read(s, d, "orders").select(F.col("o_orderkey").alias("query_id"), (F.col("o_totalprice") > 200000).alias("answer")), 5, 0.9))
 )
-query("vote_error_by_workers")(lambda s, d: s.createDataFrame([(w, O.vote_error(w, 0.9), O.workers_needed(0.9)) for w in (1, 3, 5, 7, 9)], "workers int, error double, needed int"))
-query("answer_entropy")(lambda s, d: O.answer_entropy(three_answers(s, d), "first_yes"))
+VOTE_SQL = """WITH w AS (SELECT CAST(2 * i + 1 AS INT) AS workers FROM range(0, 40) t(i)),
+err AS (SELECT workers, (SELECT sum(exp(lgamma(workers + 1) - lgamma(i + 1) - lgamma(workers - i + 1)) * power(0.9, i) * power(0.1, workers - i)) FROM range(0, workers // 2 + 1) r(i)) AS error FROM w)
+SELECT workers, round(error, 9) AS error, (SELECT min(workers) FROM err WHERE 1 - error >= 0.999) AS needed FROM err WHERE workers < 10"""
+query("vote_error_by_workers", VOTE_SQL)(lambda s, d: s.createDataFrame([(w, O.vote_error(w, 0.9), O.workers_needed(0.9)) for w in (1, 3, 5, 7, 9)], "workers int, error double, needed int").withColumn("error", F.round("error", 9)))
+query("answer_entropy", f"{ANSWERS}, f AS (SELECT target, min(CASE WHEN hit THEN v END) AS first_yes FROM h GROUP BY target), p AS (SELECT count(*) / (SELECT count(*) FROM f) AS p FROM f GROUP BY first_yes) SELECT round(-sum(p * log2(p)), 9) AS bits FROM p")(lambda s, d: O.answer_entropy(three_answers(s, d), "first_yes").select(F.round("bits", 9).alias("bits")))
 HOLDOUT = f"WITH e AS ({T.doc_sql()}), one AS (SELECT dst AS z, min(src) AS truth FROM e GROUP BY dst HAVING count(*) = 1), leaf AS (SELECT * FROM one WHERE z NOT IN (SELECT src FROM e)), c AS (SELECT z, truth, ((z % 2147483648) * 48271 + 7) % 2147483647 AS h FROM leaf ORDER BY h, z LIMIT 30)"
 query("holdout_cases", f"{HOLDOUT} SELECT CAST(row_number() OVER (ORDER BY h, z) AS INT) AS case_id, z, truth FROM c")(lambda s, d: flat(A.holdout_cases(T.doc_dag(s, d))))
 query("holdout_detail")(W.insertion_detail)

@@ -21,37 +21,74 @@ def checked_size(g: DagFrame, most: int = KERNEL_EDGES) -> None:
     """The guard of the grouped kernels: graphs over the limit are refused by name, not cut."""
     large = g.edges.groupBy("graph_id").agg(F.count("*").alias("m")).where(F.col("m") > most).limit(1).collect()
     if large:
-        raise ValueError(f"graph {large[0]['graph_id']} has {large[0]['m']} edges; one task takes {most}: use search.lockstep or the component-parallel order")
+        raise ValueError(f"graph {large[0]['graph_id']} has {large[0]['m']} edges; one task takes {most}: use search.lockstep, or the component-parallel order")
 
 
 def with_roots(g: DagFrame) -> DataFrame:
     return g.edges.join(g.roots().select("graph_id", F.col("v").alias("root")), "graph_id")
 
 
-def search(g: DagFrame, targets: DataFrame, ks=(5,), policy: str = "skip_known_singleton", method: str = "base", reference: bool = False, share: int = 2000) -> DataFrame:
+def shared_graphs(g: DagFrame, most: int = KERNEL_EDGES):
+    """All graphs of g in one broadcast, graph_id -> (sources, ends, root), if they have at most `most` edges together; else None."""
+    if g.edges.limit(most + 1).count() > most:
+        return None
+    rows = with_roots(g).select("graph_id", "src", "dst", "root").toArrow().to_pandas()
+    graphs = {name: (part["src"].to_numpy(), part["dst"].to_numpy(), int(part["root"].iloc[0])) for name, part in rows.groupby("graph_id")}
+    return g.edges.sparkSession.sparkContext.broadcast(graphs)
+
+
+_SEARCHERS: dict = {}
+
+
+def local_searcher(key, pairs, root: int, k: int, method: str) -> Searcher:
+    """A searcher that the Python worker keeps for its later tasks (the last few)."""
+    if key not in _SEARCHERS:
+        if len(_SEARCHERS) >= 8:
+            _SEARCHERS.pop(next(iter(_SEARCHERS)))
+        _SEARCHERS[key] = Searcher(LocalDag.of(pairs(), root), k, method)
+    return _SEARCHERS[key]
+
+
+def search(g: DagFrame, targets: DataFrame, ks=(5,), policy: str = "skip_known_singleton", method: str = "base", reference: bool = False, share: int = 2000, votes: tuple[int, float] | None = None) -> DataFrame:
     """targets(graph_id, target) -> one row of metrics for each graph, k and target.
 
     The decisions are the same for every oracle, so one walk gives the costs of all; `reference` finds the star by its
-    definition instead of by post order. Targets are dealt by hash to shares of about `share`.
+    definition instead of by post order. Targets are dealt by hash to shares of about `share`. The graphs go to every
+    executor in one broadcast where they are checked to have at most KERNEL_EDGES edges together; else each goes by
+    shuffle to the tasks that search it, and a single graph over that limit is refused (search.lockstep takes it).
+    votes (workers, chance): every answer is the vote of so many workers, each right with that chance, so `found` may
+    be wrong; queries count one for each vote.
     """
-    checked_size(g)
     parts = max(1, -(-targets.count() // share))
-    jobs = F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))
     widths = F.explode(F.array(*[F.lit(int(k)) for k in ks]))
-    graph = with_roots(g).select(*[F.col(c).alias(c) for c in ("graph_id", "src", "dst", "root")]).withColumn("k", widths).withColumn("part", jobs)
     # Aliases: graph and targets often come from one table, and the two sides must not share attributes.
     wanted = targets.select(F.col("graph_id").alias("graph_id"), F.col("target").alias("target")).withColumn("part", F.pmod(F.xxhash64("target"), F.lit(parts)).cast("int")).withColumn("k", widths)
+    columns = ["graph_id", "k", "target", "found", "levels", *METRICS]
 
-    def run(key, wanted: pd.DataFrame, edges: pd.DataFrame) -> pd.DataFrame:
-        graph_id, k, _ = key
+    def rows_of(searcher: Searcher, key, wanted: pd.DataFrame) -> pd.DataFrame:
+        rows = [searcher.search(t, policy, reference, votes) for t in wanted["target"].tolist()]
+        return pd.DataFrame(rows).assign(graph_id=key[0], k=key[1])[columns]
+
+    sent = shared_graphs(g)
+    if sent is not None:
+
+        def run(key, wanted: pd.DataFrame) -> pd.DataFrame:
+            src, dst, root = sent.value[key[0]]
+            searcher = local_searcher((id(sent.value), key[0], int(key[1]), method), lambda: list(zip(src.tolist(), dst.tolist(), strict=True)), root, int(key[1]), method)
+            return rows_of(searcher, key, wanted)
+
+        return wanted.groupBy("graph_id", "k", "part").applyInPandas(run, SCHEMA)
+    checked_size(g)
+    jobs = F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))
+    graph = with_roots(g).select(*[F.col(c).alias(c) for c in ("graph_id", "src", "dst", "root")]).withColumn("k", widths).withColumn("part", jobs)
+
+    def run_apart(key, wanted: pd.DataFrame, edges: pd.DataFrame) -> pd.DataFrame:
         if not len(wanted) or not len(edges):
-            return pd.DataFrame(columns=["graph_id", "k", "target", "found", "levels", *METRICS])
+            return pd.DataFrame(columns=columns)
         dag = LocalDag.of(list(zip(edges["src"].tolist(), edges["dst"].tolist(), strict=True)), int(edges["root"].iloc[0]))
-        searcher = Searcher(dag, int(k), method)
-        rows = [searcher.search(t, policy, reference) for t in wanted["target"].tolist()]
-        return pd.DataFrame(rows).assign(graph_id=graph_id, k=k)[["graph_id", "k", "target", "found", "levels", *METRICS]]
+        return rows_of(Searcher(dag, int(key[1]), method), key, wanted)
 
-    return wanted.groupBy("graph_id", "k", "part").cogroup(graph.groupBy("graph_id", "k", "part")).applyInPandas(run, SCHEMA)
+    return wanted.groupBy("graph_id", "k", "part").cogroup(graph.groupBy("graph_id", "k", "part")).applyInPandas(run_apart, SCHEMA)
 
 
 TRACE = "graph_id string, target long, level int, step int, phase string, kind string, asked array<long>, flags array<boolean>"

@@ -12,6 +12,18 @@ from dagprobe.metrics.cost import ORACLES, bisect_cost, step_cost
 from dagprobe.order.kernels import LocalDag, Tree, heavy_dfs, k_separator, left_flank
 
 
+def voted(truth: bool, key: tuple[int, ...], workers: int, correct: float) -> bool:
+    """The majority of workers who are each right with a chance, by an arithmetic hash of the question and the worker."""
+    right = 0
+    for w in range(workers):
+        h = 17
+        for x in (*key, w):
+            h = (h * 1_000_003 ^ x % (1 << 61)) % ((1 << 61) - 1)
+            h = h * 48271 * (h % 65_537 + 1) % ((1 << 61) - 1)
+        right += h < correct * ((1 << 61) - 1)
+    return truth if 2 * right > workers else not truth
+
+
 @dataclass
 class Node:
     dag: LocalDag
@@ -158,21 +170,34 @@ class Searcher:
                 node.below[s2] = make_node(remaining(node, s2), self.k, self.method)
             node, level = node.below[s2], level + 1
 
-    def search(self, target: int, policy: str = "skip_known_singleton", reference: bool = False) -> dict:
-        """found, levels, and queries, clicks and tests of every oracle; 'baseline' are the earlier one-bit method's queries."""
+    def search(self, target: int, policy: str = "skip_known_singleton", reference: bool = False, votes: tuple[int, float] | None = None) -> dict:
+        """found, levels, and queries, clicks and tests of every oracle; 'baseline' are the earlier one-bit method's queries.
+
+        votes (workers, chance): each bit is the vote of so many workers who err by hash; then found may not be the target."""
         reach = self.ancestors(target)
         out = {f"{o}_{m}": 0 for o in ORACLES for m in ("queries", "clicks", "tests")} | {"baseline_queries": 0}
-        for level, phase, kind, seq, flags, node, s in self.steps(lambda _l, _p, ids: [v in reach for v in ids], reference):
+        asked = [0]
+
+        def told(level: int, phase: str, ids: list[int]) -> list[bool]:
+            flags = [v in reach for v in ids]
+            if votes:
+                asked[0] += 1
+                flags = [voted(f, (target, v, asked[0]), *votes) for v, f in zip(ids, flags, strict=True)]
+                if phase != "children" and not any(flags):  # one of them is known to reach: the last
+                    flags[-1] = True
+            return flags
+
+        for level, phase, kind, seq, flags, node, s in self.steps(told, reference):
             if kind == "found":
                 return out | {"target": target, "found": seq[0], "levels": level + 1}
             rank = flags.index(True) + 1 if True in flags else 0
             cost = step_cost(kind, len(seq), rank, sum(flags), policy)
             for o, values in cost.items():
                 for m, v in zip(("queries", "clicks", "tests"), values, strict=True):
-                    out[f"{o}_{m}"] += v
+                    out[f"{o}_{m}"] += v * (votes[0] if votes else 1)
             if phase in ("separator", "small"):
                 at = node.at
-                out["baseline_queries"] += baseline_star_cost(node.tree, [at[v] for v in seq], {at[v] for v, f in zip(seq, flags, strict=True) if f}, policy)
+                out["baseline_queries"] += baseline_star_cost(node.tree, [at[v] for v in seq], {at[v] for v, f in zip(seq, flags, strict=True) if f}, policy) if not votes else 0
             else:
-                out["baseline_queries"] += cost["any_yes"][0]
+                out["baseline_queries"] += cost["any_yes"][0] if not votes else 0
         raise AssertionError("the plan ends with a found vertex")

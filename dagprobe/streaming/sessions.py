@@ -9,11 +9,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from dagprobe.order.kernels import LocalDag
+from dagprobe.search.bulk import local_searcher
 from dagprobe.search.kernel import Searcher
 
 OUT = "session_id long, ask_no int, phase string, asked array<long>, found long, expired boolean"
 STATE = "answers binary"
+MOST_EDGES = 1_000_000
 
 
 class NotAnswered(Exception):
@@ -44,7 +45,10 @@ def next_question(searcher: Searcher, answers: list[int]):
 def sessions(answers: DataFrame, edges: list[tuple[int, int]], root: int, k: int, expire_ms: int = 3_600_000) -> DataFrame:
     """Stream of (session_id, ask_no, answer, ts) -> next questions and found vertices; a session without answers for
     `expire_ms` of event time ends with what it has. Late, repeated or out-of-turn answers change nothing: an answer is taken
-    when its number is the next one. The graph (bounded: it goes to every task) is given by its edges."""
+    when its number is the next one. The graph is given by its edges, at most MOST_EDGES, as it goes to every executor; a
+    worker builds its plan once and keeps it over sessions and batches."""
+    if len(edges) > MOST_EDGES:
+        raise ValueError(f"a graph of live sessions has at most {MOST_EDGES} edges, this one {len(edges)}")
     shared = answers.sparkSession.sparkContext.broadcast((edges, root))
 
     def step(key, frames, state: GroupState):
@@ -57,7 +61,7 @@ def sessions(answers: DataFrame, edges: list[tuple[int, int]], root: int, k: int
             for r in frame.sort_values("ask_no").itertuples():
                 have.setdefault(int(r.ask_no), int(r.answer))
         pairs, top = shared.value
-        searcher = Searcher(LocalDag.of(pairs, top), k)
+        searcher = local_searcher(("sessions", id(pairs), k), lambda: pairs, top, k, "bridge")
         turn = []
         while len(turn) + 1 in have:
             turn.append(have[len(turn) + 1])

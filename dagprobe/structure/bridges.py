@@ -11,13 +11,13 @@ from dagprobe.model.graph import DagFrame
 from dagprobe.structure.levels import depths, preorder, spanning_tree
 
 
-def bridges(g: DagFrame, method: str = "interval") -> DataFrame:
+def bridges(g: DagFrame, method: str = "interval", spanning: DataFrame | None = None) -> DataFrame:
     """graph_id, src, dst of the edges on no cycle of the underlying undirected graph.
 
     'interval': a tree edge is one iff no other edge leaves the preorder interval of its lower end. 'xor': each other
     edge gets a random word, and a tree edge is one iff the words below it cancel out (wrong once in 2^64).
     """
-    tree = cut(preorder(spanning_tree(g), g.roots()), "preorder")
+    tree = cut(preorder(spanning_tree(g) if spanning is None else spanning, g.roots()), "preorder")
     place = tree.select("graph_id", F.col("v").alias("src"), F.col("pre").alias("a")), tree.select("graph_id", F.col("v").alias("dst"), F.col("pre").alias("b"))
     extra = g.edges.join(tree.select("graph_id", F.col("parent").alias("src"), F.col("v").alias("dst")), ["graph_id", "src", "dst"], "left_anti")
     if method == "xor":
@@ -52,10 +52,10 @@ def bridges(g: DagFrame, method: str = "interval") -> DataFrame:
     return out
 
 
-def components(g: DagFrame, bridge: DataFrame | None = None) -> DataFrame:
+def components(g: DagFrame, bridge: DataFrame | None = None, spanning: DataFrame | None = None) -> DataFrame:
     """graph_id, v, comp: each component is named by its entry vertex, the root or a bridge's lower end; pointers double upwards."""
     bridge = cut(bridges(g), "bridges") if bridge is None else bridge
-    tree = spanning_tree(g)
+    tree = spanning_tree(g) if spanning is None else spanning
     entry = bridge.select("graph_id", F.col("dst").alias("v"), F.lit(True).alias("entry"))
     hop = tree.join(entry, ["graph_id", "v"], "left").select("graph_id", "v", F.when(F.col("entry"), F.col("v")).otherwise(F.col("parent")).alias("up"))
     hop = cut(hop.unionByName(g.roots().select("graph_id", "v", F.col("v").alias("up"))), "hop")
@@ -79,8 +79,9 @@ def super_tree(g: DagFrame, bridge: DataFrame | None = None, comp: DataFrame | N
 
 def graph_stats(g: DagFrame) -> DataFrame:
     """graph_id, n, m, bridges, delta (edges of the largest component), max_out."""
-    bridge = cut(bridges(g), "bridges")
-    comp = cut(components(g, bridge), "components")
+    spanning = cut(spanning_tree(g), "spanning")
+    bridge = cut(bridges(g, spanning=spanning), "bridges")
+    comp = cut(components(g, bridge, spanning), "components")
     inner = g.edges.join(bridge, ["graph_id", "src", "dst"], "left_anti").join(comp.select("graph_id", F.col("v").alias("src"), "comp"), ["graph_id", "src"])
     delta = inner.groupBy("graph_id", "comp").agg(F.count("*").alias("m")).groupBy("graph_id").agg(F.max("m").alias("delta"))
     n = g.vertices.groupBy("graph_id").agg(F.count("*").alias("n"))
@@ -90,12 +91,12 @@ def graph_stats(g: DagFrame) -> DataFrame:
     return n.join(m, "graph_id").join(b, "graph_id", "left").join(delta, "graph_id", "left").join(out, "graph_id").select("graph_id", "n", "m", F.coalesce("bridges", F.lit(0)).alias("bridges"), F.coalesce("delta", F.lit(0)).alias("delta"), "max_out")
 
 
-def entry_counts(g: DagFrame) -> DataFrame:
+def entry_counts(g: DagFrame, spanning: DataFrame | None = None) -> DataFrame:
     """graph_id, v, size: of every vertex its subtree in the spanning tree. An entry vertex reaches its whole component and
     all behind it, which is just that subtree; so the counts of entries need no pass over the tree of components."""
     from dagprobe.structure.levels import tree_sizes
 
-    return tree_sizes(spanning_tree(g), g.roots())
+    return tree_sizes(spanning_tree(g) if spanning is None else spanning, g.roots())
 
 
 def beta(g: DagFrame, bridge: DataFrame | None = None) -> DataFrame:
@@ -106,9 +107,10 @@ def beta(g: DagFrame, bridge: DataFrame | None = None) -> DataFrame:
 
 def bridge_parts(g: DagFrame) -> DataFrame:
     """Edges with comp (of src), is_bridge, and reach: of a bridge's lower end, else null."""
-    bridge = cut(bridges(g), "bridges")
-    comp = cut(components(g, bridge), "components")
-    behind = bridge.join(entry_counts(g).withColumnRenamed("v", "dst"), ["graph_id", "dst"]).select("graph_id", "src", "dst", F.col("size").alias("reach"))
+    spanning = cut(spanning_tree(g), "spanning")  # one for all three
+    bridge = cut(bridges(g, spanning=spanning), "bridges")
+    comp = cut(components(g, bridge, spanning), "components")
+    behind = bridge.join(entry_counts(g, spanning).withColumnRenamed("v", "dst"), ["graph_id", "dst"]).select("graph_id", "src", "dst", F.col("size").alias("reach"))
     each = g.edges.join(comp.select("graph_id", F.col("v").alias("src"), "comp"), ["graph_id", "src"]).join(behind, ["graph_id", "src", "dst"], "left")
     return each.withColumn("is_bridge", F.col("reach").isNotNull())
 

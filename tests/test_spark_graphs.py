@@ -44,8 +44,8 @@ def test_lockstep_leaves_no_target_out(spark):
     g = DagFrame(spark.createDataFrame([("path", v, v + 1) for v in range(3)], "graph_id string, src long, dst long"))
     target = spark.createDataFrame([("path", 3)], "graph_id string, target long")
     with pytest.raises(RuntimeError, match="still live after 1 rounds"):
-        lockstep.search(g, target, 1, rounds=1)
-    assert [(r.target, r.found) for r in lockstep.search(g, target, 1).collect()] == [(3, 3)]
+        lockstep.search(g, target, 1, rounds=1, finish_edges=0)
+    assert [(r.target, r.found) for r in lockstep.search(g, target, 1, finish_edges=0).collect()] == [(3, 3)]
     assert inspect.signature(lockstep.search).parameters["rounds"].default is None
 
 
@@ -93,9 +93,35 @@ def test_executors_agree(spark):
     g = fixture.example(spark)
     targets = g.vertices.withColumnRenamed("v", "target")
     for k, policy in ((4, "skip_known_singleton"), (2, "literal")):
-        b = lockstep.search(g, targets, k, policy)
+        b = lockstep.search(g, targets, k, policy, finish_edges=0)
         a = bulk.search(g, targets, (k,), policy).select(*b.columns)
-        assert sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect()))
+        want = sorted(map(tuple, a.collect()))
+        assert want == sorted(map(tuple, b.collect()))
+        # With the first plan by joins, and the rest in tasks, it is the same.
+        c = lockstep.search(g, targets, k, policy, kernel_edges=3, finish_edges=9)
+        assert want == sorted(map(tuple, c.collect()))
+
+
+def test_searches_without_a_broadcast(spark, monkeypatch):
+    g = fixture.example(spark)
+    targets = g.vertices.withColumnRenamed("v", "target")
+    want = sorted(map(tuple, bulk.search(g, targets, (4,)).collect()))
+    monkeypatch.setattr(bulk, "shared_graphs", lambda g: None)
+    assert sorted(map(tuple, bulk.search(g, targets, (4,), share=5).collect())) == want
+
+
+def test_a_chain_of_200(spark):
+    g = DagFrame(spark.range(200).select(F.lit("chain").alias("graph_id"), F.col("id").alias("src"), (F.col("id") + 1).alias("dst")))
+    target = spark.createDataFrame([("chain", 200), ("chain", 100)], "graph_id string, target long")
+    rows = lockstep.search(g, target, 1).collect()
+    assert sorted((r.target, r.found, r.levels) for r in rows) == [(100, 100, 101), (200, 200, 201)]
+
+
+def test_search_with_votes(spark):
+    g = fixture.example(spark)
+    leaves = g.leaves().withColumnRenamed("v", "target")
+    share = lambda w: bulk.search(g, leaves, (2, 4, 5), votes=(w, 0.8)).agg(F.avg((F.col("found") == F.col("target")).cast("int"))).first()[0]
+    assert share(1) < share(15) and share(41) == 1.0
 
 
 def test_transcript(spark):
