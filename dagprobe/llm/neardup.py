@@ -331,9 +331,10 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, rows: int
     groups = grouped(links)
     # Buckets of three and more whose members, but for the pivot, are not all in one component yet.
     label = groups.select(F.col("id").alias("g_id"), F.col("component").alias("g_component"))
-    placed = members.where("m > 2 and id <> pivot").join(label, F.col("id") == F.col("g_id"), "left").select("bucket", "id", "n", F.coalesce("g_component", "id").alias("component"), "parts")
-    apart = placed.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("bucket")
-    rest = placed.join(apart, "bucket", "left_semi")
+    placed = members.where("m > 2 and id <> pivot").join(label, F.col("id") == F.col("g_id"), "left").select("bucket", "id", "n", F.coalesce("g_component", "id").alias("component"), "parts", "m")
+    apart = materialise(placed.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.first("m").alias("m")).where("low < high").select("bucket", "m"), "apart")
+    hot = F.col("m") > total / 2000  # as in in_buckets: at most 2000 of them, and no task gets a large one
+    rest = placed.where(hot).join(F.broadcast(apart.where(hot).select("bucket")), "bucket", "left_semi").unionByName(placed.where(~hot).join(apart.where(~hot).select("bucket"), "bucket", "left_semi")).drop("m")
     more = materialise(tiles_of(rest.join(sets.withColumnRenamed("id", "s_id"), F.col("id") == F.col("s_id")), percent), "more-links")
     if more.limit(1).count():
         groups = grouped(links.union(more))
