@@ -5,12 +5,13 @@ from __future__ import annotations
 import math
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from dagprobe.io.lineage import cut
 from dagprobe.model.graph import DagFrame
 from dagprobe.order.kernels import LocalDag
-from dagprobe.search.bulk import checked_size, with_roots
+from dagprobe.search.bulk import KERNEL_EDGES, shared_graphs
 from dagprobe.search.kernel import Searcher
 
 
@@ -30,11 +31,23 @@ def cosine(a: str, b: str):
     return dot / (norm(a) * norm(b))
 
 
-def vector_knn(cases: DataFrame, vectors: DataFrame, k: int) -> DataFrame:
-    """cases(case_id, z, truth), vectors(v, vec) -> case_id, truth, found, tests: whether the parent is among the k vertices
-    nearest by cosine. The cases are few (30) and are sent to where the vectors are."""
-    z = F.broadcast(cases.join(vectors.select(F.col("v").alias("z"), F.col("vec").alias("z_vec")), "z"))
-    near = vectors.join(z, F.col("v") != F.col("z")).select("case_id", "truth", "v", cosine("vec", "z_vec").alias("cos"))
+def without(mean_sum: str, n: str, z_vec: str, below: Column) -> Column:
+    """The mean of what lies below a vertex, without z where z is among it; null where nothing else is."""
+    rest = F.zip_with(mean_sum, z_vec, lambda a, b: (a - b) / (F.col(n) - 1))
+    return F.when(~below, F.transform(mean_sum, lambda x: x / F.col(n))).when(F.col(n) > 1, rest)
+
+
+def vector_knn(cases: DataFrame, own: DataFrame, inner: DataFrame, reach: DataFrame, k: int) -> DataFrame:
+    """cases(case_id, z, truth), own(v, vec) of leaves, inner(v, n, sum) of what lies below inner vertices, reach(u, target) of the
+    cases' z -> case_id, truth, success, tests: whether the parent is among the k vertices nearest to z by cosine, z itself
+    left out everywhere, also of the means. The cases are few (30) and are sent to where the vectors are."""
+    z = cases.join(own.select(F.col("v").alias("z"), F.col("vec").alias("z_vec")), "z").select("case_id", "z", "truth", "z_vec")
+    z = F.broadcast(cut(z, "cases"))
+    leaves = own.join(z, F.col("v") != F.col("z")).select("case_id", "truth", "v", "vec", "z_vec")
+    above = F.broadcast(reach.select(F.col("u").alias("a"), F.col("target").alias("a_z")).withColumn("below", F.lit(True)))
+    means = inner.crossJoin(z).join(above, (F.col("v") == F.col("a")) & (F.col("z") == F.col("a_z")), "left")  # inner vertices by 30 cases
+    means = means.withColumn("vec", without("sum", "n", "z_vec", F.coalesce("below", F.lit(False)))).where("vec is not null").select("case_id", "truth", "v", "vec", "z_vec")
+    near = leaves.unionByName(means).select("case_id", "truth", "v", cosine("vec", "z_vec").alias("cos"))
     top = near.withColumn("rank", F.row_number().over(Window.partitionBy("case_id").orderBy(F.round("cos", 9).desc(), "v"))).where(F.col("rank") <= k)
     return top.groupBy("case_id", "truth").agg(F.bool_or(F.col("v") == F.col("truth")).alias("success")).withColumn("tests", F.lit(k))
 
@@ -60,15 +73,29 @@ class HashNoiseJudge:
 
 
 class CentroidJudge:
-    """Accepts a vertex whose vector (of inner vertices: the centroid of what is below, without z) is near enough to z's."""
+    """Accepts a vertex whose vector is near enough to z's; of inner vertices that is the mean of what lies below, without z.
+
+    vectors: v -> vector of a leaf; sums: v -> (n, sum) of an inner vertex; below: z -> the vertices above it. It does not
+    look at the truth. A vertex without a vector is accepted if nothing is known of it at all (a root), and not if z was
+    all it had."""
+
+    def __init__(self, vectors: dict[int, list[float]], threshold: float = 0.35, sums: dict[int, tuple[int, list[float]]] | None = None, below: dict[int, set[int]] | None = None):
+        self.vectors, self.threshold, self.sums, self.below = vectors, threshold, sums or {}, below or {}
 
-    def __init__(self, vectors: dict[int, list[float]], threshold: float = 0.35):
-        self.vectors, self.threshold = vectors, threshold
+    def vector(self, v: int, z: int) -> list[float] | None:
+        if v not in self.sums:
+            return self.vectors.get(v)
+        n, total = self.sums[v]
+        if v not in self.below.get(z, ()):
+            return [x / n for x in total]
+        return [(x - y) / (n - 1) for x, y in zip(total, self.vectors[z], strict=True)] if n > 1 else []
 
     def score(self, v: int, z: int, truth: bool) -> float:
-        a, b = self.vectors.get(v), self.vectors.get(z)
+        a, b = self.vector(v, z), self.vectors.get(z)
         if a is None or b is None:
             return 1.0 if a is None else 0.0
+        if not a:
+            return 0.0
         cos = sum(x * y for x, y in zip(a, b, strict=True)) / (math.sqrt(sum(x * x for x in a)) * math.sqrt(sum(x * x for x in b)) + 1e-12)
         return min(1.0, max(0.0, 0.5 + (cos - self.threshold)))
 
@@ -90,13 +117,13 @@ def tests_of(flags: list[bool]) -> int:
     return flags.index(True) + 1 if True in flags else len(flags)
 
 
-def run_case(dag: LocalDag, z: int, truth: int, k: int, judge, method: str, root: int, policy: str = "skip_known_singleton") -> dict:
+def run_case(dag: LocalDag, z: int, truth: int, k: int, judge, method: str, root: int, policy: str = "skip_known_singleton", searcher: Searcher | None = None) -> dict:
     """One insertion by one method: found, queries, human tests.
 
     human: the human answers. judge_search: the judge answers. assisted: the human sees what the judge lets through, and
     the rest only if none of it holds. assisted_plus: but takes whole sequences that contain the root. judge_topdown: the
     best child by score, as long as one is accepted."""
-    searcher = Searcher(dag, k)
+    searcher = searcher or Searcher(dag, k)  # the plans are the same for all methods
     above = searcher.ancestors(truth)
     yes = lambda v: judge.score(v, z, v in above) >= 0.5
     if method == "judge_topdown":
@@ -145,25 +172,28 @@ DETAIL = "graph_id string, case_id int, method string, z long, truth long, found
 
 
 def holdout_detail(g: DagFrame, cases: DataFrame, judge, k: int = 5, methods=METHODS) -> DataFrame:
-    """One row for each case and method. Every case is the graph without its z: made in the task from the one edge table."""
-    checked_size(g)
-    one = lambda df, *names: df.select(*[F.col(n).alias(n) for n in names])
-    wanted = one(cases, "graph_id", "case_id", "z", "truth")
-    ids = F.array(*[F.lit(int(r[0])) for r in wanted.select("case_id").distinct().collect()])  # as many as there are cases: 30
-    edges = one(with_roots(g), "graph_id", "src", "dst", "root").withColumn("case_id", F.explode(ids))
-
-    def run(key, case: pd.DataFrame, edges: pd.DataFrame) -> pd.DataFrame:
+    """One row for each case and method. Every case is the graph without its z, made in the task from the one copy of the edges
+    that each executor has (graphs beyond KERNEL_EDGES are refused); its tree is built once for all methods."""
+    sent = shared_graphs(g)
+    if sent is None:
+        raise ValueError(f"hold-outs take graphs of up to {KERNEL_EDGES} edges together")
+    spark = g.edges.sparkSession
+    told = spark.sparkContext.broadcast(judge)
+    wanted = cases.select(*[F.col(n).alias(n) for n in ("graph_id", "case_id", "z", "truth")])
+
+    def run(key, case: pd.DataFrame) -> pd.DataFrame:
         rows = []
+        src, dst, root = sent.value[key[0]]
         for r in case.itertuples():
-            pairs = [(u, v) for u, v in zip(edges["src"].tolist(), edges["dst"].tolist(), strict=True) if v != r.z]
-            root = int(edges["root"].iloc[0])
+            pairs = [(u, v) for u, v in zip(src.tolist(), dst.tolist(), strict=True) if v != r.z]
             dag = LocalDag.of(pairs, root, vertices=[int(r.truth)])
+            searcher = Searcher(dag, k, "bridge")
             for m in methods:
-                got = run_case(dag, int(r.z), int(r.truth), k, judge, m, root)
+                got = run_case(dag, int(r.z), int(r.truth), k, told.value, m, root, searcher=searcher)
                 rows.append((key[0], int(r.case_id), m, int(r.z), int(r.truth), got["found"], got["found"] == r.truth, got["queries"], got["tests"]))
         return pd.DataFrame(rows, columns=[c.split()[0] for c in DETAIL.split(", ")])
 
-    return wanted.groupBy("graph_id", "case_id").cogroup(edges.groupBy("graph_id", "case_id")).applyInPandas(run, DETAIL)
+    return wanted.groupBy("graph_id", "case_id").applyInPandas(run, DETAIL)
 
 
 def summary(detail: DataFrame) -> DataFrame:

@@ -10,9 +10,11 @@ from pyspark.sql import functions as F
 from dagprobe.assist import assisted as A
 from dagprobe.hierarchy import synthetic as S
 from dagprobe.hierarchy import tables as T
+from dagprobe.io.lineage import cut
 from dagprobe.metrics import summary as M
 from dagprobe.model.graph import DagFrame
 from dagprobe.order import heavy_dfs as H
+from dagprobe.reach.closure import ancestors_of
 from dagprobe.search import bulk
 from dagprobe.structure.bridges import graph_stats
 from dagprobe.structure.levels import degree_by_level, levels
@@ -65,9 +67,26 @@ def synthetic_sweep(spark: SparkSession, ns=SIZES, ds=(10, 30), rs=(0.1, 0.3), k
     return union(out)
 
 
-def dfs_timing(spark: SparkSession, d: str, methods=("recompute", "base", "bridge")) -> DataFrame:
-    """Kernel seconds and work counters of the three ways to the heavy-first tree."""
-    return union(H.work(make(spark, d), methods) for make in GRAPHS.values())
+def growth_synthetic(sweep: DataFrame) -> DataFrame:
+    """dial, method, slope of the average cost over each dial of synthetic_sweep (n in its logarithm)."""
+    x = F.when(F.col("dial") == "n", F.log("value")).otherwise(F.col("value"))
+    return sweep.groupBy("dial", "method").agg(F.regr_slope("avg_cost", x).alias("slope"))
+
+
+def trend_violations(sweep: DataFrame) -> DataFrame:
+    """Dials that do not move the first-yes cost as published: down as k grows, up as n and d grow, down as r grows. None are expected."""
+    slope = growth_synthetic(sweep).where("method = 'first_yes'")
+    up = F.col("dial").isin("n", "d")
+    return slope.where((up & (F.col("slope") <= 0)) | (~up & (F.col("slope") >= 0))).select("dial")
+
+
+def dfs_timing(spark: SparkSession, d: str, methods=("recompute", "base", "bridge"), searches: int = 200) -> DataFrame:
+    """Kernel seconds and work counters of the three ways to the heavy-first tree, and seconds of one search with each. On shallow
+    graphs and on deep ones: recompute is left out where it takes minutes, on the whole geo tree and on hierarchies of pages."""
+    deep = {"thread": T.thread_tree, "url": T.url_tree}
+    each = [H.work(make(spark, d) if name != "geo" else T.geo_tree(spark, d, 3), methods, 5, searches) for name, make in {**GRAPHS, **deep}.items()]
+    whole = H.work(T.geo_tree(spark, d), methods[1:], 5, searches).withColumn("graph_id", F.lit("geo, whole"))
+    return union([*each, whole])
 
 
 def dfs_synthetic(spark: SparkSession, ns=SIZES, ds=(10, 30), rs=(0.1, 0.3)) -> DataFrame:
@@ -81,33 +100,69 @@ def dfs_synthetic(spark: SparkSession, ns=SIZES, ds=(10, 30), rs=(0.1, 0.3)) ->
     return union(out)
 
 
-def doc_judge():
-    return A.HashNoiseJudge(fnr=0.1, fpr=0.02)
+#: Judges are sent to every executor with the vectors of at most so many vertices.
+JUDGE_VERTICES = 200_000
 
 
-def insertion_detail(spark: SparkSession, d: str, k: int = 5, count: int = 30) -> DataFrame:
-    g = T.doc_dag(spark, d)
-    return A.holdout_detail(g, A.holdout_cases(g, count), doc_judge(), k)
+def leaf_vectors(spark: SparkSession, d: str) -> DataFrame:
+    """v, vec of the leaves of the vector hierarchy."""
+    return T.read(spark, d, "embeddings").select(T.vid(73, "vec_id").alias("v"), F.transform("embedding", lambda x: x.cast("double")).alias("vec"))
 
 
-def insertion_summary(spark: SparkSession, d: str, k: int = 5) -> DataFrame:
-    return A.summary(insertion_detail(spark, d, k))
+def inner_sums(g: DagFrame, own: DataFrame) -> DataFrame:
+    """v, n, sum: how many leaves lie below an inner vertex (but the root), and the sum of their vectors."""
+    up = g.edges.select(F.col("dst").alias("v"), F.col("src").alias("up"))
+    one = own.join(up, "v")
+    two = one.select(F.col("up").alias("v"), "vec").join(up, "v")
+    each = one.unionByName(two).where("up > 0").select(F.col("up").alias("v"), F.posexplode("vec").alias("i", "x"))
+    sums = each.groupBy("v", "i").agg(F.count("*").alias("n"), F.sum("x").alias("x"))
+    return sums.groupBy("v").agg(F.max("n").alias("n"), F.transform(F.array_sort(F.collect_list(F.struct("i", "x"))), lambda s: s["x"]).alias("sum"))
+
+
+def insertion_inputs(spark: SparkSession, d: str, count: int = 30):
+    """The hierarchy, its hold-out cases, vectors of leaves, sums of inner vertices, and what lies above the cases' z."""
+    g = T.vector_tree(spark, d)
+    cases = cut(A.holdout_cases(g, count), "cases")
+    own = cut(leaf_vectors(spark, d), "own")
+    reach = cut(ancestors_of(g, cases.select("graph_id", F.col("z").alias("target"))).select("u", "target"), "reach")
+    return g, cases, own, cut(inner_sums(g, own), "inner"), reach
 
 
-def tree_vectors(spark: SparkSession, d: str) -> DataFrame:
-    """v, vec of the vector hierarchy: vectors, and the means of what lies below inner vertices."""
-    e = T.read(spark, d, "embeddings")
-    bits = sum((F.when(F.element_at("embedding", i + 1) > 0, 2**i).otherwise(0) for i in range(4)), F.lit(0))
-    each = e.select("vec_id", "label", bits.alias("bits"), F.posexplode("embedding").alias("i", "x"))
-    mean = lambda key: each.groupBy(key.alias("v"), "i").agg(F.avg("x").alias("x")).groupBy("v").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "x"))), lambda s: s["x"].cast("float")).alias("vec"))
-    own = e.select(T.vid(73, "vec_id").alias("v"), F.col("embedding").alias("vec"))
-    return own.unionByName(mean(T.vid(71, "label"))).unionByName(mean(T.vid(72, F.col("label") * 100 + F.col("bits"))))
+def centroid_judge(own: DataFrame, inner: DataFrame, reach: DataFrame, threshold: float = 0.1) -> A.CentroidJudge:
+    """A judge that knows vectors and not the truth."""
+    if own.limit(JUDGE_VERTICES + 1).count() > JUDGE_VERTICES or inner.limit(JUDGE_VERTICES + 1).count() > JUDGE_VERTICES:
+        raise ValueError(f"a judge takes the vectors of up to {JUDGE_VERTICES} vertices")
+    below: dict[int, set[int]] = {}
+    for r in reach.collect():  # of 30 cases
+        below.setdefault(r["target"], set()).add(r["u"])
+    return A.CentroidJudge({r["v"]: list(r["vec"]) for r in own.collect()}, threshold, {r["v"]: (r["n"], list(r["sum"])) for r in inner.collect()}, below)
 
 
 def neighbours(spark: SparkSession, d: str, k: int) -> DataFrame:
-    """Hold-outs of the vector hierarchy by nearest neighbours among its inner vertices and vectors."""
-    g = T.vector_tree(spark, d)
-    return A.vector_knn(A.holdout_cases(g), tree_vectors(spark, d), k)
+    """The hold-outs by nearest neighbours among all other vertices with vectors."""
+    _, cases, own, inner, reach = insertion_inputs(spark, d)
+    return A.vector_knn(cases, own, inner, reach, k)
+
+
+def insertion_detail(spark: SparkSession, d: str, k: int = 5, count: int = 30) -> DataFrame:
+    """All eight methods on the same hold-outs, case by case: nearest neighbours, the judge alone in two ways, with human help in two,
+    the human alone. Rows of judge 'hash control' are by a judge that is given the truth and errs by hash; they say what errors
+    of a known rate cost, not how good a judge is."""
+    g, cases, own, inner, reach = insertion_inputs(spark, d, count)
+    out = []
+    for n in (1, 10, 100):
+        got = A.vector_knn(cases, own, inner, reach, n).join(cases.select("case_id", "z"), "case_id")
+        out.append(got.select("case_id", F.lit(f"knn_{n}").alias("method"), "z", "truth", F.lit(None).cast("long").alias("found"), "success", F.lit(0).alias("queries"), "tests", F.lit("vectors").alias("judge")))
+    ways = {"centroid": (centroid_judge(own, inner, reach), A.METHODS), "hash control": (A.HashNoiseJudge(fnr=0.1, fpr=0.02), A.METHODS[:-1])}
+    for name, (judge, methods) in ways.items():
+        out.append(A.holdout_detail(g, cases, judge, k, methods).drop("graph_id").withColumn("judge", F.lit(name)))
+    return union(out)
+
+
+def insertion_summary(spark: SparkSession, d: str, k: int = 5) -> DataFrame:
+    """judge, method, cases, successes, avg_queries, avg_tests, saved: of the eight methods, and of the control."""
+    detail = cut(insertion_detail(spark, d, k).withColumn("graph_id", F.lit("vectors")).withColumn("method", F.concat_ws(": ", F.when(F.col("judge") == "hash control", F.col("judge")), "method")), "detail")
+    return A.summary(detail).drop("graph_id")
 
 
 def fanout_case(spark: SparkSession, d: str, k: int = 5) -> DataFrame:

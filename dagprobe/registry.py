@@ -116,7 +116,7 @@ query("geo_growth_in_k", f"{GEO_COSTS}, {TALL}, b AS ({BY_K}) SELECT method, rou
 query("geo_fanout_residual", f"{GEO_COSTS}, {TALL}, b AS ({BY_K}), o AS (SELECT max(c) AS most FROM (SELECT count(*) AS c FROM e GROUP BY src)) SELECT k, method, max_cost - CAST(ceil(most / k) AS BIGINT) AS residual FROM b, o WHERE k IS NOT NULL")(lambda s, d: flat(M.fanout_residual(geo_sweep(s, d), T.geo_tree(s, d).edges.groupBy("graph_id", "src").agg(F.count("*").alias("o")).groupBy("graph_id").agg(F.max("o").alias("max_out")))))
 query("geo_without_outlier", f"{GEO_COSTS_5}, w AS (SELECT arg_max(target, (first_yes_tests, target)) AS worst FROM costs) SELECT CAST(5 AS INT) AS k, avg(first_yes_tests) AS avg_cost FROM costs, w WHERE target <> worst")(lambda s, d: flat(M.without_outlier(geo_costs(s, d, (5,)))))
 
-query("random_workload", f"WITH e AS ({CATALOG}), v AS (SELECT src AS v FROM e UNION SELECT dst FROM e) SELECT v AS target FROM v ORDER BY ((v % 2147483648) * 48271 + 7) % 2147483647, v LIMIT 1000")(lambda s, d: flat(S.random_workload(T.catalog_dag(s, d).vertices)))
+query("random_workload", f"WITH e AS ({CATALOG}), v AS (SELECT DISTINCT dst AS v FROM e WHERE dst NOT IN (SELECT src FROM e)) SELECT v AS target FROM v ORDER BY ((v % 2147483648) * 48271 + 7) % 2147483647, v LIMIT 1000")(lambda s, d: flat(S.random_workload(T.catalog_dag(s, d).leaves())))
 query("graph_violations", "SELECT 'x' AS kind, 1 AS n WHERE FALSE")(lambda s, d: W.union(violations(make(s, d)) for make in W.HIERARCHIES.values()).select("kind", "n"))
 
 # ---- reach, bridges, components ----------------------------------------------------------------------------------
@@ -304,6 +304,8 @@ def exists_by_first_yes(s: SparkSession, d: str) -> DataFrame:
 
 
 query("synthetic_sweep")(lambda s, d: W.synthetic_sweep(s))
+query("growth_synthetic")(lambda s, d: W.growth_synthetic(W.synthetic_sweep(s, ns=(10_000, 100_000), n0=100_000)))
+query("synthetic_trend_violations", "SELECT 'x' AS dial WHERE FALSE")(lambda s, d: W.trend_violations(W.synthetic_sweep(s, ns=(1_000, 10_000, 50_000), n0=50_000)))
 query("synthetic_dfs_work")(lambda s, d: W.dfs_synthetic(s))
 
 ANSWERS = f"WITH RECURSIVE {closure_sql(CATALOG, 'SELECT DISTINCT dst AS v FROM e WHERE dst NOT IN (SELECT src FROM e)')}, q AS (SELECT t.target, b.v, row_number() OVER (PARTITION BY t.target ORDER BY b.v) AS pos FROM (SELECT DISTINCT target FROM reach) t, (SELECT DISTINCT dst AS v FROM e WHERE src = 0) b), h AS (SELECT q.*, EXISTS (SELECT 1 FROM reach r WHERE r.u = q.v AND r.target = q.target) AS hit FROM q)"
@@ -361,8 +363,22 @@ query("holdout_cases", f"{HOLDOUT} SELECT CAST(row_number() OVER (ORDER BY h, z)
 query("holdout_detail")(W.insertion_detail)
 query("assisted_summary")(W.insertion_summary)
 query("assisted_human_always_right", f"{HOLDOUT} SELECT CAST(row_number() OVER (ORDER BY h, z) AS INT) AS case_id, truth AS found FROM c")(lambda s, d: A.holdout_detail(g := T.doc_dag(s, d), A.holdout_cases(g), A.HashNoiseJudge(), 5, ("human",)).select("case_id", "found"))
+
+
+def knn_sql(k: int) -> str:
+    """Nearest neighbours by cosine from the definition: means over what lies below an inner vertex, z left out."""
+    cases = HOLDOUT.replace(T.doc_sql(), T.vector_sql())
+    return f"""{cases}, cs AS MATERIALIZED (SELECT CAST(row_number() OVER (ORDER BY h, z) AS INT) AS case_id, z, truth FROM c),
+  x AS MATERIALIZED (SELECT 73*{BIG}+vec_id AS v, unnest(generate_series(1, len(embedding))) AS i, CAST(unnest(embedding) AS DOUBLE) AS x FROM embeddings),
+  member AS MATERIALIZED (SELECT dst AS leaf, src AS a FROM e WHERE dst >= 73*{BIG} UNION ALL SELECT l.dst, u.src FROM e l JOIN e u ON u.dst = l.src WHERE l.dst >= 73*{BIG}),
+  cand AS MATERIALIZED (SELECT cs.case_id, x.v, x.i, x.x FROM cs JOIN x ON x.v <> cs.z UNION ALL SELECT cs.case_id, m.a, x.i, avg(x.x) FROM cs JOIN member m ON m.leaf <> cs.z JOIN x ON x.v = m.leaf GROUP BY cs.case_id, m.a, x.i),
+  cosine AS (SELECT d.case_id, d.v, sum(d.x * q.x) / (sqrt(sum(d.x * d.x)) * sqrt(sum(q.x * q.x))) AS cos FROM cand d JOIN cs ON cs.case_id = d.case_id JOIN x q ON q.v = cs.z AND q.i = d.i GROUP BY d.case_id, d.v),
+  top AS (SELECT *, row_number() OVER (PARTITION BY case_id ORDER BY round(cos, 9) DESC, v) AS r FROM cosine)
+  SELECT cs.case_id, cs.truth, bool_or(top.v = cs.truth) AS success, CAST({k} AS INT) AS tests FROM top JOIN cs USING (case_id) WHERE r <= {k} GROUP BY cs.case_id, cs.truth"""
+
+
 for _k in (1, 10, 100):
-    query(f"vector_knn_{_k}")(lambda s, d, k=_k: W.neighbours(s, d, k))
+    query(f"vector_knn_{_k}", knn_sql(_k))(lambda s, d, k=_k: W.neighbours(s, d, k))
 
 # ---- synthetic graphs --------------------------------------------------------------------------------------------
 
