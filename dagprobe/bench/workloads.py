@@ -80,7 +80,7 @@ def trend_violations(sweep: DataFrame) -> DataFrame:
     return slope.where((up & (F.col("slope") <= 0)) | (~up & (F.col("slope") >= 0))).select("dial")
 
 
-def dfs_timing(spark: SparkSession, d: str, methods=("recompute", "base", "bridge"), searches: int = 200) -> DataFrame:
+def dfs_timing(spark: SparkSession, d: str, methods=("recompute", "base", "bridge"), searches: int = 50) -> DataFrame:
     """Kernel seconds and work counters of the three ways to the heavy-first tree, and seconds of one search with each. On shallow
     graphs and on deep ones: recompute is left out where it takes minutes, on the whole geo tree and on hierarchies of pages."""
     deep = {"thread": T.thread_tree, "url": T.url_tree}

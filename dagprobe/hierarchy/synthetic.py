@@ -28,13 +28,16 @@ def level_sizes(n: int, d: int, r: float) -> list[int]:
     return sizes
 
 
-def scatter(x: Column, size: Column, seed: int) -> Column:
-    """An arithmetic hash to 0..size-1 that other engines can compute too."""
-    return ((x % 2147483648) * 48271 + F.lit(seed)) % 2147483647 % size
+def uniform_places(v: Column, free: Column, want: Column, seed: int) -> Column:
+    """`want` distinct places of 0..free-1, every such set as likely: the first different ones of a row of draws by hash; where
+    places are few, the first of them in an order by hash."""
+    few = F.transform(F.array_sort(F.transform(F.sequence(F.lit(0).cast("long"), free - 1), lambda x: F.struct(F.xxhash64(v, x, F.lit(seed)).alias("h"), x.alias("x")))), lambda s: s["x"])
+    many = F.array_distinct(F.transform(F.sequence(F.lit(0).cast("long"), 8 * want + 15), lambda i: F.pmod(F.xxhash64(v, i, F.lit(seed)), free)))
+    return F.when(free <= 4 * want, F.slice(few, 1, want.cast("int"))).otherwise(F.slice(many, 1, want.cast("int")))
 
 
 def synthetic_dag(spark: SparkSession, n: int = 1_000_000, d: int = 30, r: float = 0.1, seed: int = 1, graph_id: str = "synthetic") -> DagFrame:
-    """Vertices 0..n-1, level by level. Cross edges take a start by hash and then every s-th place, so they are distinct."""
+    """Vertices 0..n-1, level by level. Cross edges go to a uniform sample of the free places of the next level."""
     f, sizes = fanout(d, r), level_sizes(n, d, r)
     starts = [sum(sizes[:i]) for i in range(len(sizes) + 1)]
     table = F.array(*[F.struct(F.lit(a).alias("start"), F.lit(z).alias("size")) for a, z in zip(starts[:-1], sizes, strict=True)])
@@ -49,10 +52,8 @@ def synthetic_dag(spark: SparkSession, n: int = 1_000_000, d: int = 30, r: float
         free = size - own
         inner = v.where((F.col("level") < len(sizes) - 1)).withColumn("m", size).withColumn("own", own).withColumn("own_from", own_from).where("own > 0").withColumn("free", free)
         want = F.least(F.lit(d - f).cast("long"), F.col("free"))
-        stride = F.greatest(F.floor(F.col("free") / F.greatest(want, F.lit(1))), F.lit(1)).cast("long")
-        picked = inner.where("free > 0").select("v", "level", "own", "own_from", "free", stride.alias("stride"), F.explode(F.sequence(F.lit(0).cast("long"), want - 1)).alias("i"))
-        free_place = (scatter(F.col("v"), F.col("free"), seed) + F.col("i") * F.col("stride")) % F.col("free")
-        cross = picked.withColumn("p", free_place).withColumn("q", F.when(F.col("p") < F.col("own_from"), F.col("p")).otherwise(F.col("p") + F.col("own")))
+        drawn = inner.where("free > 0").withColumn("want", want).withColumn("place", F.explode(uniform_places(F.col("v"), F.col("free"), F.col("want"), seed)))
+        cross = drawn.withColumn("p", F.col("place")).withColumn("q", F.when(F.col("p") < F.col("own_from"), F.col("p")).otherwise(F.col("p") + F.col("own")))
         tree = tree.unionByName(cross.select(F.col("v").cast("long").alias("src"), (F.get(table, F.col("level") + 1)["start"] + F.col("q")).cast("long").alias("dst")))
     return DagFrame(tree.select(F.lit(graph_id).alias("graph_id"), "src", "dst"))
 

@@ -13,14 +13,16 @@ from dagprobe.order.kernels import LocalDag, Tree, heavy_dfs, k_separator, left_
 
 
 def voted(truth: bool, key: tuple[int, ...], workers: int, correct: float) -> bool:
-    """The majority of workers who are each right with a chance, by an arithmetic hash of the question and the worker."""
-    right = 0
+    """The majority of workers who are each right with a chance, by a 64-bit hash (public constants) of the question and the worker."""
+    right, whole = 0, (1 << 64) - 1
     for w in range(workers):
-        h = 17
+        h = 0
         for x in (*key, w):
-            h = (h * 1_000_003 ^ x % (1 << 61)) % ((1 << 61) - 1)
-            h = h * 48271 * (h % 65_537 + 1) % ((1 << 61) - 1)
-        right += h < correct * ((1 << 61) - 1)
+            h = (h + x + 0x9E3779B97F4A7C15) & whole
+            h = (h ^ h >> 30) * 0xBF58476D1CE4E5B9 & whole
+            h = (h ^ h >> 27) * 0x94D049BB133111EB & whole
+            h ^= h >> 31
+        right += h < correct * whole
     return truth if 2 * right > workers else not truth
 
 

@@ -163,12 +163,12 @@ def test_bounds_and_summaries(spark, small):
     g = T.catalog_dag(spark, small)
     m = bulk.search(g, g.leaves().withColumnRenamed("v", "target"), (2, 10)).cache()
     s = summary.by_width(m)
-    assert s.where("k is null").count() == 5 and summary.improvement(s, "first_yes", "any_yes").where("saving < 0").count() == 0
-    assert {r.k: r.corr_inverse for r in []} == {} and not math.isnan(summary.growth(s).where("method = 'first_yes'").first().slope)
+    assert s.where("k is null").count() == 6 and summary.improvement(s, "first_yes", "any_yes").where("saving < 0").count() == 0
+    assert not math.isnan(summary.growth(s).where("method = 'first_yes'").first().slope)
 
 
 #: Queries that are quick on the smallest tables; the driver compares all of them at sf0.01.
-QUICK = ["geo_edges", "catalog_edges", "supply_edges", "doc_edges", "url_edges", "thread_edges", "vector_edges", "catalog_ancestors", "search_catalog", "oracle_three_answers", "k1_cost_geo", "smallgraph_cost", "star_by_post_geo", "majority_vote", "holdout_cases", "asof_last_view", "range_join_sizes", "session_windows", "sliding_rate"]
+QUICK = ["geo_edges", "catalog_edges", "supply_edges", "doc_edges", "url_edges", "thread_edges", "vector_edges", "catalog_ancestors", "search_catalog", "oracle_three_answers", "k1_cost_geo", "smallgraph_cost", "star_by_post_geo", "majority_vote", "holdout_cases", "vector_knn_10", "fanout_case", "bisect_expanded", "vote_error_by_workers", "answer_entropy", "exists_by_first_yes", "example_costs", "search_transcript_example", "asof_last_view", "range_join_sizes", "session_windows", "sliding_rate"]
 
 
 @pytest.mark.parametrize("name", QUICK)
