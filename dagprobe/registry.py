@@ -160,6 +160,7 @@ ORDER, ORDER3 = ORDER_OF % GEO, ORDER_OF % GEO3  # the whole tree, and to custom
 ORDERS_OF = "SELECT v, parent, CAST(child_rank AS INT) AS child_rank, pre, CAST(pre + size - 1 - depth AS BIGINT) AS post, CAST(size AS BIGINT) AS size, CAST(depth AS INT) AS depth FROM o"
 ORDERS, ORDERS3 = f"{ORDER} {ORDERS_OF}", f"{ORDER3} {ORDERS_OF}"
 query("geo_tree_orders", ORDERS)(lambda s, d: flat(H.pure_tree(T.geo_tree(s, d))))
+query("geo_orders_by_what_fits", ORDERS3)(lambda s, d: flat(H.heavy_tree(T.geo_tree(s, d, 3))))
 query("geo_orders_component_parallel", ORDERS3)(lambda s, d: flat(H.component_parallel(T.geo_tree(s, d, 3))))
 query("geo_orders_kernel", ORDERS3)(lambda s, d: flat(H.grouped(T.geo_tree(s, d, 3), "bridge")))
 query("geo_subtree_sizes", f"WITH RECURSIVE {closure_sql(GEO3)} SELECT u AS v, count(*) AS size FROM reach GROUP BY u")(lambda s, d: flat(B.entry_counts(T.geo_tree(s, d, 3))))

@@ -30,6 +30,13 @@ def test_component_parallel_equals_kernel(spark):
     assert numbers(H.component_parallel(g)) == want == numbers(H.grouped(g, "bridge"))
 
 
+def test_each_graph_gets_the_way_that_fits(spark):
+    chain = spark.range(4).select(F.lit("chain").alias("graph_id"), F.col("id").alias("src"), (F.col("id") + 1).alias("dst"))
+    both = DagFrame(fixture.example(spark).edges.unionByName(chain))
+    got = {(r.graph_id, r.v): r.pre for r in H.heavy_tree(both).collect()}
+    assert got == {("example", v): v for v in range(1, 24)} | {("chain", v): v + 1 for v in range(5)}
+
+
 def test_example_structure(spark):
     g = fixture.example(spark)
     assert {(r.src, r.dst) for r in B.bridges(g).collect()} == {(2, 3), (4, 5), (7, 8), (3, 9), (2, 12), (2, 13), (14, 15)}
