@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import sys
+import types
+import uuid
+
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -37,16 +41,16 @@ def shared_graphs(g: DagFrame, most: int = KERNEL_EDGES):
     return g.edges.sparkSession.sparkContext.broadcast(graphs)
 
 
-_SEARCHERS: dict = {}
-
-
 def local_searcher(key, pairs, root: int, k: int, method: str) -> Searcher:
-    """A searcher that the Python worker keeps for its later tasks (the last few)."""
-    if key not in _SEARCHERS:
-        if len(_SEARCHERS) >= 8:
-            _SEARCHERS.pop(next(iter(_SEARCHERS)))
-        _SEARCHERS[key] = Searcher(LocalDag.of(pairs(), root), k, method)
-    return _SEARCHERS[key]
+    """A searcher that the Python worker keeps for its later tasks (the last few); the key is unique to one broadcast, graph and width."""
+    # Functions travel by value, so what is to outlive a task hangs on a module of the worker's own.
+    home = sys.modules.setdefault("_dagprobe_searchers", types.ModuleType("_dagprobe_searchers"))
+    kept = home.__dict__.setdefault("kept", {})
+    if key not in kept:
+        if len(kept) >= 8:
+            kept.pop(next(iter(kept)))
+        kept[key] = Searcher(LocalDag.of(pairs(), root), k, method)
+    return kept[key]
 
 
 def search(g: DagFrame, targets: DataFrame, ks=(5,), policy: str = "skip_known_singleton", method: str = "base", reference: bool = False, share: int = 2000, votes: tuple[int, float] | None = None) -> DataFrame:
@@ -69,12 +73,12 @@ def search(g: DagFrame, targets: DataFrame, ks=(5,), policy: str = "skip_known_s
         rows = [searcher.search(t, policy, reference, votes) for t in wanted["target"].tolist()]
         return pd.DataFrame(rows).assign(graph_id=key[0], k=key[1])[columns]
 
-    sent = shared_graphs(g)
+    sent, name = shared_graphs(g), uuid.uuid4().hex
     if sent is not None:
 
         def run(key, wanted: pd.DataFrame) -> pd.DataFrame:
             src, dst, root = sent.value[key[0]]
-            searcher = local_searcher((id(sent.value), key[0], int(key[1]), method), lambda: list(zip(src.tolist(), dst.tolist(), strict=True)), root, int(key[1]), method)
+            searcher = local_searcher((name, key[0], int(key[1])), lambda: list(zip(src.tolist(), dst.tolist(), strict=True)), root, int(key[1]), method)
             return rows_of(searcher, key, wanted)
 
         return wanted.groupBy("graph_id", "k", "part").applyInPandas(run, SCHEMA)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import pickle
+import uuid
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -49,6 +50,7 @@ def sessions(answers: DataFrame, edges: list[tuple[int, int]], root: int, k: int
     worker builds its plan once and keeps it over sessions and batches."""
     if len(edges) > MOST_EDGES:
         raise ValueError(f"a graph of live sessions has at most {MOST_EDGES} edges, this one {len(edges)}")
+    name = uuid.uuid4().hex
     shared = answers.sparkSession.sparkContext.broadcast((edges, root))
 
     def step(key, frames, state: GroupState):
@@ -61,7 +63,7 @@ def sessions(answers: DataFrame, edges: list[tuple[int, int]], root: int, k: int
             for r in frame.sort_values("ask_no").itertuples():
                 have.setdefault(int(r.ask_no), int(r.answer))
         pairs, top = shared.value
-        searcher = local_searcher(("sessions", id(pairs), k), lambda: pairs, top, k, "bridge")
+        searcher = local_searcher((name, k), lambda: pairs, top, k, "bridge")
         turn = []
         while len(turn) + 1 in have:
             turn.append(have[len(turn) + 1])
