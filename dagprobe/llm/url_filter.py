@@ -87,7 +87,8 @@ def labelled_rows(block=BLOCK_WORDS, allow=ALLOW_WORDS, sounds: int = SOUND_NAME
 
 def labelled_urls(spark: SparkSession) -> DataFrame:
     """The built-in labelled table: url, label."""
-    return spark.createDataFrame(labelled_rows(), "url string, label int")
+    values = ", ".join(f"('{u}', {y})" for u, y in labelled_rows())
+    return spark.sql(f"SELECT * FROM VALUES {values} AS t(url, label)")
 
 
 def grams(host: Column, path: Column, dimensions: int = DIMENSIONS) -> Column:
