@@ -7,15 +7,15 @@ reaching child), or 'miss' (a group without any).
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 ORACLES = ("first_yes", "any_yes", "multi_bit")
 POLICIES = ("skip_known_singleton", "literal", "lean")
 
 
-@lru_cache(maxsize=None)
 def bisect_cost(length: int, rank: int, known: bool) -> int:
-    """Existence questions until the first yes is isolated: always the first half (rounded down) of what is left."""
+    """Existence questions until the first yes is isolated: always the first half (rounded down) of what is left.
+
+    Not cached: a cached function travels by its name, which executors without the package cannot import.
+    """
     asked = 0
     while length > 1:
         half = length // 2

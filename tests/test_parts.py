@@ -1,6 +1,12 @@
 """Oracles, judges, sessions, joins, SQL surface, sources, entry."""
 
+import importlib
+import inspect
 import math
+import pickle
+import pkgutil
+import subprocess
+import sys
 
 import duckdb
 import pytest
@@ -221,6 +227,27 @@ def test_synthetic_experiments_take_leaves_and_recompute(spark, monkeypatch):
     assert [("recompute" in w) for w in ways] == [True, False, False, False, False, False] and max(W.SIZES) == 1_000_000
 
 
+def test_functions_travel_without_the_package(tmp_path):
+    """Every function and class of the engine loads where the package cannot be imported."""
+    import dagprobe
+    from pyspark import cloudpickle
+
+    import dagprobe.registry  # noqa: F401 (registers the package)
+
+    sent = {}
+    for m in pkgutil.walk_packages(dagprobe.__path__, "dagprobe."):
+        if m.name.startswith("dagprobe.llm"):
+            continue
+        for name, thing in vars(importlib.import_module(m.name)).items():
+            if getattr(thing, "__module__", "") == m.name and (inspect.isclass(thing) or callable(thing)):
+                sent[f"{m.name}.{name}"] = cloudpickle.dumps(thing)
+    assert len(sent) > 100
+    (tmp_path / "sent").write_bytes(pickle.dumps(sent))
+    load = "import pickle\nfor k, b in pickle.load(open('sent', 'rb')).items():\n  try: pickle.loads(b)\n  except ModuleNotFoundError as e: print(k, e)"
+    said = subprocess.run([sys.executable, "-c", load], cwd=tmp_path, env={"PYTHONPATH": ":".join(p for p in sys.path if "site-packages" in p)}, capture_output=True, text=True, timeout=120)
+    assert said.returncode == 0 and said.stdout == "", said.stdout + said.stderr[-2000:]
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 
