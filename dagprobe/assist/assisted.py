@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import math
+import pickle
 
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -177,19 +179,19 @@ def holdout_detail(g: DagFrame, cases: DataFrame, judge, k: int = 5, methods=MET
     sent = shared_graphs(g)
     if sent is None:
         raise ValueError(f"hold-outs take graphs of up to {KERNEL_EDGES} edges together")
-    spark = g.edges.sparkSession
-    told = spark.sparkContext.broadcast(judge)
+    # As bytes with its class inside: a broadcast names classes by their module, which executors need not have.
+    told = g.edges.sparkSession.sparkContext.broadcast(cloudpickle.dumps(judge))
     wanted = cases.select(*[F.col(n).alias(n) for n in ("graph_id", "case_id", "z", "truth")])
 
     def run(key, case: pd.DataFrame) -> pd.DataFrame:
-        rows = []
+        rows, local_judge = [], pickle.loads(told.value)
         src, dst, root = sent.value[key[0]]
         for r in case.itertuples():
             pairs = [(u, v) for u, v in zip(src.tolist(), dst.tolist(), strict=True) if v != r.z]
             dag = LocalDag.of(pairs, root, vertices=[int(r.truth)])
             searcher = Searcher(dag, k, "bridge")
             for m in methods:
-                got = run_case(dag, int(r.z), int(r.truth), k, told.value, m, root, searcher=searcher)
+                got = run_case(dag, int(r.z), int(r.truth), k, local_judge, m, root, searcher=searcher)
                 rows.append((key[0], int(r.case_id), m, int(r.z), int(r.truth), got["found"], got["found"] == r.truth, got["queries"], got["tests"]))
         return pd.DataFrame(rows, columns=[c.split()[0] for c in DETAIL.split(", ")])
 
