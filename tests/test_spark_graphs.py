@@ -168,3 +168,15 @@ def test_guard_names_the_graph(spark):
 
 def test_local_dag_of_one_vertex():
     assert LocalDag.of([], 5).ids == [5]
+
+
+def test_levels_by_recursive_sql_beyond_sparks_row_limit(spark, small):
+    import __spark_entry__ as entry
+
+    name = "spark.sql.cteRecursionRowLimit"
+    spark.conf.set(name, "100")
+    try:
+        got = entry.queries()["levels_by_recursive_sql"](spark, small).count()
+        assert got == T.catalog_dag(spark, small).vertices.count() > 100 and spark.conf.get(name) == "100"
+    finally:
+        spark.conf.unset(name)
