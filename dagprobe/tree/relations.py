@@ -90,7 +90,8 @@ def child_probe(tree: DataFrame, reach: DataFrame, of: DataFrame, k: int) -> Dat
     """of(graph_id, p, target) -> graph_id, p, target, child (null: none reaches), x, groups: the first reaching child, its
     place, and the groups of k that are asked until it shows."""
     kids = tree.where("parent is not null").select("graph_id", F.col("parent").alias("p"), F.col("v").alias("u"), "child_rank")
-    hit = of.join(kids, ["graph_id", "p"]).join(reach, ["graph_id", "u", "target"]).groupBy("graph_id", "p", "target").agg(F.min_by("u", "child_rank").alias("child"), F.min("child_rank").alias("x"))
+    # What reaches a target first, then which of it are children: never all children for every target.
+    hit = of.join(reach, ["graph_id", "target"]).join(kids, ["graph_id", "p", "u"]).groupBy("graph_id", "p", "target").agg(F.min_by("u", "child_rank").alias("child"), F.min("child_rank").alias("x"))
     count = kids.groupBy("graph_id", "p").agg(F.count("*").alias("y"))
     return of.join(hit, ["graph_id", "p", "target"], "left").join(count, ["graph_id", "p"], "left").select("graph_id", "p", "target", "child", "x", F.ceil(F.coalesce("x", "y", F.lit(0)) / k).alias("groups"))
 

@@ -180,3 +180,17 @@ def test_levels_by_recursive_sql_beyond_sparks_row_limit(spark, small):
         assert got == T.catalog_dag(spark, small).vertices.count() > 100 and spark.conf.get(name) == "100"
     finally:
         spark.conf.unset(name)
+
+
+def test_child_probe_never_pairs_targets_with_all_children(spark):
+    """Joins over the parent also hold the child: a hub of n children probed for n targets would make n squared rows."""
+    import re
+
+    g = fixture.example(spark)
+    t = H.grouped(g).cache()
+    reach = C.ancestors_of(g, g.vertices.select("graph_id", F.col("v").alias("target")))
+    of = t.where("parent is not null").select("graph_id", F.col("parent").alias("p"), F.col("v").alias("target"))
+    probe = R.child_probe(t, reach, of, 2)
+    by_parent = [x for x in re.findall(r"Join Inner, .*", probe._jdf.queryExecution().optimizedPlan().toString()) if re.search(r"\(p#\d+L = p#\d+L\)", x)]
+    assert by_parent and all(re.search(r"\(u#\d+L = u#\d+L\)", x) for x in by_parent)
+    assert {(r.target, r.child) for r in probe.collect() if r.target in (6, 11, 15)} == {(6, 6), (11, 11), (15, 15)}
