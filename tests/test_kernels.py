@@ -146,3 +146,53 @@ def test_hub_of_399_children():
     got = Searcher(dag, 5).search(0)
     assert got["first_yes_queries"] == 80 + 0 and got["found"] == 0  # ceil(399 / 5) groups, all without
     assert got["first_yes_tests"] == 399
+
+
+@pytest.mark.parametrize("seed", range(20))
+def test_lone_leaves_cost_what_their_searches_cost(seed):
+    """Graphs with and without their lone leaves, by the rank formula and by walks that ask question by question."""
+    import numpy as np
+
+    rng = random.Random(seed)
+    inner = rng.randrange(2, 20)
+    pairs = {(rng.randrange(0, v), v) for v in range(1, inner) for _ in range(rng.choice((1, 1, 2)))}
+    pairs |= {(rng.randrange(0, inner) if rng.random() < 0.3 else 1, v) for v in range(inner, inner + 60)}
+    order = [0, *rng.sample(range(1, 80), inner + 59)]
+    pairs = sorted((order[u], order[v]) for u, v in pairs)
+    heads, into = {u for u, _ in pairs}, {}
+    for u, v in pairs:
+        into.setdefault(v, []).append(u)
+    for k, policy in ((1, "lean"), (3, "literal"), (5, "skip_known_singleton")):
+        lone = {}
+        for v, us in sorted(into.items()):
+            if v not in heads and len(us) == 1:
+                lone.setdefault(us[0], []).append(v)
+        lone = {p: vs for p, vs in lone.items() if len(vs) >= k}
+        left = [(u, v) for u, v in pairs if v not in lone.get(u, ())]
+        whole = Searcher(LocalDag.of(pairs, 0), k)
+        short = Searcher(LocalDag.of(left, 0, {p: 1 + len(vs) for p, vs in lone.items()}, list(lone)), k, "base", {(u, v): sum(x < v for x in lone[u]) for u, v in left if u in lone})
+
+        def asked(t):
+            reach = whole.ancestors(t)
+            return [(kind, len(seq), flags.index(True) + 1 if True in flags else 0, sum(flags)) for _, _, kind, seq, flags, _, _ in whole.steps(lambda _l, _p, ids: [v in reach for v in ids]) if kind != "found"]
+
+        for p, vs in lone.items():
+            cost, levels = short.lone_costs(p, np.arange(1, len(vs) + 1), policy)
+            for row, v in zip(cost.tolist(), vs, strict=True):
+                want = [sum(step_cost(*step, policy)[o][j] for step in asked(v)) for o in ("first_yes", "any_yes", "multi_bit") for j in range(3)]
+                got = whole.search(v, policy)
+                assert row == list(got.values())[:10] and row[:9] == want and levels == got["levels"] and got["found"] == v
+        for v in {x for u, x in left}:
+            assert short.search(v, policy) == whole.search(v, policy)
+
+
+def test_a_hub_of_a_million_leaves():
+    """Asked group by group, these would be 10 ** 11 questions."""
+    import time
+
+    import numpy as np
+
+    hub = Searcher(LocalDag.of([(0, 1), (0, 2), (2, 3)], 0, {1: 1 + 10**6}), 5)
+    began = time.perf_counter()
+    cost, _ = hub.lone_costs(1, np.arange(1, 10**6 + 1), "skip_known_singleton")
+    assert cost[:, 0].max() - cost[:, 0].min() == 10**6 // 5 - 1 and time.perf_counter() - began < 20
