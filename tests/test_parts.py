@@ -174,7 +174,7 @@ def test_bounds_and_summaries(spark, small):
 
 
 #: Queries that are quick on the smallest tables; the driver compares all of them at sf0.01.
-QUICK = ["geo_edges", "catalog_edges", "supply_edges", "doc_edges", "url_edges", "thread_edges", "vector_edges", "catalog_ancestors", "search_catalog", "oracle_three_answers", "k1_cost_geo", "smallgraph_cost", "star_by_post_geo", "majority_vote", "holdout_cases", "vector_knn_10", "fanout_case", "bisect_expanded", "vote_error_by_workers", "answer_entropy", "exists_by_first_yes", "example_costs", "search_transcript_example", "asof_last_view", "range_join_sizes", "session_windows", "sliding_rate"]
+QUICK = ["geo_edges", "catalog_edges", "supply_edges", "doc_edges", "url_edges", "thread_edges", "vector_edges", "catalog_ancestors", "search_catalog", "oracle_three_answers", "k1_cost_geo", "smallgraph_cost", "star_by_post_geo", "majority_vote", "holdout_cases", "vector_knn_10", "fanout_case", "bisect_expanded", "bisect_cost_table", "vote_error_by_workers", "answer_entropy", "exists_by_first_yes", "example_costs", "search_transcript_example", "asof_last_view", "range_join_sizes", "session_windows", "sliding_rate"]
 
 
 @pytest.mark.parametrize("name", QUICK)
@@ -254,3 +254,10 @@ def test_entry(spark):
     df = entry.entry(spark)
     assert df.count() == 200 and df.where("found <> target").count() == 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+@pytest.mark.parametrize("name", ["bisect_cost_table"])
+def test_queries_read_a_given_table(spark, small, name):
+    import __spark_entry__ as entry
+
+    assert any(f.endswith(".parquet") and small in f for f in entry.queries()[name](spark, small).inputFiles())
