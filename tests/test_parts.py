@@ -256,7 +256,7 @@ def test_entry(spark):
     assert set(entry.oracle_sql()) <= set(entry.queries())
 
 
-@pytest.mark.parametrize("name", ["bisect_cost_table"])
+@pytest.mark.parametrize("name", ["bisect_cost_table", "bisect_expanded"])
 def test_queries_read_a_given_table(spark, small, name):
     import __spark_entry__ as entry
 
