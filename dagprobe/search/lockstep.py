@@ -9,18 +9,19 @@ from __future__ import annotations
 
 from itertools import count
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from dagprobe.io.lineage import cut
+from dagprobe.io.lineage import apart, cut
 from dagprobe.metrics.bisect import bisect_column
 from dagprobe.model.graph import DagFrame
 from dagprobe.order.kernels import LocalDag, heavy_dfs, k_separator, left_flank
 from dagprobe.reach.closure import ancestors_of
 from dagprobe.relational.joins import range_join
 from dagprobe.search.bulk import KERNEL_EDGES, with_roots
-from dagprobe.search.kernel import Searcher
+from dagprobe.search.kernel import NAMES, local_costs
 
 PLAN = "graph_id string, sub string, n int, v long, parent long, child_rank int, kids int, pre long, post long, size long, in_sep boolean, sep_rank int, sep_size int, above_sep long, flank array<long>"
 PLAN_COLUMNS = [c.split()[0] for c in PLAN.split(", ")]
@@ -78,7 +79,7 @@ def plan_by_joins(g: DagFrame, k: int) -> DataFrame:
     return each.withColumns(values).select(*PLAN_COLUMNS)
 
 
-def finished(edges: DataFrame, state: DataFrame, k: int, policy: str, method: str, level: int, names: list[str], share: int = 2000) -> DataFrame:
+def finished(edges: DataFrame, state: DataFrame, k: int, policy: str, method: str, level: int, names: list[str], share: int = 50_000) -> DataFrame:
     """The searches that go on inside small subgraphs, each subgraph and share of its targets in one task: rows as search returns them."""
     parts = cut(state.groupBy("graph_id", "sub").agg(F.ceil(F.count("*") / share).cast("int").alias("parts")), "parts")
     graph = edges.join(parts, ["graph_id", "sub"]).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).drop("parts")
@@ -86,14 +87,15 @@ def finished(edges: DataFrame, state: DataFrame, k: int, policy: str, method: st
     schema = "graph_id string, target long, found long, levels int, " + ", ".join(f"{n} int" for n in names)
 
     def run(key, targets: pd.DataFrame, part: pd.DataFrame) -> pd.DataFrame:
-        rows = []
-        if len(targets):
-            pairs = [(int(u), int(v)) for u, v in zip(part["src"], part["dst"], strict=True) if pd.notna(v)]
-            searcher = Searcher(LocalDag.of(pairs, int(part["root"].iloc[0])), k, method)
-            for t in targets.itertuples():
-                got = searcher.search(int(t.target), policy)
-                rows.append((key[0], int(t.target), got["found"], level + got["levels"], *(getattr(t, n) + got[n] for n in names)))
-        return pd.DataFrame(rows, columns=["graph_id", "target", "found", "levels", *names])
+        if not len(targets):
+            return pd.DataFrame(columns=["graph_id", "target", "found", "levels", *names])
+        inner = part[part["dst"].notna()]
+        got = local_costs(inner["src"].to_numpy(np.int64), inner["dst"].to_numpy(np.int64), int(part["root"].iloc[0]), k, method, targets["target"].to_numpy(np.int64), policy)
+        out = pd.DataFrame(got, columns=["found", "levels", *NAMES]).assign(graph_id=key[0], target=targets["target"].to_numpy())
+        out["levels"] += level
+        for n in names:
+            out[n] += targets[n].to_numpy()
+        return out[["graph_id", "target", "found", "levels", *names]]
 
     keys = ["graph_id", "sub", "part"]
     return wanted.groupBy(*keys).cogroup(graph.groupBy(*keys)).applyInPandas(run, schema)
@@ -143,10 +145,10 @@ def search(g: DagFrame, targets: DataFrame, k: int = 5, policy: str = "skip_know
             plan = plan.unionByName(plan_by_joins(DagFrame(g.edges.join(F.broadcast(large), "graph_id", "left_semi")), k))
         plan = cut(plan, "plan")
         at = plan.select("graph_id", "sub", F.col("v").alias("u"), "n", "parent", "child_rank", "kids", "pre", "post", "in_sep", "sep_rank", "sep_size", "flank")
-        live = cut(reach.join(at, ["graph_id", "sub", "u"]), "live")
+        live = cut(reach.join(apart(at), ["graph_id", "sub", "u"]), "live")
         ends = live.where(F.col("n") <= k).groupBy("graph_id", "target", "sub").agg(F.min("post").alias("rank"), F.min_by("u", "post").alias("found"), F.first("n").alias("length"), F.count("*").alias("yes"))
         costs = added("first", F.col("length"), F.col("rank").cast("int"), F.col("yes").cast("int"), policy)
-        ended = state.join(ends, ["graph_id", "target", "sub"]).select("graph_id", "target", "found", F.lit(level + 1).alias("levels"), *[(F.col(n) + c).cast("int").alias(n) for n, c in zip(names, costs, strict=True)])
+        ended = apart(state).join(ends, ["graph_id", "target", "sub"]).select("graph_id", "target", "found", F.lit(level + 1).alias("levels"), *[(F.col(n) + c).cast("int").alias(n) for n, c in zip(names, costs, strict=True)])
         done.append(ended)
         wide = live.where(F.col("n") > k)
         star = wide.where("in_sep").groupBy("graph_id", "target", "sub").agg(F.min_by(F.struct("u", "sep_rank", "flank", "sep_size"), "post").alias("s1"), F.count("*").alias("sep_yes"))
@@ -173,7 +175,7 @@ def search(g: DagFrame, targets: DataFrame, k: int = 5, policy: str = "skip_know
         miss = [groups, groups, kids, groups, groups, kids, groups, groups, kids]
         c = [F.when(asks & x.isNotNull(), h).when(asks, m).otherwise(0) for h, m in zip(hit, miss, strict=True)]
         total = [(F.col(n) + p + q + r).cast("int").alias(n) for n, p, q, r in zip(names, a, b, c, strict=True)]
-        stepped = cut(state.join(step, ["graph_id", "target", "sub"]).select("graph_id", "target", "sub", (asks & x.isNull()).alias("ends"), F.when(asks, F.coalesce("child", "s2.u")).otherwise(F.col("s2.u")).alias("s"), *total), "stepped")
+        stepped = cut(apart(state).join(step, ["graph_id", "target", "sub"]).select("graph_id", "target", "sub", (asks & x.isNull()).alias("ends"), F.when(asks, F.coalesce("child", "s2.u")).otherwise(F.col("s2.u")).alias("s"), *total), "stepped")
         done.append(stepped.where("ends").select("graph_id", "target", F.col("s").alias("found"), F.lit(level + 1).alias("levels"), *names))
         state = cut(stepped.where("not ends").select("graph_id", "target", F.concat_ws("/", "sub", "s").alias("sub"), *names), "state")
         if not state.limit(1).count():
@@ -182,17 +184,17 @@ def search(g: DagFrame, targets: DataFrame, k: int = 5, policy: str = "skip_know
             raise RuntimeError(f"targets are still live after {rounds} rounds")
         # The subgraphs that some live target enters: below s, and not below a separator member under s.
         nodes = stepped.where("not ends").select("graph_id", F.col("sub").alias("from_sub"), "s").distinct()
-        tops = nodes.join(plan.select("graph_id", F.col("sub").alias("from_sub"), F.col("v").alias("s"), F.col("pre").alias("s_pre"), F.col("size").alias("s_size")), ["graph_id", "from_sub", "s"])
+        tops = nodes.join(apart(plan.select("graph_id", F.col("sub").alias("from_sub"), F.col("v").alias("s"), F.col("pre").alias("s_pre"), F.col("size").alias("s_size"))), ["graph_id", "from_sub", "s"])
         # Places in intervals by the bucketed range join: equi-joins, also where one subgraph holds most rows.
         points = plan.select(F.struct("graph_id", F.col("sub").alias("from_sub")).alias("of"), "v", F.col("pre").alias("at"), "above_sep")
         spans = tops.select(F.struct("graph_id", "from_sub").alias("of"), "s", F.col("s_pre").alias("start"), (F.col("s_pre") + F.col("s_size")).alias("end"))
-        inside = range_join(points, spans, "of", "at", "start", "end", 256).where("above_sep < start").select("of.graph_id", "of.from_sub", "s", "v")
+        inside = range_join(apart(points), spans, "of", "at", "start", "end", 256).where("above_sep < start").select("of.graph_id", "of.from_sub", "s", "v")
         inside = cut(inside, "inside")
         entered = stepped.where("not ends").select("graph_id", "target", F.col("sub").alias("from_sub"), "s")
-        reach = live.select("graph_id", "target", F.col("sub").alias("from_sub"), F.col("u").alias("v")).join(entered, ["graph_id", "target", "from_sub"]).join(inside, ["graph_id", "from_sub", "s", "v"])
+        reach = live.select("graph_id", "target", F.col("sub").alias("from_sub"), F.col("u").alias("v")).join(apart(entered), ["graph_id", "target", "from_sub"]).join(apart(inside), ["graph_id", "from_sub", "s", "v"])
         reach = cut(reach.select("graph_id", "target", F.concat_ws("/", "from_sub", "s").alias("sub"), F.col("v").alias("u")), "reach")
         old = edges.where("dst is not null").select("graph_id", F.col("sub").alias("from_sub"), "src", "dst")
-        kept = old.join(inside.withColumnRenamed("v", "src"), ["graph_id", "from_sub", "src"]).join(inside.withColumnRenamed("v", "dst"), ["graph_id", "from_sub", "s", "dst"])
+        kept = old.join(apart(inside.withColumnRenamed("v", "src")), ["graph_id", "from_sub", "src"]).join(apart(inside.withColumnRenamed("v", "dst")), ["graph_id", "from_sub", "s", "dst"])
         key = F.concat_ws("/", "from_sub", "s").alias("sub")
         lone = nodes.select("graph_id", key, F.col("s").alias("root"), F.col("s").alias("src"), F.lit(None).cast("long").alias("dst"))
         edges = cut(kept.select("graph_id", key, F.col("s").alias("root"), "src", "dst").unionByName(lone), "edges")
