@@ -70,3 +70,12 @@ def test_lone_leaves_are_not_broadcast(spark):
     g = fixture.from_pairs(spark, [(0, v) for v in range(1, 40)])
     plan = bulk.search(g, g.leaves().select("graph_id", F.col("v").alias("target")), (5,))._jdf.queryExecution().sparkPlan().toString()
     assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
+
+
+def test_votes_of_many_targets_are_those_of_each(monkeypatch):
+    for seed in range(4):
+        pairs, root = with_lone_leaves(seed)
+        targets = np.array(sorted({x for p in pairs for x in p}))
+        for k, votes, policy, reference in ((1, (1, 0.9), "lean", False), (2, (3, 0.8), "literal", False), (5, (5, 0.7), "skip_known_singleton", True), (4, (1, 1.0), "skip_known_singleton", False)):
+            s = kernel.Searcher(LocalDag.of(pairs, root), k)
+            assert s.voted_searches(targets, policy, reference, votes, 50) == [s.voted_search(int(t), policy, reference, votes) for t in targets]
