@@ -174,7 +174,7 @@ def test_bounds_and_summaries(spark, small):
 
 
 #: Queries that are quick on the smallest tables; the driver compares all of them at sf0.01.
-QUICK = ["geo_edges", "catalog_edges", "supply_edges", "doc_edges", "url_edges", "thread_edges", "vector_edges", "catalog_ancestors", "search_catalog", "oracle_three_answers", "k1_cost_geo", "smallgraph_cost", "star_by_post_geo", "majority_vote", "holdout_cases", "vector_knn_10", "fanout_case", "bisect_expanded", "bisect_cost_table", "vote_error_by_workers", "answer_entropy", "exists_by_first_yes", "example_costs", "search_transcript_example", "asof_last_view", "range_join_sizes", "session_windows", "sliding_rate"]
+QUICK = ["geo_edges", "catalog_edges", "supply_edges", "doc_edges", "url_edges", "thread_edges", "vector_edges", "catalog_ancestors", "search_catalog", "oracle_three_answers", "k1_cost_geo", "smallgraph_cost", "star_by_post_geo", "majority_vote", "holdout_cases", "vector_knn_10", "fanout_case", "bisect_expanded", "bisect_cost_table", "vote_error_by_workers", "answer_entropy", "exists_by_first_yes", "example_costs", "search_transcript_example", "synthetic_out_degrees", "synthetic_trend_violations", "asof_last_view", "range_join_sizes", "session_windows", "sliding_rate"]
 
 
 @pytest.mark.parametrize("name", QUICK)
@@ -217,7 +217,7 @@ def test_every_leaf_is_asked_for(spark, small):
 
 def test_synthetic_experiments_take_leaves_and_recompute(spark, monkeypatch):
     asked, ways = [], []
-    monkeypatch.setattr(W.bulk, "search", lambda g, targets, ks: asked.append((g, targets)) or targets)
+    monkeypatch.setattr(W.bulk, "search", lambda g, targets, ks, **_: asked.append((g, targets)) or targets)
     monkeypatch.setattr(W.M, "tall", lambda df: df.select(F.lit("m").alias("method"), F.lit(1).alias("cost")))
     monkeypatch.setattr(W.H, "work", lambda g, methods: ways.append(methods) or spark.range(1))
     W.synthetic_sweep(spark, ns=(2000,), ds=(), rs=(), ks=(), n0=2000)
