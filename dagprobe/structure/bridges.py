@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dagprobe.io.lineage import cut
+from dagprobe.io.lineage import apart, cut
 from dagprobe.model.graph import DagFrame
 from dagprobe.structure.levels import depths, preorder, spanning_tree
 
@@ -77,18 +79,36 @@ def super_tree(g: DagFrame, bridge: DataFrame | None = None, comp: DataFrame | N
     return up.select("graph_id", F.col("dst").alias("comp_id"), "parent_comp", F.col("src").alias("exit_v"), F.col("dst").alias("entry_v")).join(deep, ["graph_id", "comp_id"])
 
 
+def knots(g: DagFrame, many: DataFrame) -> DagFrame:
+    """The edges into vertices with several in-edges (`many`: graph_id, v) and into all that reach these. Whatever else a vertex
+    reaches is a tree behind bridges, so cycles and the components of more than one vertex lie in here whole."""
+    seen = frontier = cut(many, "frontier")
+    known = cut(g.edges.join(frontier.select("graph_id").distinct(), "graph_id", "left_semi"), "known")
+    parts = []
+    while frontier.limit(1).count():
+        parts.append(cut(known.join(apart(frontier.withColumnRenamed("v", "dst")), ["graph_id", "dst"], "left_semi"), "knots"))
+        above = parts[-1].select("graph_id", F.col("src").alias("v")).distinct()
+        frontier = cut(above.join(apart(seen), ["graph_id", "v"], "left_anti"), "frontier")
+        seen = seen.unionByName(frontier)
+    return DagFrame(reduce(DataFrame.unionByName, parts, g.edges.limit(0)))
+
+
 def graph_stats(g: DagFrame) -> DataFrame:
-    """graph_id, n, m, bridges, delta (edges of the largest component), max_out."""
-    spanning = cut(spanning_tree(g), "spanning")
-    bridge = cut(bridges(g, spanning=spanning), "bridges")
-    comp = cut(components(g, bridge, spanning), "components")
-    inner = g.edges.join(bridge, ["graph_id", "src", "dst"], "left_anti").join(comp.select("graph_id", F.col("v").alias("src"), "comp"), ["graph_id", "src"])
-    delta = inner.groupBy("graph_id", "comp").agg(F.count("*").alias("m")).groupBy("graph_id").agg(F.max("m").alias("delta"))
-    n = g.vertices.groupBy("graph_id").agg(F.count("*").alias("n"))
-    m = g.edges.groupBy("graph_id").agg(F.count("*").alias("m"))
-    b = bridge.groupBy("graph_id").agg(F.count("*").alias("bridges"))
-    out = g.edges.groupBy("graph_id", "src").agg(F.count("*").alias("d")).groupBy("graph_id").agg(F.max("d").alias("max_out"))
-    return n.join(m, "graph_id").join(b, "graph_id", "left").join(delta, "graph_id", "left").join(out, "graph_id").select("graph_id", "n", "m", F.coalesce("bridges", F.lit(0)).alias("bridges"), F.coalesce("delta", F.lit(0)).alias("delta"), "max_out")
+    """graph_id, n, m, bridges, delta (edges of the largest component), max_out. All that is no bridge lies in `knots`; graphs
+    without any, such as trees, are counted by degrees alone."""
+    ends = F.array(F.struct(F.col("dst").alias("v"), F.lit(1).alias("into"), F.lit(0).alias("out")), F.struct(F.col("src").alias("v"), F.lit(0).alias("into"), F.lit(1).alias("out")))
+    degree = g.edges.select("graph_id", F.explode(ends).alias("x")).groupBy("graph_id", "x.v").agg(F.sum("x.into").alias("into"), F.sum("x.out").alias("out"))
+    degree = cut(degree, "degree")
+    each = degree.groupBy("graph_id").agg(F.count("*").alias("n"), F.sum("into").alias("m"), F.max("out").alias("max_out"))
+    core = knots(g, degree.where("into > 1").select("graph_id", "v"))
+    if not core.edges.limit(1).count():
+        return each.select("graph_id", "n", "m", F.col("m").alias("bridges"), F.lit(0).cast("long").alias("delta"), "max_out")
+    spanning = cut(spanning_tree(core), "spanning")
+    bridge = cut(bridges(core, spanning=spanning), "bridges")
+    comp = cut(components(core, bridge, spanning), "components")
+    inner = core.edges.join(apart(bridge), ["graph_id", "src", "dst"], "left_anti").join(apart(comp.select("graph_id", F.col("v").alias("src"), "comp")), ["graph_id", "src"])
+    found = inner.groupBy("graph_id", "comp").agg(F.count("*").alias("k")).groupBy("graph_id").agg(F.sum("k").alias("inner"), F.max("k").alias("delta"))
+    return each.join(found, "graph_id", "left").select("graph_id", "n", "m", (F.col("m") - F.coalesce("inner", F.lit(0))).alias("bridges"), F.coalesce("delta", F.lit(0)).alias("delta"), "max_out")
 
 
 def entry_counts(g: DagFrame, spanning: DataFrame | None = None) -> DataFrame:
