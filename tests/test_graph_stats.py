@@ -5,6 +5,7 @@ import random
 from pyspark.sql import functions as F
 
 from dagprobe.hierarchy import fixture
+from dagprobe.hierarchy import tables as T
 from dagprobe.model.graph import DagFrame
 from dagprobe.structure import bridges as B
 from dagprobe.structure import levels as L
@@ -56,3 +57,9 @@ def test_trees_below_cycles_stay_out(spark):
     core = {(r.src, r.dst) for r in B.knots(g, spark.createDataFrame([("given", v) for v in (6, 11, 17, 21)], "graph_id string, v long")).edges.collect()}
     assert core == {p for p in fixture.example_edges() if p[1] not in (5, 8, 9, 12, 13)}
     assert tuple(B.graph_stats(g).first())[1:] == stats(pairs)
+
+
+def test_events_are_not_broadcast(spark, small):
+    """The first join keeps event types alone, so the planner took the events for the smaller side, at any number of them."""
+    plan = T.time_tree(spark, small).edges._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "BuildLeft" not in plan
