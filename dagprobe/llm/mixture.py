@@ -5,6 +5,7 @@ words, is its mass. Two documents of a source meet: mass moves between them at r
 the odds that keep both expectations, until one holds none or all of its words. The other meets the next. Groups
 do this apart, and what they leave over is combined up a reduction tree, so that a source is off its target by what
 one last document is rounded by. That residual is then settled with small documents, the largest that fit first.
+Where documents are too few for that, some that were taken once more go and others come.
 """
 
 from __future__ import annotations
@@ -110,17 +111,17 @@ def keyed_mix(docs: DataFrame, weights: tuple[int, ...], most: float, seed: int)
         if leaves <= 1:
             break
         leaves = -(-leaves // FAN)
-    last = state.select("doc_id", "size", "source_size", "target", taken(F.when(F.col("mass") * 2 >= F.col("size"), 1).otherwise(0)), "row", F.lit(None).cast("int").alias("extra"), "source")
+    last = state.withColumn("extra", F.when(F.col("mass") * 2 >= F.col("size"), 1).otherwise(0)).select("doc_id", "size", "source_size", "target", taken(F.col("extra")), "row", "extra", "source")
     out.append(last)
     result = out[0]
     for x in out[1:]:
         result = result.unionByName(x)
-    return settled_residuals(result, seed)
+    return settled_by_exchange(settled_residuals(result, seed), seed)
 
 
 def settled_residuals(result: DataFrame, seed: int) -> DataFrame:
     """The rounded rows (doc_id, size, source_size, target, taken, row, extra, source), where extra tells whether a rounded document
-    was taken once more (1) or not (0): some small ones are turned round, so that each source is off its target by less
+    was taken once more (1) or not (0), with both settled: some small ones are turned round, so that each source is off its target by less
     than the smallest of them has words, as far as its documents allow.
 
     Candidates are rounded documents no larger than the residual, by hash and of each class of sizes about as many as
@@ -151,6 +152,39 @@ def settled_residuals(result: DataFrame, seed: int) -> DataFrame:
     both = result.join(turned if near is None else near, (F.col("row") == F.col("t_row")) & F.col("extra").isNotNull(), "left")
     both = both.join(F.broadcast(off.select(F.col("g_source").alias("o_source"), F.signum("residual").alias("sign"))) if near is not None else off.select(F.col("g_source").alias("o_source"), F.signum("residual").alias("sign")), F.col("source").eqNullSafe(F.col("o_source")), "left")
     change = F.when(F.col("t_row").isNotNull() & (F.col("extra") == F.when(F.col("sign") > 0, 0).otherwise(1)), (F.col("sign") * F.col("size")).cast("long")).otherwise(F.lit(0).cast("long"))
+    both = both.withColumn("change", change)
+    return both.select("doc_id", "size", "source_size", "target", (F.col("taken") + F.col("change")).alias("taken"), "row", F.when(F.col("change") != 0, 1 - F.col("extra")).otherwise(F.col("extra")).alias("extra"), "source")
+
+
+#: Documents of one source of which any may be turned round together, and what part of its target a source may be off without it.
+EXCHANGED, NEAR = 12, 0.01
+
+
+def settled_by_exchange(result: DataFrame, seed: int) -> DataFrame:
+    """The same rows without extra and source. Where a source is still off by more than NEAR of its target, as one of few documents
+    can be, some go and others come: of about EXCHANGED rounded documents by hash, those turned round whose sizes, added
+    and taken off, come next to the residual, the fewest first."""
+    result = materialise(result, "settled")
+    goals = result.groupBy(F.col("source").alias("g_source")).agg((F.first("target") - F.sum("taken")).alias("residual"), F.first("target").alias("goal"), F.count(F.when(F.col("extra").isNotNull() & (F.col("size") > 0), 1)).alias("n"))
+    goals = materialise(goals.where((F.abs("residual") >= 1) & (F.abs("residual") > NEAR * F.col("goal"))).select("g_source", "residual", "n"), "far")
+    off = goals if (near := small_or_none(goals, 50_000)) is None else near
+    some = result.where("extra is not null and size > 0").select("source", "row", "size", "extra").join(off, F.col("source").eqNullSafe(F.col("g_source")))
+    some = some.where(uniform(F.lit(seed + 2), F.col("row")) * F.col("n") < EXCHANGED)
+    # Equal rows share a key and are turned round together.
+    each = some.groupBy("source", "row", "extra", "size").agg(F.count("*").alias("copies"), F.first("residual").alias("residual"))
+    item = F.struct(uniform(F.lit(seed + 3), F.col("row"), F.col("extra")).alias("draw"), "row", "extra", (F.when(F.col("extra") == 0, 1).otherwise(-1) * F.col("size") * F.col("copies")).alias("gain"))
+    lists = each.groupBy("source").agg(F.first("residual").alias("residual"), F.slice(F.array_sort(F.collect_list(item)), 1, EXCHANGED).alias("items"))
+    start = F.array(F.struct(F.lit(0).cast("long").alias("gain"), F.lit(0).alias("turned"), F.array().cast("array<struct<row:bigint,extra:int>>").alias("rows")))
+
+    def step(sums: Column, x: Column) -> Column:
+        more = F.transform(sums, lambda y: F.struct((y["gain"] + x["gain"]).alias("gain"), (y["turned"] + 1).alias("turned"), F.concat(y["rows"], F.array(F.struct(x["row"].alias("row"), x["extra"].alias("extra")))).alias("rows")))
+        return F.concat(sums, more)
+
+    ways = lists.select("source", F.array_min(F.transform(F.aggregate("items", start, step), lambda y: F.struct(F.abs(F.col("residual") - y["gain"]).alias("left"), y["turned"].alias("turned"), y["rows"].alias("rows"))))["rows"].alias("rows"))
+    turned = materialise(ways.select(F.col("source").alias("t_source"), F.explode("rows").alias("t")).select("t_source", F.col("t.row").alias("t_row"), F.col("t.extra").alias("t_extra")), "exchanged")
+    few = small_or_none(turned, 1_000_000)
+    both = result.join(turned if few is None else few, F.col("source").eqNullSafe(F.col("t_source")) & (F.col("row") == F.col("t_row")) & (F.col("extra") == F.col("t_extra")), "left")
+    change = F.when(F.col("t_row").isNull(), 0).when(F.col("extra") == 0, F.col("size")).otherwise(-F.col("size"))
     return both.select("doc_id", "size", "source_size", "target", (F.col("taken") + change).alias("taken"), "row")
 
 
