@@ -49,3 +49,24 @@ def test_units_change_nothing(spark, unit):
         want = walked(parent, k)
         mine = [r for r in rows if r.k == k]
         assert len(mine) == len(want) and {r.target: (r.found, r.levels, *(r[m] for m in NAMES)) for r in mine} == want
+
+
+@pytest.mark.parametrize("unit", [1, 12, 60])
+def test_shuffled_sides_and_small_pieces_change_nothing(spark, unit, monkeypatch):
+    """Layers too large for a broadcast, and plans given out piece by piece."""
+    monkeypatch.setattr(trees, "SENT", 3)
+    monkeypatch.setattr(trees, "PIECE", 7)
+    parent = random_tree(random.Random(unit), 300, 5)
+    g = fixture.from_pairs(spark, [(u, v) for v, u in parent.items()])
+    rows = trees.search(g, (2, 5), unit, 50).collect()
+    for k in (2, 5):
+        want = walked(parent, k)
+        mine = [r for r in rows if r.k == k]
+        assert len(mine) == len(want) and {r.target: (r.found, r.levels, *(r[m] for m in NAMES)) for r in mine} == want
+
+
+def test_sides_of_many_rows_stay_off_the_driver(spark):
+    """What the planner takes for small."""
+    small = spark.range(20)
+    plans = [small.join(trees.side(spark.range(10), n), "id")._jdf.queryExecution().executedPlan().toString() for n in (trees.SENT, trees.SENT + 1)]
+    assert "BroadcastHashJoin" in plans[0] and "Broadcast" not in plans[1] and "SortMergeJoin" in plans[1]
