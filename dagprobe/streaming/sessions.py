@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from dagprobe.order.kernels import LocalDag
 from dagprobe.search.bulk import local_searcher
 from dagprobe.search.kernel import Searcher
 
@@ -63,7 +64,7 @@ def sessions(answers: DataFrame, edges: list[tuple[int, int]], root: int, k: int
             for r in frame.sort_values("ask_no").itertuples():
                 have.setdefault(int(r.ask_no), int(r.answer))
         pairs, top = shared.value
-        searcher = local_searcher((name, k), lambda: pairs, top, k, "bridge")
+        searcher = local_searcher((name, k), lambda: Searcher(LocalDag.of(pairs, top), k, "bridge"))
         turn = []
         while len(turn) + 1 in have:
             turn.append(have[len(turn) + 1])
